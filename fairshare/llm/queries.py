@@ -2,9 +2,12 @@
 
 from __future__ import annotations
 
+from functools import wraps
+
 from pyspark.sql import DataFrame, SparkSession
 
-from fairshare.llm import chat, mixing, packing, quality_model, quality_rules, sharding, warc
+from fairshare.llm import chat, jaccard_join, mixing, packing, quality_model, quality_rules, sharding, warc
+from fairshare.shipping import ship
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -31,6 +34,10 @@ def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.conversation_digests(table(spark, sf_dir, "conversations"))
 
 
+def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.jaccard_components(table(spark, sf_dir, "documents"))
+
+
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     verdicts = quality_rules.quality_verdicts(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
     return verdicts.select("doc_id", *quality_rules.STATS, "base_failed", "kept")
@@ -40,8 +47,17 @@ def op9_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def _shipped(f):
+    @wraps(f)
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        ship(spark)
+        return f(spark, sf_dir)
+
+    return run
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_kd_sharding, op2_best_fit_packing, op3_warc_round_trip, op4_quality_classifier, op5_chat_formatting, op8_quality_rules, op9_source_mixing)}
+    return {f.__name__: _shipped(f) for f in (op1_kd_sharding, op2_best_fit_packing, op3_warc_round_trip, op4_quality_classifier, op5_chat_formatting, op7_jaccard_join, op8_quality_rules, op9_source_mixing)}
 
 
 def oracle_sql() -> dict[str, str]:
