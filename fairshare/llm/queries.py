@@ -6,7 +6,7 @@ from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fairshare.llm import chat, jaccard_join, mixing, packing, quality_model, quality_rules, sharding, warc
+from fairshare.llm import chat, jaccard_join, mixing, packing, quality_model, quality_rules, repeats, sharding, warc
 from fairshare.shipping import ship
 
 
@@ -47,6 +47,10 @@ def op9_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op10_repeat_removal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return repeats.without_repeats(table(spark, sf_dir, "documents"))
+
+
 def _shipped(f):
     @wraps(f)
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -57,7 +61,7 @@ def _shipped(f):
 
 
 def queries() -> dict:
-    return {f.__name__: _shipped(f) for f in (op1_kd_sharding, op2_best_fit_packing, op3_warc_round_trip, op4_quality_classifier, op5_chat_formatting, op7_jaccard_join, op8_quality_rules, op9_source_mixing)}
+    return {f.__name__: _shipped(f) for f in (op1_kd_sharding, op2_best_fit_packing, op3_warc_round_trip, op4_quality_classifier, op5_chat_formatting, op7_jaccard_join, op8_quality_rules, op9_source_mixing, op10_repeat_removal)}
 
 
 def oracle_sql() -> dict[str, str]:
