@@ -6,7 +6,7 @@ from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fairshare.llm import chat, jaccard_join, mixing, packing, quality_model, quality_rules, repeats, sharding, warc
+from fairshare.llm import chat, jaccard_join, mixing, packing, quality_model, quality_rules, repeats, sharding, vector_neardup, warc
 from fairshare.shipping import ship
 
 
@@ -34,6 +34,10 @@ def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.conversation_digests(table(spark, sf_dir, "conversations"))
 
 
+def op6_vector_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vector_neardup.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.jaccard_components(table(spark, sf_dir, "documents"))
 
@@ -61,7 +65,7 @@ def _shipped(f):
 
 
 def queries() -> dict:
-    return {f.__name__: _shipped(f) for f in (op1_kd_sharding, op2_best_fit_packing, op3_warc_round_trip, op4_quality_classifier, op5_chat_formatting, op7_jaccard_join, op8_quality_rules, op9_source_mixing, op10_repeat_removal)}
+    return {f.__name__: _shipped(f) for f in (op1_kd_sharding, op2_best_fit_packing, op3_warc_round_trip, op4_quality_classifier, op5_chat_formatting, op6_vector_neardup, op7_jaccard_join, op8_quality_rules, op9_source_mixing, op10_repeat_removal)}
 
 
 def oracle_sql() -> dict[str, str]:
