@@ -49,6 +49,7 @@ def records(pages: DataFrame, date: str = "2024-01-01T00:00:00Z") -> DataFrame:
     """One record per page as a string without its end: a response, or a revisit of the response with an equal payload."""
     rows = pages.select("page_id", "url", F.coalesce("html", F.lit("")).alias("payload")).withColumns({"digest": F.sha2(F.encode("payload", "UTF-8"), 256), "size": F.octet_length("payload")})
     first = rows.where(F.col("size") >= LEAST_SHARED).groupBy("digest").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1 and first is not null").select(F.col("digest").alias("_d"), "first")
+    first = saved(first, "shared")  # of known size: Spark sends it to the pages where it is small, and shuffles both otherwise
     known = rows.join(first, (F.col("digest") == F.col("_d")) & (F.col("size") >= LEAST_SHARED), "left")
     again = F.coalesce(F.col("page_id") != F.col("first"), F.col("first").isNotNull())
     http = F.concat(F.lit("HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: "), F.col("size").cast("string"), F.lit("\r\n\r\n"))
@@ -100,22 +101,52 @@ def _mark(entries: pa.Table, candidates: pa.Table) -> pa.Table:
     return pa.table({"file": pa.array([file] * len(keys), pa.string()), "block": pa.array([block] * len(keys), pa.int64()), "off": pa.array(keys, pa.int64())})
 
 
-def candidates(spark: SparkSession, path: str) -> DataFrame:
-    """Every piece of the files between two magics: file, block (its split), off, size, value, nxt (null: no record's header)."""
+def _pieces(spark: SparkSession, path: str) -> DataFrame:
+    """The pieces of the files between two magics, as the reader finds them: file, block (its split), at (its order there), value."""
     meta = F.col("_metadata")
-    lines = spark.read.option("lineSep", MAGIC).text(path).select("value", meta["file_path"].alias("file"), meta["file_block_start"].alias("block"), F.monotonically_increasing_id().alias("at"))
-    lines = saved(lines.withColumn("size", F.octet_length("value").cast("long")), "warc")
+    return spark.read.option("lineSep", MAGIC).text(path).select("value", meta["file_path"].alias("file"), meta["file_block_start"].alias("block"), F.monotonically_increasing_id().alias("at"))
+
+
+def _parsed(value: Column) -> dict[str, Column]:
+    """The fields of a record's text after its magic, in steps that each use those before."""
+    field = lambda name: F.nullif(F.regexp_extract("head", rf"(?im)^{name}: *([^\r\n]*)", 1), F.lit(""))
+    return {
+        "head": F.substring_index(value, END, 1),
+        "rest": F.substring(value, F.length("head") + len(END) + 1, F.length(value)),
+        "http": F.substring_index("rest", END, 1),
+        "payload": F.substring(F.col("rest"), F.length("http") + len(END) + 1, F.length("rest") - F.length("http") - 2 * len(END)),
+        "record_id": field("WARC-Record-ID"),
+        "record_type": field("WARC-Type"),
+        "page_id": field("Page-Id").try_cast("long"),
+        "url": field("WARC-Target-URI"),
+        "refers_id": field("WARC-Refers-To"),
+        "digest": F.substring_index(field("WARC-Payload-Digest"), ":", -1),
+        "http_size": F.regexp_extract("http", r"(?im)^Content-Length: *(\d{1,15})", 1).try_cast("long"),
+    }
+
+
+def _with_fields(rows: DataFrame) -> DataFrame:
+    for name, column in _parsed(F.col("value")).items():
+        rows = rows.withColumn(name, column)
+    return rows.withColumns({"payload_bytes": F.octet_length("payload").cast("long"), "payload_sha256": F.sha2(F.encode("payload", "UTF-8"), 256)})
+
+
+FIELDS = ("record_id", "record_type", "page_id", "url", "refers_id", "digest", "http_size", "payload_bytes", "payload_sha256")
+
+
+def candidates(spark: SparkSession, path: str) -> DataFrame:
+    """Every candidate record without its payload: file, block, at, size, off, nxt (null: no record's header), and its fields."""
+    rows = _with_fields(_pieces(spark, path))
+    length = F.regexp_extract("head", r"(?im)^Content-Length: *(\d{1,15})\s*$", 1)
+    lines = saved(rows.select("file", "block", "at", F.octet_length("value").cast("long").alias("size"), F.when(length != "", F.octet_length("head") + length.try_cast("long") + 2 * len(END)).alias("told"), *FIELDS), "warc")
     step = F.col("size") + len(MAGIC)
     blocks = lines.groupBy("file", "block").agg(F.sum(step).alias("n"))
     upto = Window.partitionBy("file").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
     starts = blocks.select(F.col("file").alias("_f"), F.col("block").alias("_b"), F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("_start"))
     inside = Window.partitionBy("file", "block").orderBy("at").rowsBetween(Window.unboundedPreceding, -1)
-    narrow = lines.select("file", "block", "at", "size", F.substring_index("value", END, 1).alias("head"))
-    placed = narrow.withColumn("_in", F.coalesce(F.sum(step).over(inside), F.lit(0))).join(starts, (F.col("file") == F.col("_f")) & (F.col("block") == F.col("_b")))
-    length = F.regexp_extract("head", r"(?im)^Content-Length: *(\d{1,15})\s*$", 1)
+    placed = lines.withColumn("_in", F.coalesce(F.sum(step).over(inside), F.lit(0))).join(starts, (F.col("file") == F.col("_f")) & (F.col("block") == F.col("_b")))
     off = F.col("_start") + F.col("_in") - len(MAGIC)
-    nxt = F.when(length != "", off + len(MAGIC) + F.octet_length("head") + len(END) + length.cast("long") + len(END))
-    return lines, saved(placed.select("file", "block", "at", "size", off.alias("off"), nxt.alias("nxt")).where("off >= 0"), "offsets")
+    return saved(placed.select("file", "block", "at", "size", off.alias("off"), (off + len(MAGIC) + F.col("told")).alias("nxt"), *FIELDS).where("off >= 0"), "offsets")
 
 
 def reachable(found: DataFrame, most_rounds: int = 40) -> DataFrame:
@@ -136,9 +167,13 @@ def reachable(found: DataFrame, most_rounds: int = 40) -> DataFrame:
     return entries.groupBy("file", "block").cogroup(real.groupBy("file", "block")).applyInArrow(_mark, "file string, block bigint, off bigint")
 
 
-def read_warc(spark: SparkSession, path: str) -> DataFrame:
-    """The records of the archives: record_id, record_type, page_id, url, refers_id, digest (as written), payload, http_size."""
-    lines, found = candidates(spark, path)
+def read_warc(spark: SparkSession, path: str, with_payload: bool = False) -> DataFrame:
+    """The records of the archives: the columns of ``FIELDS``, and ``payload`` if asked for.
+
+    A record without the magic inside is one piece, and its fields are those of its candidate. Only pieces of the others, and
+    all if payloads are asked for, are read a second time.
+    """
+    found = candidates(spark, path)
     true = reachable(found).select(F.col("file").alias("_f"), F.col("off").alias("_o"))
     marked = found.join(true, (F.col("file") == F.col("_f")) & (F.col("off") == F.col("_o")), "left").withColumn("own", F.col("_o").isNotNull())
     # the record that each piece belongs to: the last true offset at or before it, in its split or an earlier one
@@ -147,17 +182,18 @@ def read_warc(spark: SparkSession, path: str) -> DataFrame:
     carried = blocks.select(F.col("file").alias("_cf"), F.col("block").alias("_cb"), F.max("last").over(before).alias("_carried"))
     inside = Window.partitionBy("file", "block").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
     owned = marked.withColumn("_last", F.max(F.when(F.col("own"), F.col("off"))).over(inside)).join(carried, (F.col("file") == F.col("_cf")) & (F.col("block") == F.col("_cb")))
-    owned = owned.select("file", "block", "at", "off", "own", F.coalesce("_last", "_carried").alias("owner"), (F.col("own") & (F.col("off") + len(MAGIC) + F.col("size") == F.col("nxt"))).alias("whole")).where("owner is not null")
-    texts = owned.join(lines.select("file", "block", "at", "value"), ["file", "block", "at"])
+    whole = F.col("own") & (F.col("off") + len(MAGIC) + F.col("size") == F.col("nxt"))
+    owned = saved(owned.select("file", "block", "at", "size", "off", "own", F.coalesce("_last", "_carried").alias("owner"), whole.alias("whole"), *FIELDS).where("owner is not null"), "owned")
+    again = owned if with_payload else owned.where("not whole")
+    out = [*FIELDS, *["payload"] * with_payload]
+    plain = owned.where("whole").select(*FIELDS)
+    keys = again.select("file", "block", "at", "off", "owner", F.col("size").alias("_size"))
+    if not with_payload and keys.isEmpty():
+        return plain
+    texts = _pieces(spark, path).join(keys, ["file", "block", "at"]).withColumn("value", F.when(F.octet_length("value") == F.col("_size"), F.col("value")).otherwise(F.raise_error(F.lit("the archive changed between two reads"))))
     parts = F.transform(F.sort_array(F.collect_list(F.struct("off", "value"))), lambda x: x["value"])
-    cut = texts.where(~F.col("whole")).groupBy("file", "owner").agg(F.array_join(parts, MAGIC).alias("value"))  # a record's own pieces
-    value = texts.where("whole").select("value").unionByName(cut.select("value"))
-    head = F.substring_index("value", END, 1)
-    rest = F.substring(F.col("value"), F.length(head) + len(END) + 1, F.length("value"))
-    body = F.substring(F.col("rest"), F.length("http") + len(END) + 1, F.length("rest") - F.length("http") - 2 * len(END))
-    field = lambda name: F.nullif(F.regexp_extract("head", rf"(?im)^{name}: *([^\r\n]*)", 1), F.lit(""))
-    parsed = value.select(head.alias("head"), rest.alias("rest")).withColumn("http", F.substring_index("rest", END, 1)).withColumn("payload", body)
-    return parsed.select(field("WARC-Record-ID").alias("record_id"), field("WARC-Type").alias("record_type"), field("Page-Id").cast("long").alias("page_id"), field("WARC-Target-URI").alias("url"), field("WARC-Refers-To").alias("refers_id"), F.substring_index(field("WARC-Payload-Digest"), ":", -1).alias("digest"), "payload", F.regexp_extract("http", r"(?im)^Content-Length: *(\d+)", 1).cast("long").alias("http_size"))
+    joined = _with_fields(texts.groupBy("file", "owner").agg(F.array_join(parts, MAGIC).alias("value")))  # a record's own pieces
+    return joined.select(*out) if with_payload else plain.unionByName(joined.select(*out))
 
 
 def round_trip(pages: DataFrame) -> DataFrame:
@@ -167,7 +203,7 @@ def round_trip(pages: DataFrame) -> DataFrame:
     write_warc(pages, path)
     read = read_warc(spark, path)
     response = F.col("record_type") == "response"
-    narrow = saved(read.select("record_id", "page_id", "record_type", "refers_id", F.when(response, F.octet_length("payload").cast("long")).otherwise(F.col("http_size")).alias("payload_bytes"), F.when(response, F.sha2(F.encode("payload", "UTF-8"), 256)).otherwise(F.col("digest")).alias("payload_digest")), "records")
+    narrow = saved(read.select("record_id", "page_id", "record_type", "refers_id", F.when(response, F.col("payload_bytes")).otherwise(F.col("http_size")).alias("payload_bytes"), F.when(response, F.col("payload_sha256")).otherwise(F.col("digest")).alias("payload_digest")), "records")
     kept = narrow.where(response).groupBy(F.col("record_id").alias("_r")).agg(F.min("page_id").alias("_p"))
     out = narrow.where(~response).join(kept, F.col("refers_id") == F.col("_r"), "left").withColumnRenamed("_p", "refers_to")
     columns = ["page_id", "payload_bytes", "payload_digest", "record_type"]
