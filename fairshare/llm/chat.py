@@ -44,16 +44,18 @@ def best_paths(nodes: DataFrame, best: int = 1, most_rounds: int = 40) -> DataFr
     linked = narrow.where("parent is not null").join(known, ["tree", "parent"], "left_semi").select("tree", "node", F.col("parent").alias("up"), "score")
     roots = narrow.join(linked.select("tree", "node"), ["tree", "node"], "left_anti").select("tree", "node", F.lit(None).cast(nodes.schema["node"].dataType).alias("up"), "score")
     hop = saved(linked.unionByName(roots).withColumn("above", F.when(F.col("up").isNotNull(), 1).otherwise(0).cast("long")), "hop")
+    active, done = hop.where("up is not null"), hop.where("up is null")  # done: the pointer has passed the root
     steps = []
     for _ in range(most_rounds):
-        if hop.where("up is not null").isEmpty():
+        if active.isEmpty():
             break
-        steps.append(hop)
-        higher = hop.select("tree", F.col("node").alias("up"), F.col("up").alias("_up"), F.col("score").alias("_score"), F.col("above").alias("_above"))
-        hop = saved(hop.join(higher, ["tree", "up"], "left").select("tree", "node", F.col("_up").alias("up"), (F.col("score") + F.coalesce("_score", F.lit(0.0))).alias("score"), (F.col("above") + F.coalesce("_above", F.lit(0))).cast("long").alias("above")), "hop")
+        steps.append(active)
+        higher = active.unionByName(done).select("tree", F.col("node").alias("up"), F.col("up").alias("_up"), F.col("score").alias("_score"), F.col("above").alias("_above"))
+        moved = saved(active.join(higher, ["tree", "up"]).select("tree", "node", F.col("_up").alias("up"), (F.col("score") + F.col("_score")).alias("score"), (F.col("above") + F.col("_above")).cast("long").alias("above")), "hop")
+        active, done = moved.where("up is not null"), done.unionByName(moved.where("up is null"))
     else:
         raise ValueError("a message is its own ancestor")
-    leaves = hop.join((steps[0] if steps else hop).where("up is not null").select("tree", F.col("up").alias("node")), ["tree", "node"], "left_anti")
+    leaves = done.join(linked.select("tree", F.col("up").alias("node")), ["tree", "node"], "left_anti")
     if best == 1:
         top = leaves.groupBy("tree").agg(F.min(F.struct((-F.col("score")).alias("s"), "node", "above")).alias("x")).select("tree", F.col("x.node").alias("leaf"), F.lit(1).alias("rank"), F.col("x.above").alias("above"))
     else:
@@ -62,7 +64,7 @@ def best_paths(nodes: DataFrame, best: int = 1, most_rounds: int = 40) -> DataFr
     paths = top.select("tree", "leaf", "rank", F.col("above").alias("depth"), F.col("leaf").alias("node"))
     for k in range(len(steps) - 1, -1, -1):
         paths = saved(paths, "paths")
-        higher = steps[k].where("up is not null").select("tree", "node", "up")
+        higher = steps[k].select("tree", "node", "up")
         paths = paths.unionByName(paths.join(higher, ["tree", "node"]).select("tree", "leaf", "rank", (F.col("depth") - 2**k).alias("depth"), F.col("up").alias("node")))
     return paths
 
