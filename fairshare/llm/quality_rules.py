@@ -132,3 +132,10 @@ def quality_verdicts(docs: DataFrame, labels: DataFrame, **options) -> DataFrame
     stratum = options.get("stratum", "lang")
     narrow = saved(text_stats(docs.select("doc_id", stratum, "text")).drop("text"), "stats")
     return judge(docs, labels, stats=narrow, **options)
+
+
+def kept_documents(docs: DataFrame, labels: DataFrame, stratum: str = "lang", **options) -> DataFrame:
+    """The documents that the rules keep, with all their columns. Texts are measured once and written with their statistics."""
+    row = docs.select(F.struct(*[F.col(c) for c in docs.columns]).alias("_row"))
+    measured = saved(text_stats(row, "_row.text"), "measured").withColumns({"doc_id": F.col("_row.doc_id"), stratum: F.col(f"_row.{stratum}")})
+    return judge(docs, labels, stratum, stats=measured, **options).where("kept").select("_row.*")
