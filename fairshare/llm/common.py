@@ -98,8 +98,12 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     shared folder. Ids without an edge have no row. Raises if it has not settled after ``most_rounds``.
     """
     current = saved(edges.where(F.col("a") != F.col("b")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
-    mark = None
     for _ in range(most_rounds):
+        # settled: every child hangs on one node, and no parent is a child
+        roles = current.select(F.col("b").alias("id"), F.lit(1).alias("child")).unionByName(current.select(F.col("a").alias("id"), F.lit(0).alias("child")))
+        if roles.groupBy("id").agg(F.sum("child").alias("c"), F.min("child").alias("p")).where("c > 1 or c = 1 and p = 0").isEmpty():
+            roots = current.select(F.col("a").alias("id"), F.col("a").alias("component")).distinct()
+            return current.select(F.col("b").alias("id"), F.col("a").alias("component")).unionByName(roots)
         both = current.select("a", "b").unionByName(current.select(F.col("b").alias("a"), F.col("a").alias("b")))
         low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
         large = both.where(F.col("b") > F.col("a")).join(low, "a").select(F.col("m").alias("a"), "b").where(F.col("a") < F.col("b")).distinct()
@@ -109,9 +113,4 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         after = saved(small.select(F.col("e.x").alias("a"), F.col("e.y").alias("b")).where(F.col("a") < F.col("b")).distinct(), "edges")
         release(current)
         current = after
-        now = after.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")).first()
-        if now == mark:
-            roots = after.select(F.col("a").alias("id"), F.col("a").alias("component")).distinct()
-            return after.select(F.col("b").alias("id"), F.col("a").alias("component")).unionByName(roots)
-        mark = now
     raise RuntimeError(f"components did not settle in {most_rounds} rounds")
