@@ -8,10 +8,11 @@ A document's tokens are the 64-bit hashes of its distinct five-word shingles. Th
 2. Prefixes. Ordered from rare to frequent, two linked documents share a token of their first ``n - ceil(t n) + 1``, and two tokens
    of one more. A document whose prefix holds only tokens of its own links with nothing and goes no further. Documents
    with equal sets stand as one.
-3. Candidates. Of each prefix token's documents one is a pivot that the others are compared with, then neighbours by size are
-   compared, as long as they lie in different components. What such rounds leave open is settled by comparing all pairs that still lie in
-   different components: on single tokens where these are rare, on pairs of tokens of the extended prefix where they are frequent
-   (long documents, whose pairs of tokens would be too many, on single tokens). Each candidate is verified on whole sets.
+3. Candidates. Of each prefix token's documents one is a pivot that the others are compared with; this joins copies, however many.
+   What it leaves open is settled by comparing all pairs that still lie in different components: on single tokens where these are
+   rare, on pairs of tokens of the extended prefix where they are frequent (long documents, whose pairs of tokens would be too many,
+   on single tokens). A token far down two documents' orders proposes nothing: with it as the first common one, too little would be
+   left to have in common. Each candidate is verified on whole sets.
 
 The components are those of all links; links inside a component need not all be listed.
 
@@ -178,7 +179,7 @@ def _prefixes(percent: int):
         bounds = np.searchsorted(d, np.arange(len(ids) + 1))
         prefix: list[np.ndarray | None] = []
         shared: list[bytes | None] = []
-        firsts = np.zeros(len(ids), np.int32)
+        firsts, owns = np.zeros(len(ids), np.int32), np.zeros(len(ids), np.int64)
         for k, (a, b) in enumerate(zip(bounds[:-1], bounds[1:], strict=True)):
             n = int(sizes[k])
             own = n - (b - a)
@@ -187,10 +188,10 @@ def _prefixes(percent: int):
                 prefix.append(None)
                 shared.append(None)
             else:
-                firsts[k] = p - own
+                firsts[k], owns[k] = p - own, own
                 prefix.append(t[a : min(b, a + p - own + 1)].view(np.int64))
                 shared.append(np.sort(t[a:b]).tobytes())
-        return pa.table({"doc_id": pa.array(ids), "n": pa.array(sizes), "h1": pa.array(meta[2].view("<i8")), "h2": pa.array(meta[3].view("<i8")), "first": pa.array(firsts), "prefix": pa.array(prefix, pa.list_(pa.int64())), "shared": pa.array(shared, pa.binary())})
+        return pa.table({"doc_id": pa.array(ids), "n": pa.array(sizes), "h1": pa.array(meta[2].view("<i8")), "h2": pa.array(meta[3].view("<i8")), "first": pa.array(firsts), "own": pa.array(owns), "prefix": pa.array(prefix, pa.list_(pa.int64())), "shared": pa.array(shared, pa.binary())})
 
     return run
 
@@ -205,7 +206,7 @@ def _verify(percent: int):
                 both = np.sort(np.concatenate([x, y]), kind="stable")
                 common = int((both[1:] == both[:-1]).sum())
                 keep[k] = 100 * common >= percent * (int(na[k]) + int(nb[k]) - common)
-            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(keep)], names=["a", "b", "linked"])
+            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), batch.column(6), batch.column(7), pa.array(keep)], names=["a", "b", "ca", "cb", "linked"])
 
     return run
 
@@ -214,8 +215,8 @@ def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The verdict on each pair (a, b): the set of b travels to a's; a's is shuffled once."""
     right = sets.select(F.col("doc_id").alias("b"), F.col("shared").alias("tb"))
     left = sets.select(F.col("doc_id").alias("a"), F.col("shared").alias("ta"))
-    both = pairs.join(right, "b").join(left, "a").select("a", "b", "na", "nb", "ta", "tb")
-    return saved(both.mapInArrow(_verify(percent), "a bigint, b bigint, linked boolean"), "links")
+    both = pairs.join(right, "b").join(left, "a").select("a", "b", "na", "nb", "ta", "tb", "ca", "cb")
+    return saved(both.mapInArrow(_verify(percent), "a bigint, b bigint, ca bigint, cb bigint, linked boolean"), "links")
 
 
 def jaccard_components(docs: DataFrame, percent: int = 75, ngram: int = NGRAM, bucket_tokens: int = BUCKET_TOKENS, frequent: int = FREQUENT, long: int = LONG) -> DataFrame:
@@ -227,41 +228,36 @@ def jaccard_components(docs: DataFrame, percent: int = 75, ngram: int = NGRAM, b
     # lists of documents are dealt over negative keys; they pass through
     dealt = sent.withColumn("key", F.when(F.col("bucket") < 0, -1 - F.pmod(F.xxhash64("chunk"), F.lit(4096))).otherwise(F.col("bucket")))
     counted = saved(dealt.groupBy("key").applyInArrow(lambda t: _count(t), "chunk bigint, bucket bigint, blob binary"), "counted")
-    found = saved(counted.groupBy("chunk").applyInArrow(_prefixes(percent), "doc_id bigint, n bigint, h1 bigint, h2 bigint, first int, prefix array<bigint>, shared binary"), "prefixes")
+    found = saved(counted.groupBy("chunk").applyInArrow(_prefixes(percent), "doc_id bigint, n bigint, h1 bigint, h2 bigint, first int, own bigint, prefix array<bigint>, shared binary"), "prefixes")
     release(counted)
     # equal sets stand as one, by their smallest id; so do rows of one id
     same = found.where("n > 0").groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("rep"))
     member = saved(found.where("n > 0").select("doc_id", "n", "h1", "h2").join(same, ["h1", "h2", "n"]).select("doc_id", "rep"), "members")
     alike = member.where("doc_id != rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-    sets = saved(found.where("prefix is not null").join(same.select("h1", "h2", "n", F.col("rep").alias("doc_id")), ["h1", "h2", "n", "doc_id"], "left_semi").dropDuplicates(["h1", "h2", "n"]).select("doc_id", "n", "first", "prefix", "shared"), "sets")
-    tokens = sets.select("doc_id", "n", "first", F.posexplode("prefix").alias("pos", "token"))
+    sets = saved(found.where("prefix is not null").join(same.select("h1", "h2", "n", F.col("rep").alias("doc_id")), ["h1", "h2", "n", "doc_id"], "left_semi").dropDuplicates(["h1", "h2", "n"]).select("doc_id", "n", "first", "own", "prefix", "shared"), "sets")
+    tokens = sets.select("doc_id", "n", "first", "own", F.posexplode("prefix").alias("pos", "token"))
     sizes = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-    postings = saved(tokens.join(sizes, "token").select("token", "size", "doc_id", "n", (F.col("pos") < F.col("first")).alias("plain")), "postings")
+    postings = saved(tokens.join(sizes, "token").select("token", "size", "doc_id", "n", (F.col("n") - F.col("own") - F.col("pos")).alias("left"), (F.col("pos") < F.col("first")).alias("plain")), "postings")
 
     fits = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)
-    linked = None
-    tried = None
-    group = None
-    for turn in ("pivot", "neighbour", "rest"):
-        here = postings.withColumn("comp", F.col("doc_id")) if group is None else postings.join(group.select(F.col("id").alias("doc_id"), F.col("component")), "doc_id", "left").withColumn("comp", F.coalesce("component", "doc_id")).drop("component")
-        open_ = here.where("plain").groupBy("token").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.min(F.struct("doc_id", "n", "comp")).alias("pivot")).where("c0 != c1")
-        if turn == "pivot":
-            pairs = here.where("plain").join(open_, "token").select(F.col("pivot.doc_id").alias("a"), F.col("doc_id").alias("b"), F.col("pivot.n").alias("na"), F.col("n").alias("nb"), F.col("pivot.comp").alias("ca"), F.col("comp").alias("cb"))
-        elif turn == "neighbour":
-            # neighbours in the order of size, inside small runs of a token's documents
-            run = here.where("plain").join(open_.select("token"), "token").withColumn("run", F.floor(F.log2(F.col("n").cast("double")) * 4))
-            first = run.groupBy("token", "run").agg(F.min(F.struct("n", "doc_id", "comp")).alias("l"), F.max(F.struct("n", "doc_id", "comp")).alias("h"))
-            ends = run.join(first, ["token", "run"])
-            pairs = ends.select(F.explode(F.array("l", "h")).alias("e"), "doc_id", "n", "comp").select(F.least("e.doc_id", "doc_id").alias("a"), F.greatest("e.doc_id", "doc_id").alias("b"), F.when(F.col("e.doc_id") < F.col("doc_id"), F.col("e.n")).otherwise(F.col("n")).alias("na"), F.when(F.col("e.doc_id") < F.col("doc_id"), F.col("n")).otherwise(F.col("e.n")).alias("nb"), F.col("e.comp").alias("ca"), F.col("comp").alias("cb"))
-        else:
-            pairs = _rest(here, frequent, long, percent)
-        pairs = pairs.where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & fits(F.col("na"), F.col("nb"))).groupBy("a", "b").agg(F.min("na").alias("na"), F.min("nb").alias("nb"))
+    def settled(pairs: DataFrame, tried: DataFrame | None) -> DataFrame:
+        """The verdicts on pairs of documents in different components that were not compared yet."""
+        new = pairs.where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & fits(F.col("na"), F.col("nb"))).groupBy("a", "b").agg(F.min("na").alias("na"), F.min("nb").alias("nb"), F.min("ca").alias("ca"), F.min("cb").alias("cb"))
         if tried is not None:
-            pairs = pairs.join(tried.select("a", "b"), ["a", "b"], "left_anti")
-        verdicts = _links(saved(pairs, "pairs"), sets, percent)
-        tried = verdicts if tried is None else tried.unionByName(verdicts)
-        edges = tried.where("linked").select("a", "b").unionByName(alike)
-        group = saved(components(edges), "components")
+            new = new.join(tried.select("a", "b"), ["a", "b"], "left_anti")
+        return _links(saved(new, "pairs"), sets, percent)
+
+    plain = postings.where("plain")
+    pivots = plain.groupBy("token").agg(F.min(F.struct("doc_id", "n", "left")).alias("p"))
+    first = settled(plain.join(pivots, "token").where((100 + percent) * F.least("left", "p.left") >= percent * (F.col("n") + F.col("p.n"))).select(F.col("p.doc_id").alias("a"), F.col("doc_id").alias("b"), F.col("p.n").alias("na"), F.col("n").alias("nb"), F.col("p.doc_id").alias("ca"), F.col("doc_id").alias("cb")), None)
+    group = components(first.where("linked").select("a", "b").unionByName(alike))
+    placed = saved(postings.join(group.select(F.col("id").alias("doc_id"), F.col("component")), "doc_id", "left").withColumn("comp", F.coalesce("component", "doc_id")).drop("component"), "placed")
+    last = settled(_rest(placed, frequent, long, percent), first)
+    # what the rest links are components: join those, and carry their ids over
+    over = saved(components(last.where("linked").select(F.col("ca").alias("a"), F.col("cb").alias("b"))), "over")
+    moved = group.select("id", "component").join(over.select(F.col("id").alias("_c"), F.col("component").alias("_to")), F.col("component") == F.col("_c"), "left").select("id", F.coalesce("_to", "component").alias("component"))
+    alone = over.join(group.select("id"), "id", "left_anti").select("id", "component")
+    group = moved.unionByName(alone)
     result = found.select("doc_id", F.col("n").alias("n_shingles")).join(group.select(F.col("id"), F.col("component")), F.col("doc_id") == F.col("id"), "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
     unknown = docs.where(F.col("doc_id").isNull())
     if unknown.isEmpty():
@@ -284,15 +280,17 @@ def _rest(here: DataFrame, frequent: int, long: int, percent: int) -> DataFrame:
 
     def joined(rows: DataFrame, key: str) -> DataFrame:
         open_ = rows.groupBy(key).agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 != c1").select(key)
-        left = rows.join(open_, key)
-        x, y = left.select(key, *[F.col(c).alias(f"{c}_a") for c in ("doc_id", "n", "comp")]), left.select(F.col(key).alias("_k"), *[F.col(c).alias(f"{c}_b") for c in ("doc_id", "n", "comp")])
+        held = rows.join(open_, key)
+        x, y = held.select(key, *[F.col(c).alias(f"{c}_a") for c in ("doc_id", "n", "comp", "left")]), held.select(F.col(key).alias("_k"), *[F.col(c).alias(f"{c}_b") for c in ("doc_id", "n", "comp", "left")])
         near = (F.col("doc_id_a") < F.col("doc_id_b")) & (F.col("comp_a") != F.col("comp_b")) & (100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))
-        return x.join(y, (F.col(key) == F.col("_k")) & near).select(F.col("doc_id_a").alias("a"), F.col("doc_id_b").alias("b"), F.col("n_a").alias("na"), F.col("n_b").alias("nb"), F.col("comp_a").alias("ca"), F.col("comp_b").alias("cb")).distinct()
+        # where this is the first common token, no more than what is left from here on can be common
+        enough = (100 + percent) * F.least("left_a", "left_b") >= percent * (F.col("n_a") + F.col("n_b"))
+        return x.join(y, (F.col(key) == F.col("_k")) & near & enough).select(F.col("doc_id_a").alias("a"), F.col("doc_id_b").alias("b"), F.col("n_a").alias("na"), F.col("n_b").alias("nb"), F.col("comp_a").alias("ca"), F.col("comp_b").alias("cb")).distinct()
 
-    rare = joined(here.where(F.col("plain") & (F.col("size") <= frequent)).select("token", "doc_id", "n", "comp"), "token")
+    rare = joined(here.where(F.col("plain") & (F.col("size") <= frequent)).select("token", "doc_id", "n", "comp", "left"), "token")
     often = here.where(F.col("size") > frequent)
-    lists = often.where(F.col("n") < long).groupBy("doc_id", "n", "comp").agg(F.sort_array(F.collect_list("token")).alias("ts"))  # at most the extended prefix
-    pair = F.flatten(F.transform("ts", lambda t, i: F.transform(F.slice("ts", i + 2, F.size("ts")), lambda u: F.xxhash64(t, u))))
-    combined = joined(lists.select(F.explode(pair).alias("combination"), "doc_id", "n", "comp"), "combination")
-    singles = joined(often.where(F.col("plain") & (100 * F.col("n") >= percent * long)).select("token", "doc_id", "n", "comp"), "token")
+    lists = often.where(F.col("n") < long).groupBy("doc_id", "n", "comp").agg(F.sort_array(F.collect_list(F.struct("left", "token")), asc=False).alias("ts"))  # at most the extended prefix
+    pair = F.flatten(F.transform("ts", lambda t, i: F.transform(F.slice("ts", i + 2, F.size("ts")), lambda u: F.struct(F.xxhash64(t["token"], u["token"]).alias("combination"), t["left"].alias("left")))))
+    combined = joined(lists.select(F.explode(pair).alias("x"), "doc_id", "n", "comp").select("x.combination", "x.left", "doc_id", "n", "comp"), "combination")
+    singles = joined(often.where(F.col("plain") & (100 * F.col("n") >= percent * long)).select("token", "doc_id", "n", "comp", "left"), "token")
     return rare.unionByName(combined).unionByName(singles)
