@@ -97,26 +97,29 @@ def _send(length: int, gram: int):
     return run
 
 
-def suffix_order(text: np.ndarray, depth: int) -> np.ndarray:
-    """The starts of all suffixes, ordered by their first ``depth`` bytes at least, by doubling."""
+def suffix_order(text: np.ndarray) -> np.ndarray:
+    """The starts of all suffixes in order, by doubling. Symbols are below 512; each 0 ends a string and is a symbol of its own."""
     n = len(text)
-    symbols = np.zeros(n + 8, np.uint64)
+    ends = np.flatnonzero(text == 0)
+    string = np.searchsorted(ends, np.arange(n)).astype(np.uint64)
+    left = np.append(ends, n)[string.astype(np.int64)] - np.arange(n)  # symbols before the string's end
+    symbols = np.zeros(n + 4, np.uint64)
     symbols[:n] = text
     key = np.zeros(n, np.uint64)
     for k in range(4):
-        key = key << np.uint64(16) | symbols[k : k + n]
+        key = key << np.uint64(9) | np.where(left > k, symbols[k : k + n], np.uint64(0))
+    key = key << np.uint64(27) | np.where(left < 4, string + np.uint64(1), np.uint64(0))
     known = 4
     while True:
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)
         ranked = key[order]
-        rank = np.empty(n, np.int64)
-        rank[order] = np.concatenate([[0], np.cumsum(ranked[1:] != ranked[:-1])])
-        if known >= depth or rank[order[-1]] == n - 1:
+        rank = np.empty(n, np.uint64)
+        rank[order] = np.concatenate([[0], np.cumsum(ranked[1:] != ranked[:-1])]).astype(np.uint64)
+        if rank[order[-1]] == n - 1:
             return order
-        later = np.zeros(n, np.int64)
+        key = rank << np.uint64(32)
         if known < n:
-            later[: n - known] = rank[known:] + 1
-        key = (rank.astype(np.uint64) << np.uint64(32)) | later.astype(np.uint64)
+            key[: n - known] |= rank[known:] + np.uint64(1)
         known *= 2
 
 
@@ -130,7 +133,7 @@ def common_length(text: np.ndarray, i: np.ndarray, j: np.ndarray, most: int) ->
     for _ in range(0, most, step):
         x, y = i[alive] + out[alive], j[alive] + out[alive]
         same = text[np.minimum(x[:, None] + ahead, n - 1)] == text[np.minimum(y[:, None] + ahead, n - 1)]
-        same &= (x[:, None] + ahead < n) & (y[:, None] + ahead < n)
+        same &= (x[:, None] + ahead < n) & (y[:, None] + ahead < n) & (text[np.minimum(x[:, None] + ahead, n - 1)] != 0)
         got = np.where(same.all(1), step, same.argmin(1))
         out[alive] += got
         alive = alive[got == step]
@@ -143,10 +146,11 @@ class RunLengthIndex:
     """A run-compressed Burrows-Wheeler transform: a symbol and a length per run, and samples at both ends of each run."""
 
     def __init__(self, text: np.ndarray, depth: int) -> None:
-        order = suffix_order(text, depth)
+        """``text`` is strings that end in 0; match lengths go up to ``depth``."""
+        order = suffix_order(text)
         last = text[order - 1].astype(np.int32)
         last[order == 0] = -1
-        edge = np.concatenate([[True], last[1:] != last[:-1], [True]])
+        edge = np.concatenate([[True], (last[1:] != last[:-1]) | (last[1:] == 0), [True]])
         heads, ends = np.flatnonzero(edge[:-1]), np.flatnonzero(edge[1:])
         self.size = len(text)
         self.symbols, self.lengths = last[heads], ends - heads + 1
