@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fairshare import sqltext, workloads
+from fairshare import sqltext, surface, workloads
 from fairshare.operators import blocks, estimators, exact, matrix, metrics, theory
 from fairshare.operators.accumulate import pairs_sql
 from fairshare.operators.evaluate import distinct_evaluations, evaluate
@@ -223,7 +223,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     }
     own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, anchor_plain_fast_air, coverage_estimate_parts, session_estimate_types)
     found |= {f.__name__: f for f in own}
-    found |= workloads.queries()
+    found |= workloads.queries() | surface.queries()
 
     def shipped(f):
         def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -280,7 +280,7 @@ SELECT round(avg(abs(e.phi - x.phi)), 9) AS mean_error, round(sqrt(avg((e.phi -
     out["efficiency_gap_reuse_vote12"] = f"WITH e AS ({q.utility_reuse('vote12', M, SEED).replace(', 9) AS phi', ', 15) AS phi')}) SELECT round(sum(phi) - 1, 9) + 0e0 AS residual FROM e"
     forms = q.gap_plain("vote12", M, SEED)
     out["recover_forms_vote12"] = f"WITH e AS ({forms}) SELECT form, player_id, phi FROM e, (VALUES ('full'), ('linear'), ('least_squares')) f(form)"
-    return out | workloads.oracle_sql()
+    return out | workloads.oracle_sql() | surface.oracle_sql()
 
 
 _SESSIONS = """WITH e AS (SELECT user_id, event_type, value, ts, event_id, CASE WHEN epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)) > 1800000000 THEN 1 ELSE 0 END AS fresh FROM events),
