@@ -49,6 +49,8 @@ def kd_shards(rows: DataFrame, weight: str, dims: list[str], key: str, shards: i
     while any(n > 1 for _, n in nodes.values()):
         current = saved(current.select(*carried, "_node"), "kd")
         wide = current.groupBy("_node").agg(*[x for i in order for x in (F.min(i).cast("double").alias(f"lo{i}"), F.max(i).cast("double").alias(f"hi{i}"))], F.sum(weight).alias("w")).collect()
+        if not wide:
+            break
         whole = whole or [max(r[f"hi{i}"] - r[f"lo{i}"] for r in wide) or 1.0 for i in order]
         goals = {}
         for r in wide:
@@ -139,8 +141,9 @@ def shard_documents(docs: DataFrame, shards: int | None = 16, target_bytes: int
 
 
 def write_shards(docs: DataFrame, path: str, **options) -> None:
-    """Writes the documents themselves, one folder per shard, in slots' order within each file."""
-    placed = shard_documents(docs, **options).select("doc_id", "text_crc32", "shard", "slot").dropDuplicates(["doc_id", "text_crc32"])
+    """Writes the documents themselves (``document``, ``slot``), one folder ``in_shard=`` each, in slots' order within a file."""
+    placed = shard_documents(docs, **options).select(F.col("doc_id").alias("_id"), F.col("text_crc32").alias("_c"), F.col("shard").alias("_shard"), F.col("slot").alias("_slot")).dropDuplicates(["_id", "_c"])
     crc = F.crc32(F.encode(F.coalesce(F.col("text"), F.lit("")), "UTF-8"))
-    joined = docs.withColumn("_crc", crc).join(placed.withColumnsRenamed({"doc_id": "_id", "text_crc32": "_c"}), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_crc") == F.col("_c"))).drop("_id", "_c", "_crc")
-    joined.repartition("shard", F.expr("slot div 20000")).sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+    rows = docs.select("doc_id", crc.alias("_crc"), F.struct(*[F.col(c) for c in docs.columns]).alias("document"))
+    joined = rows.join(placed, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_crc") == F.col("_c"))).select("document", "_shard", "_slot")
+    joined.repartition("_shard", F.expr("_slot div 20000")).sortWithinPartitions("_shard", "_slot").select("document", F.col("_shard").alias("in_shard"), F.col("_slot").alias("slot")).write.partitionBy("in_shard").parquet(path)
