@@ -28,13 +28,12 @@ def gap_variance(n: int, sigma: float, dependent: bool = False) -> float:
     return sigma**2 * ((n - 1) / n if dependent else 2 * (n - 1) / n**2)
 
 
-def allocation_variance(variances: dict[int, float], allocation: dict[int, int], n: int, as_printed: bool = False) -> float:
-    """Expected sum of variances for fixed numbers of draws per size, to first order. ``variances[k]``: cells' variances added up."""
-    out = 0.0
-    for k, v in variances.items():
-        if v:
-            out += v / max(allocation.get(k, 0), 1e-12) * n * (n - 1) / (k * (n - k))
-    out *= 2.0 / n**2 / 2.0
+def allocation_variance(variances: dict[int, float], allocation: dict[int, float], n: int, as_printed: bool = False) -> float:
+    """Expected variances of the pairs' gaps, added up over pairs, to first order, for fixed numbers of draws per size.
+
+    ``variances[k]``: size k's cells' variances, added up over ordered pairs. The printed constant lacks the square of n - 1.
+    """
+    out = sum(v * n * (n - 1) / (max(allocation.get(k, 0), 1e-12) * k * (n - k)) for k, v in variances.items() if v)
     return out if as_printed else out / (n - 1) ** 2
 
 
