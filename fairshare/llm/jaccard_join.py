@@ -38,6 +38,8 @@ NGRAM = 5
 CHUNK_DOCS = 256
 CHUNK_BYTES = 1 << 20
 BUCKET_TOKENS = 300_000
+#: Chunks of a bucket that one task reads at most; above, its chunks are dealt over several.
+BUCKET_CHUNKS = 4_096
 #: Tokens with more documents than this are frequent; documents of this many tokens or more are long.
 FREQUENT = 48
 LONG = 256
@@ -134,25 +136,79 @@ def _send(buckets: int, ngram: int):
     return run
 
 
+def _opened(table: pa.Table) -> tuple[list[int], np.ndarray, np.ndarray, np.ndarray]:
+    """The blobs of one bucket: chunks, where each ends, and of all tokens the places of their documents and their 32 bits."""
+    blobs = table.column("blob").to_pylist()
+    n = [len(b) // 5 for b in blobs]
+    docs = np.concatenate([np.zeros(0, np.uint8), *(np.frombuffer(b, np.uint8, k) for b, k in zip(blobs, n, strict=True))])
+    tails = np.concatenate([np.zeros(0, np.uint32), *(np.frombuffer(b, "<u4", k, k) for b, k in zip(blobs, n, strict=True))])
+    return table.column("chunk").to_pylist(), np.cumsum([0, *n]), docs, tails
+
+
+def _kind(often: np.ndarray) -> np.ndarray:
+    """The class of a frequency: eighths of its binary logarithm."""
+    return np.minimum(255, 8 * np.log2(np.maximum(often, 1))).astype(np.uint8)
+
+
+def _returned(bucket: int, chunks: list[int], ends: np.ndarray, docs: np.ndarray, tails: np.ndarray, keep: np.ndarray, kind: np.ndarray) -> pa.Table:
+    out = [(c, docs[a:b][keep[a:b]].tobytes() + kind[a:b][keep[a:b]].tobytes() + tails[a:b][keep[a:b]].tobytes()) for c, a, b in zip(chunks, ends[:-1], ends[1:], strict=True) if keep[a:b].any()]
+    return pa.table({"chunk": pa.array([c for c, _ in out], pa.int64()), "bucket": pa.array([bucket] * len(out), pa.int64()), "blob": pa.array([x for _, x in out], pa.binary())})
+
+
 def _count(table: pa.Table) -> pa.Table:
     """One bucket: to each chunk its tokens that more than one document has, with a class of their frequency."""
     bucket = table.column("bucket")[0].as_py()
     if bucket < 0:
         return table.select(["chunk", "bucket", "blob"])
-    blobs = table.column("blob").to_pylist()
-    n = [len(b) // 5 for b in blobs]
-    docs = np.concatenate([np.frombuffer(b, np.uint8, k) for b, k in zip(blobs, n, strict=True)])
-    tails = np.concatenate([np.frombuffer(b, "<u4", k, k) for b, k in zip(blobs, n, strict=True)])
+    chunks, ends, docs, tails = _opened(table)
     _, back, often = np.unique(tails, return_inverse=True, return_counts=True)
     often = often[back]
-    kind = np.minimum(255, 8 * np.log2(often)).astype(np.uint8)
-    chunks, ends = table.column("chunk").to_pylist(), np.cumsum(n)
-    out: list[tuple[int, bytes]] = []
-    for chunk, a, b in zip(chunks, ends - n, ends, strict=True):
-        keep = often[a:b] > 1
-        if keep.any():
-            out.append((chunk, docs[a:b][keep].tobytes() + kind[a:b][keep].tobytes() + tails[a:b][keep].tobytes()))
-    return pa.table({"chunk": pa.array([c for c, _ in out], pa.int64()), "bucket": pa.array([bucket] * len(out), pa.int64()), "blob": pa.array([x for _, x in out], pa.binary())})
+    return _returned(bucket, chunks, ends, docs, tails, often > 1, _kind(often))
+
+
+def _count_part(table: pa.Table) -> pa.Table:
+    """One bucket's tokens of some chunks: each once, with its frequency among them."""
+    _, _, _, tails = _opened(table)
+    seen, often = np.unique(tails, return_counts=True)
+    return pa.table({"bucket": table.column("bucket").slice(0, 1), "blob": pa.array([seen.tobytes() + often.astype("<u4").tobytes()], pa.binary())})
+
+
+def _count_whole(table: pa.Table) -> pa.Table:
+    """One bucket's frequencies over all parts: the tokens that more than one document has, and their classes."""
+    blobs = table.column("blob").to_pylist()
+    tails = np.concatenate([np.frombuffer(b, "<u4", len(b) // 8) for b in blobs])
+    often = np.concatenate([np.frombuffer(b, "<u4", len(b) // 8, len(b) // 2) for b in blobs])
+    seen, back = np.unique(tails, return_inverse=True)
+    total = np.bincount(back, weights=often, minlength=len(seen))
+    keep = total > 1
+    return pa.table({"bucket": table.column("bucket").slice(0, 1), "blob": pa.array([seen[keep].tobytes() + _kind(total[keep]).tobytes()], pa.binary())})
+
+
+def _look_up(asked: pa.Table, known: pa.Table) -> pa.Table:
+    """The same answer as :func:`_count` for some chunks of a bucket, from the bucket's frequencies."""
+    chunks, ends, docs, tails = _opened(asked)
+    blob = known.column("blob")[0].as_py() if known.num_rows else b""
+    seen, kinds = np.frombuffer(blob, "<u4", len(blob) // 5), np.frombuffer(blob, np.uint8, len(blob) // 5, len(blob) // 5 * 4)
+    at = np.minimum(np.searchsorted(seen, tails), max(0, len(seen) - 1))
+    keep = seen[at] == tails if len(seen) else np.zeros(len(tails), bool)
+    return _returned(asked.column("bucket")[0].as_py() if asked.num_rows else 0, chunks, ends, docs, tails, keep, kinds[at] if len(seen) else np.zeros(len(tails), np.uint8))
+
+
+def _frequencies(sent: DataFrame, parts: int) -> DataFrame:
+    """To each chunk the tokens that more than one document has. With ``parts`` above 1 a bucket's chunks are dealt over so many
+    tasks, which count on their own before the counts meet, so that a token of a third of all documents fills no task."""
+    fields = "chunk bigint, bucket bigint, blob binary"
+    if parts == 1:
+        # lists of documents are dealt over negative keys; they pass through
+        dealt = sent.withColumn("key", F.when(F.col("bucket") < 0, -1 - F.pmod(F.xxhash64("chunk"), F.lit(4096))).otherwise(F.col("bucket")))
+        return dealt.groupBy("key").applyInArrow(lambda t: _count(t), fields)
+    written = saved(sent, "sent").withColumn("part", F.pmod(F.xxhash64("chunk"), F.lit(parts)))
+    tokens = written.where("bucket >= 0")
+    some = tokens.groupBy("bucket", "part").applyInArrow(lambda t: _count_part(t), "bucket bigint, blob binary")
+    whole = saved(some.groupBy("bucket").applyInArrow(lambda t: _count_whole(t), "bucket bigint, blob binary"), "frequencies")
+    spread = whole.withColumn("part", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(parts - 1).cast("bigint"))))
+    answers = tokens.groupBy("bucket", "part").cogroup(spread.groupBy("bucket", "part")).applyInArrow(lambda a, k: _look_up(a, k), fields)
+    return answers.unionByName(written.where("bucket < 0").select("chunk", "bucket", "blob"))
 
 
 def least_overlap(n: np.ndarray | int, percent: int):
@@ -219,19 +275,18 @@ def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return saved(both.mapInArrow(_verify(percent), "a bigint, b bigint, ca bigint, cb bigint, linked boolean"), "links")
 
 
-def jaccard_components(docs: DataFrame, percent: int = 75, ngram: int = NGRAM, bucket_tokens: int = BUCKET_TOKENS, frequent: int = FREQUENT, long: int = LONG) -> DataFrame:
+def jaccard_components(docs: DataFrame, percent: int = 75, ngram: int = NGRAM, bucket_tokens: int = BUCKET_TOKENS, bucket_chunks: int = BUCKET_CHUNKS, frequent: int = FREQUENT, long: int = LONG) -> DataFrame:
     """doc_id, n_shingles, component_id per document; a link is a Jaccard similarity of at least ``percent`` hundredths."""
     known = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), F.encode(F.coalesce("text", F.lit("")), "UTF-8").alias("text"))
-    total = known.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    total, count = known.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)), F.count(F.lit(1))).first()
     buckets = max(16, min(2**30, total // 6 // bucket_tokens + 1))
+    parts = max(1, -(-count // CHUNK_DOCS // bucket_chunks))
     sent = known.mapInArrow(_send(buckets, ngram), "chunk bigint, bucket bigint, blob binary")
-    # lists of documents are dealt over negative keys; they pass through
-    dealt = sent.withColumn("key", F.when(F.col("bucket") < 0, -1 - F.pmod(F.xxhash64("chunk"), F.lit(4096))).otherwise(F.col("bucket")))
-    counted = saved(dealt.groupBy("key").applyInArrow(lambda t: _count(t), "chunk bigint, bucket bigint, blob binary"), "counted")
+    counted = saved(_frequencies(sent, parts), "counted")
     found = saved(counted.groupBy("chunk").applyInArrow(_prefixes(percent), "doc_id bigint, n bigint, h1 bigint, h2 bigint, first int, own bigint, prefix array<bigint>, shared binary"), "prefixes")
     release(counted)
     # equal sets stand as one, by their smallest id; so do rows of one id
-    same = found.where("n > 0").groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("rep"))
+    same = saved(found.where("n > 0").groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("rep")), "same")  # written: its joins may split hot sets
     member = saved(found.where("n > 0").select("doc_id", "n", "h1", "h2").join(same, ["h1", "h2", "n"]).select("doc_id", "rep"), "members")
     alike = member.where("doc_id != rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
     sets = saved(found.where("prefix is not null").join(same.select("h1", "h2", "n", F.col("rep").alias("doc_id")), ["h1", "h2", "n", "doc_id"], "left_semi").dropDuplicates(["h1", "h2", "n"]).select("doc_id", "n", "first", "own", "prefix", "shared"), "sets")

@@ -194,11 +194,12 @@ def chained(n=60, size=160, step=6):
     return rows
 
 
-@pytest.mark.parametrize("frequent, long", [(2, 10_000), (2, 40), (1000, 10_000)])
-def test_jaccard_on_frequent_tokens_long_documents_and_chains(spark, frequent, long):
+@pytest.mark.parametrize("frequent, long, chunks", [(2, 10_000, 4096), (2, 40, 1), (1000, 10_000, 2)])
+def test_jaccard_on_frequent_tokens_long_documents_and_chains(spark, frequent, long, chunks, monkeypatch):
+    monkeypatch.setattr(jaccard_join, "CHUNK_DOCS", 16)
     rows = chained() + chained(30, 40, 2) + [(500 + i, cases.text(9, 100) + " " + cases.text(600 + i, 12), "en", "b") for i in range(40)] + [(700 + i, cases.text(9, 60) + " " + cases.text(900 + i, 60), "en", "b") for i in range(40)]
     rows = [(k, *r[1:]) for k, r in enumerate(rows)]
-    assert jaccard_found(cases.frame(spark, rows), frequent=frequent, long=long, bucket_tokens=500) == jaccard_truth(rows)
+    assert jaccard_found(cases.frame(spark, rows), frequent=frequent, long=long, bucket_tokens=500, bucket_chunks=chunks) == jaccard_truth(rows)
 
 
 def test_word_hashes_fold_ascii_case_only():
