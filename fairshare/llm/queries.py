@@ -6,7 +6,7 @@ from functools import wraps
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fairshare.llm import chat, jaccard_join, mixing, packing, quality_model, quality_rules, repeats, sharding, vector_neardup, warc
+from fairshare.llm import chat, jaccard_join, mixing, oracles, packing, quality_model, quality_rules, repeats, sharding, vector_neardup, warc
 from fairshare.shipping import ship
 
 
@@ -69,4 +69,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return oracles.oracle_sql()
