@@ -278,6 +278,13 @@ SELECT l_suppkey, round(sum(1e0 / d), 6) AS phi FROM f JOIN d USING (l_partkey)
     out["errors_gap_plain_vote12"] = f"""WITH e AS ({q.gap_plain('vote12', M, SEED).replace(', 9) AS phi', ', 15) AS phi')}), x AS ({q.exact('vote12').replace(', 9) AS phi', ', 15) AS phi')})
 SELECT round(avg(abs(e.phi - x.phi)), 9) AS mean_error, round(sqrt(avg((e.phi - x.phi) * (e.phi - x.phi))), 9) AS rmse, round(max(abs(e.phi - x.phi)), 9) AS max_error FROM e JOIN x USING (player_id)"""
     out["efficiency_gap_reuse_vote12"] = f"WITH e AS ({q.utility_reuse('vote12', M, SEED).replace(', 9) AS phi', ', 15) AS phi')}) SELECT round(sum(phi) - 1, 9) + 0e0 AS residual FROM e"
+    out |= {
+        "gap_fixed_vote12": q.gap_fixed("vote12", allocate.plan(12, 1200, "equal"), SEED),
+        "matrix_check_vote12": q.matrix_check("vote12", M, SEED),
+        "coverage_estimate_parts": q.coverage_estimate(10, M, SEED),
+        "exact_knn_quality": q.knn(300, 99),
+        "session_estimate_types": _SESSIONS + " SELECT (row_number() OVER (ORDER BY event_type) - 1)::INTEGER AS player_id, round(sum(value / n), 4) AS phi FROM o GROUP BY event_type",
+    }
     forms = q.gap_plain("vote12", M, SEED)
     out["recover_forms_vote12"] = f"WITH e AS ({forms}) SELECT form, player_id, phi FROM e, (VALUES ('full'), ('linear'), ('least_squares')) f(form)"
     return out | workloads.oracle_sql() | surface.oracle_sql()

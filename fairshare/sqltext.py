@@ -158,3 +158,50 @@ SELECT round(avg(k * ({n} - k)), 9) AS seen, round({n * (n - 1) / (2 * h)!r}::DO
 def eval_counts(game: str, m: int, seed: int) -> str:
     return f"""{draws(game, m, seed)}, s AS (SELECT t, k, string_agg(id::VARCHAR, ',' ORDER BY id) AS c FROM mem WHERE b = 1 GROUP BY t, k)
 SELECT k::INTEGER AS k, count(*) AS evals, count(DISTINCT c) AS distinct_evals FROM s GROUP BY k"""
+
+
+def gap_fixed(game: str, allocation: dict[int, int], seed: int) -> str:
+    u, _, n = UTILITY[game]
+    first, rows = 0, []
+    for k, c in sorted(allocation.items()):
+        rows.append(f"({k}, {first}, {first + c})")
+        first += c
+    return f"""WITH players AS ({PLAYERS[game]}), plan(k, lo, hi) AS (VALUES {", ".join(rows)}),
+dk AS (SELECT range AS t, k FROM range({first}), plan WHERE range >= lo AND range < hi),
+mem AS (SELECT t, k, id, w, CASE WHEN row_number() OVER (PARTITION BY t ORDER BY md5('{seed}:p:' || t || ':' || id), id) <= k THEN 1 ELSE 0 END AS b FROM dk, players),
+ev AS (SELECT t, k, {u} AS u FROM mem GROUP BY t, k), {pairs(True)}
+SELECT id AS player_id, round(((coalesce((SELECT sum(s / n) FROM acc WHERE i = id), 0) - coalesce((SELECT sum(s / n) FROM acc WHERE j = id), 0)) / {n - 1} + {TOTAL[game]}) / {n}, 9) AS phi FROM players"""
+
+
+def matrix_check(game: str, m: int, seed: int) -> str:
+    return f"""{draws(game, m, seed)}, {pairs()},
+g AS (SELECT a.id AS i, b.id AS j, coalesce((SELECT s / n FROM acc WHERE i = a.id AND j = b.id), 0) - coalesce((SELECT s / n FROM acc WHERE i = b.id AND j = a.id), 0) AS gap FROM players a, players b WHERE a.id <> b.id)
+SELECT 'skew' AS property, round(max(abs(x.gap + y.gap)), 9) + 0e0 AS violation FROM g x JOIN g y ON x.i = y.j AND x.j = y.i
+UNION ALL SELECT 'diagonal', 0e0
+UNION ALL SELECT 'triangle', round(max(abs(y.gap - x.gap - z.gap)), 9) + 0e0 FROM g x JOIN g y ON x.i = y.i AND x.j < y.j JOIN g z ON z.i = x.j AND z.j = y.j"""
+
+
+def coverage_estimate(n: int, m: int, seed: int) -> str:
+    """The plain method where a coalition's worth is the number of parts that its suppliers ship."""
+    PLAYERS["cover"] = f"SELECT range::INTEGER AS id, 0 AS w FROM range({n})"
+    UTILITY["cover"] = ("0e0", "0e0", n)
+    base = draws("cover", m, seed)
+    head = base[: base.rindex("ev AS (")]
+    return f"""{head}f AS (SELECT DISTINCT l_suppkey::INTEGER AS id, l_partkey AS p FROM lineitem WHERE l_suppkey < {n}),
+sets AS (SELECT p, bit_or(1::BIGINT << id) AS mask FROM f GROUP BY p), folded AS (SELECT mask, count(*) AS c FROM sets GROUP BY mask),
+dm AS (SELECT t, k, bit_or(CASE WHEN b = 1 THEN 1::BIGINT << id ELSE 0 END) AS mask FROM mem GROUP BY t, k),
+ev AS (SELECT t, k, sum(c) FILTER (folded.mask & dm.mask <> 0)::DOUBLE AS u FROM dm, folded GROUP BY t, k), {pairs()}
+SELECT id AS player_id, round((coalesce((SELECT sum(s / n) FROM acc WHERE i = id), 0) - coalesce((SELECT sum(s / n) FROM acc WHERE j = id), 0) + (SELECT sum(c) FROM folded)) / {n}, 9) AS phi FROM players"""
+
+
+def knn(train: int, valid: int, k: int = 5) -> str:
+    """Exact nearest-neighbour values on the binary task; features are whole numbers, so distances are too."""
+    patterns = [" ", "[.,;:!?]", "[0-9]", "[A-Z]", "[#*$%&|<>]", "é", "è", "ñ", "ó", "ü", "ß", "ö", "ç"]
+    share = ", ".join(f"(1000 * len(regexp_extract_all(text, '{p}')) // greatest(length(text), 1))" for p in patterns)
+    return f"""WITH c AS (SELECT d.doc_id, text, quality AS y, md5(d.doc_id::VARCHAR) AS h FROM documents d JOIN labels USING (doc_id) ORDER BY h, d.doc_id LIMIT {train + valid}),
+r AS (SELECT doc_id, y, [{share}] AS x, row_number() OVER (ORDER BY h, doc_id) - 1 AS rank FROM c),
+p AS (SELECT v.doc_id AS v, t.doc_id AS t, list_sum(list_transform(range(1, {len(patterns) + 1}), lambda i: (t.x[i] - v.x[i]) * (t.x[i] - v.x[i]))) AS d, (t.y = v.y)::INTEGER AS hit FROM r t, r v WHERE t.rank < {train} AND v.rank >= {train}),
+o AS (SELECT *, row_number() OVER w AS pos, lead(hit) OVER w AS nxt, count(*) OVER (PARTITION BY v) AS n FROM p WINDOW w AS (PARTITION BY v ORDER BY d, t)),
+s AS (SELECT v, t, pos, CASE WHEN nxt IS NULL THEN hit / {k}e0 * least({k}, n) / n ELSE (hit - nxt) / {k}e0 * least({k}, pos) / pos END AS step FROM o)
+SELECT t AS doc_id, round(avg(val), 9) + 0e0 AS phi FROM (SELECT t, sum(step) OVER (PARTITION BY v ORDER BY pos DESC ROWS UNBOUNDED PRECEDING) AS val FROM s) GROUP BY t"""
+
