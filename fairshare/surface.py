@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
 import shutil
 import tempfile
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -228,14 +230,11 @@ def udf_utility(s: SparkSession, d: str) -> DataFrame:
 
 
 def _scratch(s: SparkSession, name: str) -> str:
+    """A folder that all executors share; only a local session without a checkpoint folder gets a temporary one."""
     root = s.conf.get("spark.checkpoint.dir", None)
-    if root:
-        import uuid
-
-        return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    if root or not s.sparkContext.master.startswith("local"):
+        return f"{(root or s.conf.get('spark.sql.warehouse.dir')).rstrip('/')}/{name}-{uuid.uuid4().hex}"
     path = tempfile.mkdtemp(prefix=f"{name}-")
-    import atexit
-
     atexit.register(shutil.rmtree, path, ignore_errors=True)
     return path
 
