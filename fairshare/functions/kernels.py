@@ -23,8 +23,8 @@ def draw(rng: np.random.Generator, n: int, m: int, law: dict[int, float], withou
     keys = rng.random((m, n))
     if without is not None:
         keys[:, without] = 2.0
-    rank = np.argsort(np.argsort(keys, axis=1), axis=1)
-    return rank < k[:, None]
+    last = np.take_along_axis(np.sort(keys, axis=1), np.maximum(k, 1)[:, None] - 1, 1)
+    return (keys <= last) & (k > 0)[:, None]
 
 
 def pair_stats(inside: np.ndarray, u: np.ndarray, centre: float = 0.0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:

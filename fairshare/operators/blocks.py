@@ -37,8 +37,8 @@ def keyed_draws(ids: np.ndarray, n: int, seed: int, law: dict[int, float]) -> np
     parts = cuts(law)
     size = np.array([k for k, _, _ in parts])[np.searchsorted([hi for _, _, hi in parts], base >> np.uint64(32), side="right")]
     keys = _mix(base[:, None] + (np.arange(1, n + 1, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95))[None])
-    rank = np.argsort(np.argsort(keys, axis=1), axis=1)
-    return rank < size[:, None]
+    last = np.take_along_axis(np.sort(keys, axis=1), size[:, None] - 1, 1)  # 64-bit keys do not tie
+    return keys <= last
 
 
 def _blocks(n: int, gram: np.ndarray, k: int | None) -> list[tuple]:
@@ -148,11 +148,7 @@ def _fold(blocks: DataFrame, game: Game, sizes: int) -> DataFrame:
 
     def run(table: pa.Table) -> pa.Table:
         """Row sums of the directed means need G's whole diagonal: one size's blocks meet here, O(n^2) per size."""
-        g = np.zeros((2, n, n))
-        for at, cells in zip(table.column("block").to_pylist(), table.column("cells"), strict=True):
-            v = cells.values.to_numpy().reshape(3, n, -1)
-            g[:, :, at : at + v.shape[2]] = v[:2]
-        cnt, tot = (np.diag(x)[:, None] - x for x in g)
+        cnt, tot = (np.diag(x)[:, None] - x for x in _whole(table, n)[:2])
         mean = np.divide(tot, cnt, out=np.zeros_like(tot), where=cnt > 0.5)
         gap = (mean - mean.T).sum(1) / sizes
         return pa.table({"player_id": pa.array(np.arange(n, dtype=np.int32)), "g": pa.array(gap)})
@@ -161,6 +157,42 @@ def _fold(blocks: DataFrame, game: Game, sizes: int) -> DataFrame:
     return rows.groupBy("player_id").agg(((F.sum("g") + F.lit(total)) / n).alias("phi"))
 
 
+def _size_variances(blocks: DataFrame, n: int) -> dict[int, float]:
+    """Per size its cells' variances added up, from the products; one row per size reaches the driver."""
+
+    def run(table: pa.Table) -> pa.Table:
+        g = _whole(table, n)
+        cnt, tot, sq = (np.diag(x)[:, None] - x for x in g)
+        many = cnt > 1.5
+        spread = np.maximum(sq - np.divide(tot**2, cnt, out=np.zeros_like(tot), where=cnt > 0.5), 0.0)
+        seen = np.divide(spread, cnt - 1, out=np.zeros_like(tot), where=many).sum()
+        pooled = spread[many].sum() / max((cnt[many] - 1).sum(), 1)
+        return pa.table({"k": table.column("k").slice(0, 1).combine_chunks(), "v": pa.array([seen + pooled * (n * (n - 1) - many.sum())])})
+
+    return {r["k"]: r["v"] for r in blocks.groupBy("k").applyInArrow(lambda t: run(t), "k int, v double").collect()}
+
+
+def _whole(table: pa.Table, n: int) -> np.ndarray:
+    g = np.zeros((3, n, n))
+    for at, cells in zip(table.column("block").to_pylist(), table.column("cells"), strict=True):
+        v = cells.values.to_numpy().reshape(3, n, -1)
+        g[:, :, at : at + v.shape[2]] = v
+    return g
+
+
+def gap_adaptive_fast(spark: SparkSession, game: Game, m: int, seed: int = 7, m_init: int | None = None, tasks: int | None = None) -> DataFrame:
+    """The adaptive method on keyed draws: a pilot by the pair law, one round trip of a number per size, the rest by what it learned."""
+    from fairshare.plans import allocate
+
+    m_init = m_init or m // 2
+    pilot = gram_blocks(spark, game, m_init, seed, by_size=True, tasks=tasks).persist()
+    weights = allocate.stratum_weights(game.n, _size_variances(pilot, game.n))
+    law = probabilities(game.n, "weights", {k: w if w > 1e-6 else 0.0 for k, w in weights.items()})
+    main = gram_blocks(spark, game, m - m_init, seed, law, by_size=True, start=m_init, tasks=tasks)
+    both = pilot.unionByName(main).groupBy("k", "block").applyInArrow(lambda t: _merge(t), SCHEMA)
+    return _fold(both, game, sizes=game.n - 1)
+
+
 def anchor_plain_fast(spark: SparkSession, game: Game, m: int, seed: int = 7, anchor: int = 0, tasks: int | None = None) -> DataFrame:
     """The anchor's row from keyed draws: O(n) state per task."""
     from fairshare.operators import matrix

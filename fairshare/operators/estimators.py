@@ -55,15 +55,33 @@ def stratified_draws(spark: SparkSession, game: Game, m: int, seed: int, fill: s
     return start.unionByName(draw_coalitions(spark, game.n, m - cost, seed, law))
 
 
-def gap_strat(spark: SparkSession, game: Game, m: int, seed: int = 7, fill: str = "greedy", skip_exact_ends: bool = False) -> DataFrame:
+def gap_strat(spark: SparkSession, game: Game, m: int, seed: int = 7, fill: str = "greedy", skip_exact_ends: bool = False, on_missing: str = "zero") -> DataFrame:
+    """Directed means per size, each size with equal weight. ``on_missing``: a cell never seen counts 0 ("zero"), its size's mean
+    ("stratum_mean"), or raises ("error"); with the start no cell is missing."""
     if game.n == 1:
         return _one_player(spark, game)
     evals = evaluate(stratified_draws(spark, game, m, seed, fill, skip_exact_ends), game)
-    return _stratified(spark, game, evals)
-
-
-def _stratified(spark: SparkSession, game: Game, evals: DataFrame) -> DataFrame:
-    gaps = matrix.gaps_strat(pairs_sql(evals, game.n, by_size=True), game.n)
+    return _stratified(spark, game, evals, on_missing)
+
+
+def _every_cell(spark: SparkSession, stats: DataFrame, evals: DataFrame, n: int, on_missing: str) -> DataFrame:
+    """Cells (k, i, j) with those never seen filled in by their size's mean, or a refusal to go on."""
+    cells = spark.range(1, n).select(F.col("id").cast("int").alias("k"), F.explode(everyone(n)).alias("i")).select("k", "i", F.explode(everyone(n)).alias("j")).where("i != j")
+    lost = cells.join(stats, ["k", "i", "j"], "left_anti")
+    if on_missing == "error":
+        if not lost.isEmpty():
+            raise BudgetError("some pairs were never split in some size")
+        return stats
+    middle = evals.groupBy("k").agg(F.avg("u").alias("sum"))
+    filled = lost.join(middle, "k").select("k", "i", "j", F.lit(1).cast("long").alias("cnt"), "sum", (F.col("sum") * F.col("sum")).alias("sumsq"))
+    return stats.unionByName(filled)
+
+
+def _stratified(spark: SparkSession, game: Game, evals: DataFrame, on_missing: str = "zero") -> DataFrame:
+    stats = pairs_sql(evals, game.n, by_size=True)
+    if on_missing != "zero":
+        stats = _every_cell(spark, stats, evals, game.n, on_missing)
+    gaps = matrix.gaps_strat(stats, game.n)
     return _all_players(matrix.recover_full(gaps, game.n, game.total), spark, game.n, game.total / game.n)
 
 

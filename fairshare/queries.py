@@ -162,6 +162,10 @@ def gap_strat_fast_air(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _phi(blocks.gap_strat_fast(spark, players.airport(spark, sf_dir, 60), 20_000, SEED))
 
 
+def gap_adaptive_fast_air(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _phi(blocks.gap_adaptive_fast(spark, players.airport(spark, sf_dir, 60), 20_000, SEED))
+
+
 def anchor_plain_fast_air(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _phi(blocks.anchor_plain_fast(spark, players.airport(spark, sf_dir, 200), 20_000, SEED))
 
@@ -199,6 +203,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "gap_strat_vote12": _estimate("gap_strat", "vote12", fill="off"),
         "gap_strat_air12": _estimate("gap_strat", "air12", fill="off"),
         "gap_strat_cover_vote12": _estimate("gap_strat", "vote12"),
+        "gap_strat_filled_vote12": _estimate("gap_strat", "vote12", m=300, fill="off", on_missing="stratum_mean"),
         "gap_adaptive_vote12": _estimate("gap_adaptive", "vote12"),
         "gap_adaptive_fixed_air12": _estimate("gap_adaptive", "air12", allocation="fixed"),
         "anchor_plain_vote12": _estimate("anchor_plain", "vote12"),
@@ -221,7 +226,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "gap_adaptive_quality2_knn": learned_query("gap_adaptive", "quality2", "knn", 3000),
         "gap_plain_quality2_svm": learned_query("gap_plain", "quality2", "svm", 300),
     }
-    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, anchor_plain_fast_air, coverage_estimate_parts, session_estimate_types)
+    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, gap_adaptive_fast_air, anchor_plain_fast_air, coverage_estimate_parts, session_estimate_types)
     found |= {f.__name__: f for f in own}
     found |= workloads.queries() | surface.queries()
 
@@ -251,6 +256,7 @@ def oracle_sql() -> dict[str, str]:
         "gap_plain_air12": q.gap_plain("air12", M, SEED),
         "gap_strat_vote12": q.gap_strat("vote12", M, SEED),
         "gap_strat_air12": q.gap_strat("air12", M, SEED),
+        "gap_strat_filled_vote12": q.gap_strat_filled("vote12", 300, SEED),
         "anchor_plain_vote12": q.anchor_plain("vote12", M, SEED),
         "anchor_plain_air12": q.anchor_plain("air12", M, SEED, 3),
         "pair_direct_vote12": q.pair_direct("vote12", M, SEED),

@@ -73,6 +73,15 @@ def gap_strat(game: str, m: int, seed: int) -> str:
 SELECT id AS player_id, round(((coalesce((SELECT sum(s / n) FROM acc WHERE i = id), 0) - coalesce((SELECT sum(s / n) FROM acc WHERE j = id), 0)) / {n - 1} + {TOTAL[game]}) / {n}, 9) AS phi FROM players"""
 
 
+def gap_strat_filled(game: str, m: int, seed: int) -> str:
+    """Cells never seen count as their size's mean."""
+    n = UTILITY[game][2]
+    return f"""{draws(game, m, seed)}, {pairs(True)},
+mid AS (SELECT k, avg(u) AS v FROM ev GROUP BY k),
+cell AS (SELECT mid.k, a.id AS i, b.id AS j, coalesce(s / n, mid.v) AS v FROM mid CROSS JOIN players a CROSS JOIN players b LEFT JOIN acc ON acc.k = mid.k AND acc.i = a.id AND acc.j = b.id WHERE a.id <> b.id)
+SELECT id AS player_id, round((((SELECT sum(v) FROM cell WHERE i = id) - (SELECT sum(v) FROM cell WHERE j = id)) / {n - 1} + {TOTAL[game]}) / {n}, 9) AS phi FROM players"""
+
+
 def anchor_plain(game: str, m: int, seed: int, anchor: int = 0) -> str:
     n = UTILITY[game][2]
     return f"""{draws(game, m, seed)}, {pairs()},

@@ -30,8 +30,8 @@ def small_sizes(task: str) -> tuple[int, int]:
 
 
 def truth(spark: SparkSession, game: Game) -> DataFrame:
-    """Exact values: enumeration up to 20 players, dynamic programming or a closed form beyond where there is one."""
-    from fairshare.functions.utilities import Ceiling, Vote
+    """Exact values: enumeration up to 16 players, dynamic programming or a closed form beyond where there is one."""
+    from fairshare.functions.utilities import Ceiling, Learner, Vote
 
     if game.n <= 16:
         return exact.by_subsets(spark, game)
@@ -39,6 +39,11 @@ def truth(spark: SparkSession, game: Game) -> DataFrame:
         return exact.voting(spark, game)
     if isinstance(game.utility, Ceiling):
         return exact.airport(spark.createDataFrame([(i, int(c)) for i, c in enumerate(game.utility.weights)], "player_id int, cost long"))
+    if isinstance(game.utility, Learner) and game.utility.kind == "knn":
+        u = game.utility
+        train = spark.createDataFrame([(i, [float(v) for v in x], int(y)) for i, (x, y) in enumerate(zip(u.x, u.y, strict=True))], "player_id int, x array<double>, y int")
+        valid = spark.createDataFrame([(i, [float(v) for v in x], int(y)) for i, (x, y) in enumerate(zip(u.valid_x, u.valid_y, strict=True))], "row_id int, x array<double>, y int")
+        return exact.knn(train, valid, u.k)
     raise ValueError("no exact values for this game; use long_run")
 
 
@@ -147,6 +152,31 @@ def curves_quality2_svm(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(curves(spark, game, [400, 800], 3, true=true), "mean_error", "rmse", "max_error")
 
 
+def curves_lang3_full(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The three-class task at the reference's size, 100 training and 50 validation rows (as far as a table has them)."""
+    game = players.learned(spark, sf_dir, "lang3", "knn", 50 if "0.001" in sf_dir else 100, 20 if "0.001" in sf_dir else 50)
+    return _r(curves(spark, game, [game.n * 30, game.n * 60], 2, true=truth(spark, game)), "mean_error", "rmse", "max_error")
+
+
+def curves_quality2_full(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The binary task at its full number of players, for the methods whose state does not grow with sizes."""
+    game = players.learned(spark, sf_dir, "quality2", "knn", *quality_sizes(sf_dir))
+    methods = ("gap_plain", "anchor_plain", "gap_plain_linear", "marginal_mc", "utility_reuse", "complement_mc")
+    return _r(curves(spark, game, [game.n * 5], 2, methods, truth(spark, game)), "mean_error", "rmse", "max_error")
+
+
+def runtime_large(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(method, n, m, seconds) of the Arrow forms with 20 n draws of the airport game, n up to 1000 (or all parts)."""
+    rows = []
+    for n in (250, 500, 1000):
+        game = players.airport(spark, sf_dir, n)
+        for name, form in (("gap_plain", blocks.gap_plain_fast), ("anchor_plain", blocks.anchor_plain_fast)):
+            began = time.perf_counter()
+            form(spark, game, 20 * game.n, 1).collect()
+            rows.append((name, game.n, 20 * game.n, time.perf_counter() - began))
+    return spark.createDataFrame(rows, "method string, n int, m long, seconds double")
+
+
 def pilot_sizes_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(pilot_sizes(spark, players.vote_nations(spark, sf_dir, 12), 2400), "rmse")
 
@@ -211,7 +241,7 @@ def data_selection_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(high.unionByName(low).select("end", "player_id", "phi"), "phi")
 
 
-_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_air_large, curves_lang3_knn, curves_quality2_svm, pilot_sizes_vote12, pilot_sizes_air12, time_to_rmse_vote12, time_to_rmse_lang3, runtime_by_players, shared_matrix_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, estimate_until_vote12, data_selection_vote12)
+_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_air_large, curves_lang3_knn, curves_lang3_full, curves_quality2_svm, curves_quality2_full, runtime_large, pilot_sizes_vote12, pilot_sizes_air12, time_to_rmse_vote12, time_to_rmse_lang3, runtime_by_players, shared_matrix_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, estimate_until_vote12, data_selection_vote12)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

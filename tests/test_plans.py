@@ -136,6 +136,8 @@ def test_fast_forms_follow_their_own_draws(spark):
     assert np.allclose(values(blocks.gap_plain_fast(spark, GAME, 4000, 5)), kernels.recover_full(kernels.gaps_plain(b, u), GAME.total))
     assert np.allclose(values(blocks.gap_strat_fast(spark, GAME, 4000, 5)), kernels.recover_full(kernels.gaps_strat(b, u), GAME.total))
     assert np.allclose(values(blocks.anchor_plain_fast(spark, GAME, 4000, 5, anchor=2)), kernels.recover_anchor(kernels.gaps_plain(b, u)[2], GAME.total, 2))
+    adaptive = np.array([values(blocks.gap_adaptive_fast(spark, VOTE, 3000, s)) for s in (1, 2)])
+    assert np.abs(adaptive - kernels.exact_by_subsets(VOTE)).max() < 0.05 and np.allclose(adaptive.sum(1), 1)
     with pytest.raises(BudgetError):
         blocks.gap_plain_fast(spark, Game(20_000, utilities.Additive([1] * 20_000)), 10, 1)
 
@@ -163,6 +165,9 @@ def test_missing_pairs_and_options(spark):
     assert abs(values(estimators.gap_plain(spark, GAME, 2, 1)).sum() - GAME.total) < 1e-9
     with pytest.raises(BudgetError):
         estimators.gap_strat(spark, GAME, 10)
+    with pytest.raises(BudgetError):
+        estimators.gap_strat(spark, GAME, 10, fill="off", on_missing="error")
+    assert np.allclose(values(estimators.gap_strat(spark, GAME, 900, on_missing="error")), values(estimators.gap_strat(spark, GAME, 900, on_missing="stratum_mean")))
     assert abs(values(estimators.utility_reuse(spark, GAME, 300, recenter=True)).sum() - GAME.total) < 1e-9
     one = Game(1, utilities.Table([1.0, 4.0]))
     assert values(estimators.gap_plain(spark, one, 5)) == [3.0] and len(values(estimators.anchor_strat(spark, Game(3, utilities.Table.random(3, 1)), 50))) == 3
