@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from fairshare.llm.common import saved, scratch_path
+from fairshare.llm.common import release, saved, scratch_path
 
 #: Fixed values of the format.
 MAGIC = "WARC/1.1\r\n"
@@ -146,7 +146,9 @@ def candidates(spark: SparkSession, path: str) -> DataFrame:
     inside = Window.partitionBy("file", "block").orderBy("at").rowsBetween(Window.unboundedPreceding, -1)
     placed = lines.withColumn("_in", F.coalesce(F.sum(step).over(inside), F.lit(0))).join(starts, (F.col("file") == F.col("_f")) & (F.col("block") == F.col("_b")))
     off = F.col("_start") + F.col("_in") - len(MAGIC)
-    return saved(placed.select("file", "block", "at", "size", off.alias("off"), (off + len(MAGIC) + F.col("told")).alias("nxt"), *FIELDS).where("off >= 0"), "offsets")
+    out = saved(placed.select("file", "block", "at", "size", off.alias("off"), (off + len(MAGIC) + F.col("told")).alias("nxt"), *FIELDS).where("off >= 0"), "offsets")
+    release(lines)
+    return out
 
 
 def reachable(found: DataFrame, most_rounds: int = 40) -> DataFrame:
@@ -184,6 +186,7 @@ def read_warc(spark: SparkSession, path: str, with_payload: bool = False) -> Dat
     owned = marked.withColumn("_last", F.max(F.when(F.col("own"), F.col("off"))).over(inside)).join(carried, (F.col("file") == F.col("_cf")) & (F.col("block") == F.col("_cb")))
     whole = F.col("own") & (F.col("off") + len(MAGIC) + F.col("size") == F.col("nxt"))
     owned = saved(owned.select("file", "block", "at", "size", "off", "own", F.coalesce("_last", "_carried").alias("owner"), whole.alias("whole"), *FIELDS).where("owner is not null"), "owned")
+    release(found)
     again = owned if with_payload else owned.where("not whole")
     out = [*FIELDS, *["payload"] * with_payload]
     plain = owned.where("whole").select(*FIELDS)
