@@ -46,10 +46,19 @@ SELECT doc_id, size, n AS source_size, target, (size * (whole + CASE WHEN size >
 
 def rules(risk: float = 0.02, error: float = 0.05) -> str:
     """Statistics, cutoffs by exact binomial tests in sequence, verdicts."""
-    each = risk / len(RULES)
-    grid = ", ".join(f"('{r.name}', {k}, {c})" for r in RULES for k, c in enumerate(r.cutoffs))
-    over = " UNION ALL ".join(f"SELECT lang, doc_id, '{r.name}' AS rule, {r.scale} * {r.value} AS v, {r.base} AS b FROM good" for r in RULES)
-    fails = " OR ".join(f"coalesce({r.scale} * {r.value} > (SELECT cut FROM cuts WHERE cuts.rule = '{r.name}' AND cuts.lang IS NOT DISTINCT FROM base.lang) * {r.base}, false)" for r in RULES)
+    each, level = risk / len(RULES), error / len(RULES)
+    chain, left = [], "marked"
+    for r in RULES:
+        c, hit = r.name, f"{r.scale} * {r.value} > cutoff * {r.base}"
+        chain.append(f"""grid_{c}(pos, cutoff) AS (VALUES {", ".join(f"({k}, {x})" for k, x in enumerate(r.cutoffs))}),
+lost_{c} AS (SELECT lang, pos, cutoff, count(*) FILTER (good) AS n, count(*) FILTER (good AND {hit}) AS k, count(*) FILTER (NOT good AND {hit}) AS caught FROM {left}, grid_{c} GROUP BY lang, pos, cutoff),
+test_{c} AS (SELECT *, n > 0 AND CASE WHEN k >= n * {each!r} THEN 1e0 ELSE (SELECT sum(exp(lgamma(n + 1) - lgamma(j + 1) - lgamma(n - j + 1) + j * ln({each!r}) + (n - j) * ln(1 - {each!r}))) FROM range(k + 1) z(j)) END <= {level!r} / (SELECT count(DISTINCT coalesce(lang, chr(0))) FROM marked WHERE good) AS ok FROM lost_{c}),
+run_{c} AS (SELECT *, bool_and(ok) OVER (PARTITION BY lang ORDER BY pos) AS still FROM test_{c}),
+allow_{c} AS (SELECT lang, max(pos) AS strictest, max(caught) AS top, arg_min(pos, (-caught, pos)) AS lenient FROM run_{c} WHERE still GROUP BY lang),
+cut_{c} AS (SELECT lang, cutoff AS cut FROM allow_{c}, grid_{c} WHERE top > 0 AND pos = (strictest + lenient) // 2),
+left_{c} AS (SELECT m.* FROM {left} m LEFT JOIN cut_{c} c ON m.lang IS NOT DISTINCT FROM c.lang WHERE good OR NOT coalesce({r.scale} * {r.value} > cut * {r.base}, false))""")
+        left = f"left_{c}"
+    fails = " OR ".join(f"coalesce({r.scale} * {r.value} > (SELECT cut FROM cut_{r.name} c WHERE c.lang IS NOT DISTINCT FROM base.lang) * {r.base}, false)" for r in RULES)
     return rf"""WITH w AS (SELECT doc_id, lang, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '{WORD}') AS w FROM documents),
 l AS (SELECT *, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '{WORD}')) AS l, list_transform(range(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2]) AS g FROM w),
 i AS (SELECT doc_id, unnest(g) AS g, generate_subscripts(g, 1) AS k FROM l),
@@ -57,12 +66,8 @@ r AS (SELECT doc_id, k FROM (SELECT doc_id, k, count(*) OVER (PARTITION BY doc_i
 cov AS (SELECT doc_id, count(DISTINCT k + o) AS n FROM r, (VALUES (0), (1), (2)) x(o) GROUP BY doc_id),
 stat AS (SELECT doc_id, lang, len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars, length(regexp_replace(t, '[^#*$%&|<>]', '', 'g'))::BIGINT AS n_symbols, len(l)::BIGINT AS n_lines, (len(l) - len(list_distinct(l)))::BIGINT AS n_dup_lines, coalesce(cov.n, 0)::BIGINT AS n_repeat_words FROM l LEFT JOIN cov USING (doc_id)),
 base AS (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM stat),
-good AS (SELECT base.* FROM base JOIN (SELECT doc_id, min(quality) AS q FROM labels WHERE quality IS NOT NULL GROUP BY 1) y USING (doc_id) WHERE NOT base_failed AND q = 1),
-grid(rule, pos, cutoff) AS (VALUES {grid}), val AS ({over}),
-lost AS (SELECT lang, val.rule, pos, cutoff, count(*) AS n, count(*) FILTER (v > cutoff * b) AS k FROM val JOIN grid ON val.rule = grid.rule GROUP BY ALL),
-test AS (SELECT *, CASE WHEN k >= n * {each!r} THEN 1e0 ELSE (SELECT sum(exp(lgamma(n + 1) - lgamma(j + 1) - lgamma(n - j + 1) + j * ln({each!r}) + (n - j) * ln(1 - {each!r}))) FROM range(k + 1) z(j)) END <= {error!r} / ({len(RULES)} * (SELECT count(DISTINCT coalesce(lang, chr(0))) FROM good)) AS ok FROM lost),
-run AS (SELECT *, bool_and(ok) OVER (PARTITION BY lang, rule ORDER BY pos) AS still FROM test),
-cuts AS (SELECT lang, rule, min(cutoff) AS cut FROM run WHERE still GROUP BY 1, 2)
+marked AS (SELECT base.*, q = 1 AS good FROM base JOIN (SELECT doc_id, min(quality) AS q FROM labels WHERE quality IS NOT NULL GROUP BY 1) y USING (doc_id) WHERE NOT base_failed),
+{", ".join(chain)}
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND NOT ({fails}) AS kept FROM base"""
 
 

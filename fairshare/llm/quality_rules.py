@@ -33,8 +33,8 @@ class Rule:
 
 RULES = (
     Rule("symbols", "n_symbols", "word_chars", 1000, tuple(range(400, 0, -10))),
-    Rule("dup_lines", "n_dup_lines", "n_lines", 100, tuple(range(90, 0, -3))),
     Rule("repeats", "n_repeat_words", "n_words", 100, tuple(range(50, 0, -2))),
+    Rule("dup_lines", "n_dup_lines", "n_lines", 100, tuple(range(90, 0, -3))),
     Rule("long_words", "word_chars", "n_words", 10, tuple(range(300, 50, -5))),
 )
 
@@ -90,27 +90,40 @@ def choose_cutoffs(labelled: DataFrame, stratum: str, good: str, rules: tuple[Ru
     """Per stratum the cutoff of every rule: columns ``stratum``, ``cut_<rule>`` (null: the rule rejects nothing there).
 
     ``labelled`` has the statistics and a boolean ``good``. ``risk`` is the most that good documents may lose in a stratum by all
-    rules together, with probability 1 - ``error`` over all strata. Each rule gets an equal part of both.
+    rules together, with probability 1 - ``error`` over all strata; each rule gets an equal part of both. Within what is allowed
+    a rule's cutoff lies half way between the strictest and the most lenient that catches as many of the bad documents that earlier
+    rules left; a rule that catches none of them rejects nothing.
     """
     each = risk / len(rules)
-    good_rows = labelled.where(F.col(good))
-    strictest = []
-    for r in rules:  # the place of the first cutoff in the list that rejects the row; null if none does
-        steps = F.lit(None).cast("int")
-        for k in range(len(r.cutoffs) - 1, -1, -1):
-            steps = F.when(r.scale * F.col(r.value) > r.cutoffs[k] * F.col(r.base), F.lit(k)).otherwise(steps)
-        strictest.append(F.struct(F.lit(r.name).alias("rule"), steps.alias("at"), F.lit(len(r.cutoffs)).alias("most")))
-    hits = good_rows.select(F.col(stratum).alias("stratum"), F.explode(F.array(*strictest)).alias("x")).groupBy("stratum", "x.rule", F.coalesce("x.at", "x.most").alias("at")).agg(F.count(F.lit(1)).alias("n"))
-    totals = hits.groupBy("stratum", "rule").agg(F.sum("n").alias("n_good"), F.map_from_entries(F.collect_list(F.struct("at", "n"))).alias("by_step"))  # at most one entry per cutoff
-    totals = saved(totals, "holdout")
-    n_strata = max(1, totals.select("stratum").distinct().count())
-    grid = totals.select("stratum", "rule", "n_good", "by_step", F.posexplode(F.create_map(*[x for r in rules for x in (F.lit(r.name), F.array(*[F.lit(c) for c in r.cutoffs]))])[F.col("rule")]).alias("at", "cutoff"))
-    lost = F.aggregate(F.map_values(F.map_filter("by_step", lambda k, v: k <= F.col("at"))), F.lit(0).cast("long"), lambda a, b: a + b)
-    tested = grid.withColumn("lost", lost)
-    tested = tested.withColumn("ok", binomial_tail(F.col("n_good"), F.col("lost"), each) <= error / (len(rules) * n_strata))
-    run = Window.partitionBy("stratum", "rule").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
-    kept = tested.withColumn("ok", F.min("ok").over(run)).where("ok").groupBy("stratum").agg(*[F.min(F.when(F.col("rule") == r.name, F.col("cutoff"))).alias(f"cut_{r.name}") for r in rules])
-    return kept
+    held = saved(labelled.select(F.col(stratum).alias("stratum"), F.col(good).alias("good"), *dict.fromkeys([c for r in rules for c in (r.value, r.base)])), "holdout")
+    strata = held.where("good").select("stratum").distinct()
+    n_strata = max(1, strata.count())
+    cuts, rest = strata, held
+    for r in rules:
+        found = saved(_cutoff(rest, r, each, error / (len(rules) * n_strata)), "cutoff")
+        named = found.select(F.col("stratum").alias("_s"), F.col("cut").alias(f"cut_{r.name}"))
+        cuts = cuts.join(named, F.col("stratum").eqNullSafe(F.col("_s")), "left").drop("_s")
+        caught = F.coalesce(r.scale * F.col(r.value) > F.col(f"cut_{r.name}") * F.col(r.base), F.lit(False))
+        rest = rest.join(named, F.col("stratum").eqNullSafe(F.col("_s")), "left").where(F.col("good") | ~caught).drop("_s", f"cut_{r.name}")
+    return saved(cuts, "cuts")
+
+
+def _cutoff(rows: DataFrame, rule: Rule, risk: float, error: float) -> DataFrame:
+    """(stratum, cut) of one rule; ``rows`` has all good documents and the bad ones that are left."""
+    most = len(rule.cutoffs)
+    first = F.lit(most)  # the place of the first cutoff that rejects the row
+    for k in range(most - 1, -1, -1):
+        first = F.when(rule.scale * F.col(rule.value) > rule.cutoffs[k] * F.col(rule.base), F.lit(k)).otherwise(first)
+    counts = rows.groupBy("stratum", first.alias("at")).agg(F.sum(F.col("good").cast("long")).alias("g"), F.sum((~F.col("good")).cast("long")).alias("b"))
+    by = counts.groupBy("stratum").agg(F.sum("g").alias("n_good"), F.map_from_entries(F.collect_list(F.struct("at", F.struct("g", "b")))).alias("by_step"))  # an entry per cutoff at most
+    grid = by.select("stratum", "n_good", "by_step", F.posexplode(F.array(*[F.lit(c) for c in rule.cutoffs])).alias("at", "cutoff"))
+    upto = F.map_values(F.map_filter("by_step", lambda k, v: k <= F.col("at")))
+    total = lambda name: F.aggregate(upto, F.lit(0).cast("long"), lambda a, v: a + v[name])
+    tested = grid.select("stratum", "at", "cutoff", "n_good", total("g").alias("lost"), total("b").alias("caught"))
+    tested = tested.withColumn("ok", (F.col("n_good") > 0) & (binomial_tail(F.col("n_good"), F.col("lost"), risk) <= error))
+    run = Window.partitionBy("stratum").orderBy("at").rowsBetween(Window.unboundedPreceding, 0)
+    allowed = tested.withColumn("still", F.min("ok").over(run)).where("still").groupBy("stratum").agg(F.max("at").alias("strictest"), F.max("caught").alias("top"), F.min(F.struct((-F.col("caught")).alias("c"), "at")).alias("x"))
+    return allowed.where("top > 0").select("stratum", F.get(F.array(*[F.lit(c) for c in rule.cutoffs]), F.floor((F.col("strictest") + F.col("x.at")) / 2).cast("int")).alias("cut"))
 
 
 def judge(docs: DataFrame, labels: DataFrame, stratum: str = "lang", rules: tuple[Rule, ...] = RULES, risk: float = 0.02, error: float = 0.05, stats: DataFrame | None = None) -> DataFrame:

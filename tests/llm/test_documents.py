@@ -246,11 +246,19 @@ def test_binomial_tail(spark):
 
 
 def test_cutoffs_hold_the_risk_in_each_stratum(spark):
-    rows = [("en", True, 1, 100, 0, 10, 0, 60)] * 4000 + [("en", True, 30, 100, 0, 10, 0, 60)] * 2 + [("en", False, 90, 100, 0, 10, 0, 60)] * 300 + [(None, True, 50, 100, 0, 10, 0, 60)] * 30
+    rows = [("en", True, 1, 100, 0, 10, 0, 60)] * 4000 + [("en", True, 30, 100, 0, 10, 0, 60)] * 2 + [("en", False, 90, 100, 0, 10, 0, 60)] * 300 + [(None, True, 50, 100, 0, 10, 0, 60)] * 30 + [(None, False, 90, 100, 0, 10, 0, 60)] * 9 + [("fr", True, 1, 100, 0, 10, 0, 60)] * 4000
     df = spark.createDataFrame(rows, "lang string, good boolean, n_symbols long, word_chars long, n_dup_lines long, n_lines long, n_repeat_words long, n_words long")
     cuts = {r.stratum: r for r in quality_rules.choose_cutoffs(df, "lang", "good").collect()}
-    assert cuts["en"].cut_symbols is not None and 10 <= cuts["en"].cut_symbols < 300
-    assert None not in cuts or cuts[None].cut_symbols is None  # thirty good documents prove nothing
+    assert 10 <= cuts["en"].cut_symbols <= 390 and cuts["en"].cut_repeats is None  # nothing bad is left for other rules
+    assert cuts[None].cut_symbols is None  # thirty good documents prove nothing
+    assert cuts["fr"].cut_symbols is None  # nothing bad to catch
+
+
+def test_a_rule_that_would_lose_too_many_stays_lenient(spark):
+    rows = [("en", True, 5, 100, 0, 10, 0, 60)] * 4000 + [("en", True, 20, 100, 0, 10, 0, 60)] * 60 + [("en", False, 25, 100, 0, 10, 0, 60)] * 50 + [("en", False, 8, 100, 0, 10, 40, 60)] * 50
+    df = spark.createDataFrame(rows, "lang string, good boolean, n_symbols long, word_chars long, n_dup_lines long, n_lines long, n_repeat_words long, n_words long")
+    cut = quality_rules.choose_cutoffs(df, "lang", "good").first()
+    assert 200 <= cut.cut_symbols < 250 and cut.cut_repeats is not None and cut.cut_dup_lines is None
 
 
 # --- mixing
