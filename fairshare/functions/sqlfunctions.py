@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.functions import PandasUDFType
 
 from fairshare.plans.model import Game
 from fairshare.plans.sizes import harmonic
@@ -87,6 +88,21 @@ def utility_of(game: Game):
     return value
 
 
+def gram_agg(n: int):
+    """An aggregate of (members, u): the products B'B, B'uB and B'u^2B of a group's draws as one flat array, for small n."""
+
+    @F.pandas_udf("array<double>", PandasUDFType.GROUPED_AGG)
+    def products(members, u):
+        import numpy as np
+
+        b = np.zeros((len(members), n))
+        for t, m in enumerate(members):
+            b[t, list(m)] = 1.0
+        w = u.to_numpy()
+        return np.concatenate([((b * x[:, None]).T @ b).ravel() for x in (np.ones(len(w)), w, w * w)]).tolist()
+    return products
+
+
 def open_views(spark: SparkSession, game: Game, m: int, seed: int = 7) -> None:
     """Temp views ``players``, ``draws``, ``members``, ``evaluations``, ``pair_stats``, ``gaps`` and ``shapley_values`` of one plain run."""
     from fairshare.operators import matrix

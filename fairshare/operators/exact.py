@@ -171,7 +171,7 @@ def knn(train: DataFrame, valid: DataFrame, k: int = 5) -> DataFrame:
     (ties by id) and runs the recursion from the farthest as a sum over a window; windows are per validation row.
     """
     v = valid.select("row_id", F.col("x").alias("vx"), F.col("y").alias("vy"))
-    pairs = train.join(F.broadcast(v) if v.sparkSession.conf.get("spark.sql.autoBroadcastJoinThreshold") != "-1" else v, F.lit(True))
+    pairs = train.crossJoin(v)  # every distance is needed; the smaller side is sent around if it is small
     distance = F.aggregate(F.zip_with("x", "vx", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda acc, d: acc + d)
     rows = pairs.select("row_id", "player_id", distance.alias("d"), (F.col("y") == F.col("vy")).cast("double").alias("hit"))
     order = Window.partitionBy("row_id").orderBy("d", "player_id")

@@ -281,12 +281,31 @@ def stream_last_touch(s: SparkSession, d: str) -> DataFrame:
     return _finished(s, rows, "touch", "update").select("user_id", "event_type", "touches")
 
 
+def stream_interval_join(s: SparkSession, d: str) -> DataFrame:
+    """Two streams of events: what a user does within an hour of signing up."""
+    e = windows.timed(_events_stream(s, d), once=False)
+    left = e.where("event_type = 'signup'").select(F.col("user_id").alias("l_user"), F.col("ts").alias("l_ts"))
+    right = windows.timed(_events_stream(s, d), once=False).where("event_type <> 'signup'").select(F.col("user_id").alias("r_user"), F.col("ts").alias("r_ts"), "event_type")
+    near = (F.col("r_ts") >= F.col("l_ts")) & (F.col("r_ts") < F.col("l_ts") + F.expr("interval 1 hour"))
+    rows = _finished(s, windows.credited(left, right, near).select("event_type"), "interval")
+    return rows.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+def udaf_gram(s: SparkSession, d: str) -> DataFrame:
+    """The aggregate of a vote's draws by size, folded to how often each size was drawn and won."""
+    game = players.vote_nations(s, d, 12)
+    evals = estimators.plain_evaluations(s, game, M, SEED)
+    g = evals.groupBy("k").agg(sqlfunctions.gram_agg(12)("members", "u").alias("g"))
+    diagonal = lambda p: F.aggregate(F.sequence(F.lit(0), F.lit(11)), F.lit(0.0), lambda a, i: a + F.get("g", F.lit(p * 144) + i * 13))
+    return g.select("k", F.round(diagonal(0) / F.col("k"), 6).alias("draws"), F.round(diagonal(1) / F.col("k"), 6).alias("won"))
+
+
 _OWN = (
     join_broadcast_nations, join_shuffle_hash_orders, join_sort_merge_parts, join_range_sizes, join_semi_active_customers, join_anti_idle_customers, join_full_outer_errors, join_asof_orders, join_interval_signup,
     agg_functions_types, agg_approx_types, rollup_region_values, cube_segments, grouping_sets_parts, window_ranks_nations, window_range_costs, topk_brands_per_type, set_operations_players,
     functions_string_docs, functions_date_orders, functions_bit_masks, functions_array_draws, functions_json_events, functions_map_options,
     windowed_additive_days, windowed_sliding_days, windowed_ceiling_days, windowed_sessions, query_coverage_tiles, query_sql_utility, source_coalitions, sql_table_functions, sql_views, udf_utility,
-    stream_values_vote12, stream_windows_days, stream_last_touch,
+    stream_values_vote12, stream_windows_days, stream_last_touch, stream_interval_join, udaf_gram,
 )
 
 
@@ -335,6 +354,8 @@ s AS (SELECT *, (peak - coalesce(lag(peak) OVER w, 0)) / (count(*) OVER (PARTITI
 SELECT strftime(d, '%Y-%m-%d') AS day, event_type, round(sum(step) OVER (PARTITION BY d ORDER BY peak, event_type ROWS UNBOUNDED PRECEDING), 6) AS phi FROM s""",
         "query_coverage_tiles": f"{draws} SELECT t AS draw_id, count(DISTINCT l_partkey)::DOUBLE AS u FROM mem LEFT JOIN lineitem ON l_suppkey = id AND b = 1 GROUP BY t",
         "query_sql_utility": f"{draws} SELECT t AS draw_id, count(DISTINCT l_partkey)::DOUBLE AS u FROM mem LEFT JOIN lineitem ON l_suppkey = id AND b = 1 GROUP BY t",
+        "stream_interval_join": "SELECT b.event_type, count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'signup' AND b.event_type <> 'signup' AND b.ts >= a.ts AND b.ts < a.ts + INTERVAL 1 HOUR GROUP BY 1",
+        "udaf_gram": f"{q.draws('vote12', M, SEED)} SELECT k, count(*)::DOUBLE AS draws, sum(u) AS won FROM ev GROUP BY k",
         "sql_views": "SELECT 12::BIGINT AS players, 1e0 AS total",
         "udf_utility": "SELECT true AS same, 500::BIGINT AS n",
         "stream_windows_days": "SELECT event_type, round(sum(value), 2) AS phi FROM events GROUP BY 1",
