@@ -69,7 +69,13 @@ def register(spark: SparkSession) -> None:
     def harmonic_number(n: pd.Series) -> pd.Series:
         return n.map(lambda v: harmonic(int(v)))
 
+    @F.pandas_udf("double")
+    def size_weight(n: pd.Series, k: pd.Series) -> pd.Series:
+        """The pair law's probability of size k among n players."""
+        return pd.Series([int(a) / (2 * harmonic(int(a) - 1) * int(b) * (int(a) - int(b))) for a, b in zip(n, k, strict=True)])
+
     spark.udf.register("harmonic", harmonic_number)
+    spark.udf.register("size_weight", size_weight)
 
 
 def utility_of(game: Game):

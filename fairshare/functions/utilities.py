@@ -41,7 +41,16 @@ class Utility:
         return self.at([])
 
     def fingerprint(self) -> str:
-        return hashlib.sha256(repr((type(self).__name__, sorted((k, np.asarray(v).tobytes() if isinstance(v, np.ndarray) else v) for k, v in vars(self).items()))).encode()).hexdigest()[:16]
+        """The same for equal games in any session."""
+
+        def told(v: object) -> object:
+            if isinstance(v, Utility):
+                return v.fingerprint()
+            if isinstance(v, np.ndarray):
+                return v.shape, v.tobytes()
+            return tuple(told(x) for x in v) if isinstance(v, tuple) else v
+
+        return hashlib.sha256(repr((type(self).__name__, sorted((k, told(v)) for k, v in vars(self).items()))).encode()).hexdigest()[:16]
 
     def __add__(self, other: Utility) -> SumOf:
         return SumOf((self, other))

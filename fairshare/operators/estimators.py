@@ -195,10 +195,11 @@ def gap_plain_linear(spark: SparkSession, game: Game, m: int, seed: int = 7, cen
     return rows.groupBy("player_id").agg((F.sum(term) * (2 * harmonic(n - 1) / (n * m)) + game.total / n).alias("phi"))
 
 
-def marginal_mc(spark: SparkSession, game: Game, m: int, seed: int = 7) -> DataFrame:
-    """Average gain of a player over the players before it in random orders; n evaluations an order."""
+def marginal_mc(spark: SparkSession, game: Game, m: int, seed: int = 7, unit: str = "evals") -> DataFrame:
+    """Average gain of a player over the players before it in random orders; n evaluations an order. ``m`` counts evaluations or
+    whole orders (``unit="orders"``)."""
     n = game.n
-    orders = draw_ids(spark, max(1, m // n)).select("draw_id", order_of(everyone(n), F.lit(str(seed)), F.lit("o"), F.col("draw_id").cast("string")).alias("o"))
+    orders = draw_ids(spark, m if unit == "orders" else max(1, m // n)).select("draw_id", order_of(everyone(n), F.lit(str(seed)), F.lit("o"), F.col("draw_id").cast("string")).alias("o"))
     if game.utility.is_decomposable and game.utility.column(F.col("o")) is not None:
         # every prefix once, inside the row
         gains = orders.select("o", F.transform(F.sequence(F.lit(0), F.lit(n)), lambda p: game.utility.column(F.slice("o", F.lit(1), p))).alias("us"))

@@ -112,6 +112,11 @@ def state_cells(method: str, n: int) -> int:
     return n * n
 
 
+def state_table(spark: SparkSession, sizes: list[int]) -> DataFrame:
+    """(method, n, cells) that each method keeps."""
+    return spark.createDataFrame([(name, n, state_cells(name, n)) for name in kernels.METHODS for n in sizes], "method string, n int, cells long")
+
+
 def cover_cost(spark: SparkSession, sizes: list[int], seed: int = 7) -> DataFrame:
     """(n, cost, n_log_n): the start's evaluations against 4 n ln n."""
     return spark.createDataFrame([(n, cover.cover_cost(n, seed), float(4 * n * np.log(n))) for n in sizes], "n int, cost long, four_n_ln_n double")

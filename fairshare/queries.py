@@ -64,6 +64,14 @@ def exact_voting_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _phi(exact.voting(spark, GAMES["vote12"](spark, sf_dir)))
 
 
+def exact_voting_vote25(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _phi(exact.voting(spark, players.vote_nations(spark, sf_dir, 25)))
+
+
+def state_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return metrics.state_table(spark, [12, 100, 1000])
+
+
 def exact_coverage_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rounded(exact.coverage(players.part_facts(spark, sf_dir)).select(F.col("owner").alias("l_suppkey"), "phi"), "phi").withColumn("phi", F.round("phi", 6))
 
@@ -226,7 +234,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "gap_adaptive_quality2_knn": learned_query("gap_adaptive", "quality2", "knn", 3000),
         "gap_plain_quality2_svm": learned_query("gap_plain", "quality2", "svm", 300),
     }
-    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, gap_adaptive_fast_air, anchor_plain_fast_air, coverage_estimate_parts, session_estimate_types)
+    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_voting_vote25, state_cells, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, gap_adaptive_fast_air, anchor_plain_fast_air, coverage_estimate_parts, session_estimate_types)
     found |= {f.__name__: f for f in own}
     found |= workloads.queries() | surface.queries()
 

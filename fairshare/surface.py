@@ -90,6 +90,11 @@ def agg_approx_types(s: SparkSession, d: str) -> DataFrame:
     return read(s, d, "part").groupBy("p_type").agg(F.approx_count_distinct("p_brand").alias("brands"), F.percentile_approx("p_size", 0.5).alias("median"))
 
 
+def agg_correlation_parts(s: SparkSession, d: str) -> DataFrame:
+    a, b = F.col("p_size").cast("double"), F.col("p_retailprice")
+    return read(s, d, "part").groupBy("p_type").agg(F.round(F.corr(a, b), 6).alias("corr"), F.round(F.covar_samp(a, b), 4).alias("covar"), F.size(F.collect_set("p_brand")).alias("brands"))
+
+
 def rollup_region_values(s: SparkSession, d: str) -> DataFrame:
     """Values add up: nations, regions, all."""
     w = players.nation_weights(s, d).join(read(s, d, "nation").select(F.col("n_nationkey").alias("player_id"), "n_regionkey"), "player_id")
@@ -302,7 +307,7 @@ def udaf_gram(s: SparkSession, d: str) -> DataFrame:
 
 _OWN = (
     join_broadcast_nations, join_shuffle_hash_orders, join_sort_merge_parts, join_range_sizes, join_semi_active_customers, join_anti_idle_customers, join_full_outer_errors, join_asof_orders, join_interval_signup,
-    agg_functions_types, agg_approx_types, rollup_region_values, cube_segments, grouping_sets_parts, window_ranks_nations, window_range_costs, topk_brands_per_type, set_operations_players,
+    agg_functions_types, agg_approx_types, agg_correlation_parts, rollup_region_values, cube_segments, grouping_sets_parts, window_ranks_nations, window_range_costs, topk_brands_per_type, set_operations_players,
     functions_string_docs, functions_date_orders, functions_bit_masks, functions_array_draws, functions_json_events, functions_map_options,
     windowed_additive_days, windowed_sliding_days, windowed_ceiling_days, windowed_sessions, query_coverage_tiles, query_sql_utility, source_coalitions, sql_table_functions, sql_views, udf_utility,
     stream_values_vote12, stream_windows_days, stream_last_touch, stream_interval_join, udaf_gram,
@@ -332,6 +337,7 @@ SELECT coalesce(a.player_id, b.player_id) AS player_id, round(coalesce(a.phi, 0)
 WHERE event_type = 'purchase' AND credited IS NOT NULL GROUP BY 1""",
         "join_interval_signup": "SELECT b.event_type, count(*) AS n FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'signup' AND b.event_type <> 'signup' AND b.ts >= a.ts AND b.ts < a.ts + INTERVAL 1 HOUR GROUP BY 1",
         "agg_functions_types": "SELECT p_type, count(*) AS n, min(p_size) AS lo, max(p_size) AS hi, round(avg(p_size), 9) AS mean, round(var_samp(p_size), 9) AS var, round(stddev_samp(p_size), 9) AS sd, count(DISTINCT p_brand) AS brands, count(*) FILTER (p_size > 25) AS large, bit_or(p_size) AS bits, bool_or(p_size = 50) AS any50 FROM part GROUP BY 1",
+        "agg_correlation_parts": "SELECT p_type, round(corr(p_size, p_retailprice), 6) AS corr, round(covar_samp(p_size, p_retailprice), 4) AS covar, count(DISTINCT p_brand)::INTEGER AS brands FROM part GROUP BY 1",
         "rollup_region_values": f"SELECT n_regionkey, player_id, sum(weight)::BIGINT AS phi FROM ({weights}) JOIN nation ON n_nationkey = player_id GROUP BY ROLLUP (n_regionkey, player_id)",
         "cube_segments": "SELECT c_mktsegment, g, count(*) AS n FROM (SELECT c_mktsegment, c_nationkey % 5 AS g FROM customer) GROUP BY CUBE (c_mktsegment, g)",
         "grouping_sets_parts": "SELECT p_type, p_brand, count(*) AS n FROM part GROUP BY GROUPING SETS ((p_type), (p_brand), ())",

@@ -47,10 +47,18 @@ def truth(spark: SparkSession, game: Game) -> DataFrame:
     raise ValueError("no exact values for this game; use long_run")
 
 
-def long_run(spark: SparkSession, game: Game, m: int = 500_000, reps: int = 16, seed: int = 99) -> DataFrame:
-    """Reference values of a black box: the complement estimator with ``m`` evaluations, in ``reps`` parts that run apart."""
+def long_run(spark: SparkSession, game: Game, m: int = 500_000, reps: int = 16, seed: int = 99, cache: str | None = None) -> DataFrame:
+    """Reference values of a black box: the complement estimator with ``m`` evaluations, in ``reps`` parts that run apart.
+
+    With ``cache``, a folder, values of the same game and budget are kept there and read again.
+    """
     runs = metrics.replicates(spark, game, ["complement_mc"], [m // reps], reps, seed)
-    return runs.groupBy("player_id").agg(F.avg("phi").alias("phi"))
+    phi = runs.groupBy("player_id").agg(F.avg("phi").alias("phi"))
+    if cache is None:
+        return phi
+    path = f"{cache.rstrip('/')}/{game.utility.fingerprint()}-{m}-{reps}-{seed}"
+    phi.write.mode("ignore").parquet(path)
+    return spark.read.parquet(path)
 
 
 def curves(spark: SparkSession, game: Game, budgets: list[int], reps: int, methods: tuple[str, ...] = PROPOSED + BASELINES, true: DataFrame | None = None) -> DataFrame:
@@ -202,6 +210,15 @@ def runtime_by_players(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def runtime_quality2(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """20 n evaluations of the binary task's accuracy; growing n."""
+    out = None
+    for n in (10, 30, 60):
+        one = time_fixed_samples(spark, players.learned(spark, sf_dir, "quality2", "centroid", n, 20), 20 * n, ("gap_plain", "anchor_plain", "marginal_mc", "utility_reuse", "complement_mc", "kernel_wls"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def shared_matrix_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(shared_matrix_ablation(spark, players.vote_nations(spark, sf_dir, 12), 600, 60), "rmse")
 
@@ -241,7 +258,7 @@ def data_selection_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(high.unionByName(low).select("end", "player_id", "phi"), "phi")
 
 
-_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_air_large, curves_lang3_knn, curves_lang3_full, curves_quality2_svm, curves_quality2_full, runtime_large, pilot_sizes_vote12, pilot_sizes_air12, time_to_rmse_vote12, time_to_rmse_lang3, runtime_by_players, shared_matrix_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, estimate_until_vote12, data_selection_vote12)
+_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_air_large, curves_lang3_knn, curves_lang3_full, curves_quality2_svm, curves_quality2_full, runtime_large, pilot_sizes_vote12, pilot_sizes_air12, time_to_rmse_vote12, time_to_rmse_lang3, runtime_by_players, runtime_quality2, shared_matrix_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, estimate_until_vote12, data_selection_vote12)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

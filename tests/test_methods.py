@@ -267,3 +267,4 @@ def test_learner_edge_coalitions():
 def test_fingerprints_tell_games_apart():
     a, b = utilities.Vote([1, 2]), utilities.Vote([1, 3])
     assert a.fingerprint() == utilities.Vote([1, 2]).fingerprint() != b.fingerprint()
+    assert (a + b).fingerprint() == (utilities.Vote([1, 2]) + utilities.Vote([1, 3])).fingerprint() != (b + a).fingerprint()

@@ -183,6 +183,7 @@ def test_black_boxes_evaluate_in_batches(spark):
     plain, once = (sorted((r["draw_id"], r["u"]) for r in evaluate(d, game, dedupe=f).collect()) for f in (False, True))
     assert plain == once and all(0 <= u <= 1 for _, u in plain)
     assert len(values(estimators.marginal_mc(spark, game, 80))) == 8
+    assert np.allclose(values(estimators.marginal_mc(spark, GAME, 80)), values(estimators.marginal_mc(spark, GAME, 10, unit="orders")))
     value = sqlfunctions.utility_of(game)
     assert sorted((r["draw_id"], r["u"]) for r in d.select("draw_id", value("members").alias("u")).collect()) == plain
 
@@ -232,7 +233,7 @@ def test_constraint_demo(spark):
         assert abs(r["direct"] - 1) < 0.05 and abs(r["gaps"] / theory.gap_variance(n, 1.0, dependent) - 1) < 0.05
 
 
-def test_workloads_show_the_reported_behaviour(spark, sf_dir):
+def test_workloads_show_the_reported_behaviour(spark, sf_dir, tmp_path):
     pilot = workloads.pilot_sizes(spark, players.vote_nations(spark, sf_dir, 12), 1200, (0.2, 0.5, 0.9), 10).orderBy("m_init").collect()
     assert pilot[0]["rmse"] < 2 * pilot[-1]["rmse"] + 1
     shared = {r["form"]: r["rmse"] for r in workloads.shared_matrix_vote12(spark, sf_dir).collect()}
@@ -242,6 +243,8 @@ def test_workloads_show_the_reported_behaviour(spark, sf_dir):
             assert f(spark, sf_dir).count() > 0
     game = players.learned(spark, sf_dir, "lang3", "knn", 8, 20)
     near = values(workloads.long_run(spark, game, 4000, 4))
+    kept = [values(workloads.long_run(spark, game, 400, 4, cache=str(tmp_path))) for _ in range(2)]
+    assert (kept[0] == kept[1]).all()
     assert np.abs(near - kernels.exact_by_subsets(game)).max() < 0.05
 
 
@@ -304,6 +307,7 @@ def test_sql_functions_and_views(spark):
     assert spark.sql("SELECT sum(phi) AS s FROM shapley('gap_plain', 'vote', array(1, 2, 3), 200, 1)").first()["s"] == pytest.approx(1.0)
     assert spark.sql("SELECT count(*) AS n FROM coalition_members(9, 4, 1, 7)").first()["n"] == 4
     assert spark.sql("SELECT harmonic(4) AS h").first()["h"] == pytest.approx(25 / 12)
+    assert spark.sql("SELECT sum(size_weight(9, k)) AS s FROM (SELECT explode(sequence(1, 8)) AS k)").first()["s"] == pytest.approx(1.0)
     sqlfunctions.open_views(spark, VOTE, 300)
     assert spark.sql("SELECT count(*) AS n FROM gaps").first()["n"] == 30
 
