@@ -203,9 +203,9 @@ def marginal_mc(spark: SparkSession, game: Game, m: int, seed: int = 7, unit: st
     if game.utility.is_decomposable and game.utility.column(F.col("o")) is not None:
         # every prefix once, inside the row
         gains = orders.select("o", F.transform(F.sequence(F.lit(0), F.lit(n)), lambda p: game.utility.column(F.slice("o", F.lit(1), p))).alias("us"))
-        rows = gains.select(F.posexplode("o").alias("pos", "player_id"), "us").select("player_id", (F.get("us", F.col("pos") + 1) - F.get("us", F.col("pos"))).alias("gain"))
+        rows = gains.select(F.posexplode_outer("o").alias("pos", "player_id"), "us").select("player_id", (F.get("us", F.col("pos") + 1) - F.get("us", F.col("pos"))).alias("gain"))
     else:
-        steps = orders.select("draw_id", F.posexplode("o").alias("pos", "player_id"), "o").withColumn("members", F.slice("o", F.lit(1), F.col("pos") + 1))
+        steps = orders.select("draw_id", F.posexplode_outer("o").alias("pos", "player_id"), "o").withColumn("members", F.slice("o", F.lit(1), F.col("pos") + 1))
         from pyspark.sql import Window
 
         before = F.lag("u", 1, game.empty).over(Window.partitionBy("draw_id").orderBy("pos"))
@@ -217,7 +217,7 @@ def utility_reuse(spark: SparkSession, game: Game, m: int, seed: int = 7, recent
     """A dummy (player n) joins; a value is H_n times the mean over draws with the player less that over draws with the dummy."""
     n = game.n
     evals = evaluate(draw_coalitions(spark, n + 1, m, seed, probabilities(n, "pair_plus")), game, players=n)
-    mean = evals.select("u", F.explode("members").alias("player_id")).groupBy("player_id").agg(F.avg("u").alias("mean"))
+    mean = evals.select("u", F.explode_outer("members").alias("player_id")).groupBy("player_id").agg(F.avg("u").alias("mean")).persist()  # n + 1 rows, read twice
     dummy = mean.where(F.col("player_id") == n).agg(F.max("mean")).first()[0] or 0.0  # one number
     phi = mean.where(F.col("player_id") < n).select("player_id", ((F.col("mean") - dummy) * harmonic(n)).alias("phi"))
     phi = _all_players(phi, spark, n, -dummy * harmonic(n))

@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fairshare.functions import kernels
@@ -14,16 +14,18 @@ MOST_DENSE = 5_000
 
 def gaps_plain(stats: DataFrame) -> DataFrame:
     """(i, j, gap) for all ordered pairs seen on either side; a side never seen counts 0."""
-    mean = F.col("sum") / F.col("cnt")
-    both = stats.select("i", "j", mean.alias("g")).unionByName(stats.select(F.col("j").alias("i"), F.col("i").alias("j"), (-mean).alias("g")))
-    return both.groupBy("i", "j").agg(F.sum("g").alias("gap"))
+    return _both_ways(stats, F.col("sum") / F.col("cnt"))
+
+
+def _both_ways(stats: DataFrame, mean: Column) -> DataFrame:
+    """Each directed mean counts for its pair, and with the sign turned for the pair the other way round; statistics are read once."""
+    x = F.explode(F.array(F.struct("i", "j", mean.alias("g")), F.struct(F.col("j").alias("i"), F.col("i").alias("j"), (-mean).alias("g"))))
+    return stats.select(x.alias("x")).groupBy("x.i", "x.j").agg(F.sum("x.g").alias("gap"))
 
 
 def gaps_strat(stats: DataFrame, n: int) -> DataFrame:
     """The same with sizes of equal weight; ``stats`` has k."""
-    mean = F.col("sum") / F.col("cnt") / (n - 1)
-    both = stats.select("i", "j", mean.alias("g")).unionByName(stats.select(F.col("j").alias("i"), F.col("i").alias("j"), (-mean).alias("g")))
-    return both.groupBy("i", "j").agg(F.sum("g").alias("gap"))
+    return _both_ways(stats, F.col("sum") / F.col("cnt") / (n - 1))
 
 
 def unseen_pairs(spark: SparkSession, stats: DataFrame, n: int) -> DataFrame:
@@ -39,6 +41,7 @@ def recover_full(gaps: DataFrame, n: int, total: float) -> DataFrame:
 
 def recover_anchor(row: DataFrame, n: int, total: float, anchor: int) -> DataFrame:
     """``row`` (j, gap): the anchor's value less j's. One aggregation gives the anchor's value; the others are that less their gap."""
+    row = row.persist()  # n rows, read twice
     own = row.agg((F.coalesce(F.sum("gap"), F.lit(0.0)) + F.lit(total)) / n).first()[0]  # one number
     others = row.select(F.col("j").alias("player_id"), (F.lit(own) - F.col("gap")).alias("phi"))
     return others.unionByName(row.sparkSession.createDataFrame([(anchor, float(own))], "player_id int, phi double"))
