@@ -97,48 +97,56 @@ def _send(length: int, gram: int):
     return run
 
 
-def suffix_order(text: np.ndarray) -> np.ndarray:
-    """The starts of all suffixes in order, by doubling. Symbols are below 512; each 0 ends a string and is a symbol of its own."""
+def _first_keys(text: np.ndarray) -> np.ndarray:
+    """Keys of the first four symbols of each suffix; where its string ends before, the string's number makes it unique."""
     n = len(text)
     ends = np.flatnonzero(text == 0)
     string = np.searchsorted(ends, np.arange(n)).astype(np.uint64)
     left = np.append(ends, n)[string.astype(np.int64)] - np.arange(n)  # symbols before the string's end
-    symbols = np.zeros(n + 4, np.uint64)
-    symbols[:n] = text
+    symbols = np.append(text, np.zeros(4, text.dtype))
     key = np.zeros(n, np.uint64)
     for k in range(4):
-        key = key << np.uint64(9) | np.where(left > k, symbols[k : k + n], np.uint64(0))
-    key = key << np.uint64(27) | np.where(left < 4, string + np.uint64(1), np.uint64(0))
-    known = 4
+        key <<= np.uint64(9)
+        key |= np.where(left > k, symbols[k : k + n], 0).astype(np.uint64)
+    key <<= np.uint64(27)
+    key |= np.where(left < 4, string + np.uint64(1), np.uint64(0))
+    return key
+
+
+def suffix_order(text: np.ndarray) -> np.ndarray:
+    """The starts of all suffixes in order, by doubling. Symbols are below 512; each 0 ends a string and is a symbol of its own."""
+    n, known = len(text), 4
+    key = _first_keys(text)
     while True:
         order = np.argsort(key)
-        ranked = key[order]
-        rank = np.empty(n, np.uint64)
-        rank[order] = np.concatenate([[0], np.cumsum(ranked[1:] != ranked[:-1])]).astype(np.uint64)
+        key = key[order]
+        rank = np.empty(n, np.uint32)
+        rank[order] = np.concatenate([np.zeros(1, np.uint32), np.cumsum(key[1:] != key[:-1], dtype=np.uint32)])
         if rank[order[-1]] == n - 1:
             return order
-        key = rank << np.uint64(32)
+        key = rank.astype(np.uint64) << np.uint64(32)
         if known < n:
-            key[: n - known] |= rank[known:] + np.uint64(1)
+            key[: n - known] |= rank[known:] + np.uint32(1)
         known *= 2
 
 
-def common_length(text: np.ndarray, i: np.ndarray, j: np.ndarray, most: int) -> np.ndarray:
-    """The lengths of the common prefixes of the suffixes at ``i`` and ``j``, up to ``most``."""
-    n = len(text)
-    out = np.zeros(len(i), np.int64)
-    alive = np.arange(len(i))
-    step = 16
+def common_length(text: np.ndarray, i: np.ndarray, j: np.ndarray, most: int, block: int = 1 << 16) -> np.ndarray:
+    """The lengths of the common prefixes of the suffixes at ``i`` and ``j``, up to ``most``; a 0 equals nothing."""
+    n, step = len(text), 16
     ahead = np.arange(step)
-    for _ in range(0, most, step):
-        x, y = i[alive] + out[alive], j[alive] + out[alive]
-        same = text[np.minimum(x[:, None] + ahead, n - 1)] == text[np.minimum(y[:, None] + ahead, n - 1)]
-        same &= (x[:, None] + ahead < n) & (y[:, None] + ahead < n) & (text[np.minimum(x[:, None] + ahead, n - 1)] != 0)
-        got = np.where(same.all(1), step, same.argmin(1))
-        out[alive] += got
-        alive = alive[got == step]
-        if not len(alive):
-            break
+    out = np.zeros(len(i), np.int64)
+    for at in range(0, len(i), block):
+        x, y, got = i[at : at + block], j[at : at + block], out[at : at + block]
+        alive = np.arange(len(x))
+        for _ in range(0, most, step):
+            p, q = (x[alive] + got[alive])[:, None] + ahead, (y[alive] + got[alive])[:, None] + ahead
+            a, b = text[np.minimum(p, n - 1)], text[np.minimum(q, n - 1)]
+            same = (a == b) & (a != 0) & (p < n) & (q < n)
+            more = np.where(same.all(1), step, same.argmin(1))
+            got[alive] += more
+            alive = alive[more == step]
+            if not len(alive):
+                break
     return out
 
 
