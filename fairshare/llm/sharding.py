@@ -42,7 +42,7 @@ def kd_shards(rows: DataFrame, weight: str, dims: list[str], key: str, shards: i
     spark = rows.sparkSession
     kinds = dict(rows.dtypes)
     order = {f"_d{i}": ordinal(F.col(d), kinds[d]) for i, d in enumerate(dims)}
-    current = rows.withColumns(order | {"_t0": F.xxhash64(F.lit(7), F.col(key)), "_t1": ordinal(F.col(key), kinds[key]), "_node": F.lit(0)})
+    current = rows.withColumns(order | {"_t0": F.shiftrightunsigned(F.xxhash64(F.lit(7), F.col(key)), 2), "_t1": ordinal(F.col(key), kinds[key]), "_node": F.lit(0)})
     carried = [*rows.columns, *order, "_t0", "_t1"]
     nodes = {0: (0, shards)}  # node: its first shard and their number
     whole = None
@@ -109,9 +109,9 @@ def _split(spark, current: DataFrame, weight: str, goals: dict[int, tuple[int, f
         wide = {v: spans[v] for v in state if state[v]["fixed"] == [] or state[v]["lo"] is not None or spans[v]["lo"] != spans[v]["hi"]}
         wide = {v: r for v, r in wide.items() if r["lo"] != r["hi"]}
         if wide:
-            low = _pick({v: r["lo"] for v, r in wide.items()}, 0, "bigint").cast("double")
+            low = _pick({v: r["lo"] for v, r in wide.items()}, 0, "bigint")
             step = _pick({v: (r["hi"] - r["lo"]) / BUCKETS for v, r in wide.items()}, 1.0, "double")
-            bucket = F.floor((F.col("_p").cast("double") - low) / step)
+            bucket = F.floor((F.col("_p") - low).cast("double") / step)  # parts are under 2^62: their difference is a long
             sums = found.where(F.col("_node").isin(list(wide))).groupBy("_node", bucket.alias("k")).agg(F.sum("_w").alias("w"), F.min("_p").alias("lo"), F.max("_p").alias("hi"))
             upto = Window.partitionBy("_node").orderBy("k").rowsBetween(Window.unboundedPreceding, 0)
             room = _pick({v: state[v]["goal"] - state[v]["below"] for v in wide}, 0.0, "double")

@@ -51,6 +51,13 @@ def test_sharding_splits_rows_that_are_all_equal_in_metadata(spark, monkeypatch)
     assert len(sums) == 5 and max(sums.values()) < 1.05 * sum(sums.values()) / 5
 
 
+def test_sharding_tells_close_names_apart(spark, monkeypatch):
+    monkeypatch.setattr(sharding, "SORTABLE", 50)
+    rows = [(i, "same", "en", f"source{i % 4}") for i in range(2000)] + [(i, "same", "en", None) for i in range(2000, 2300)] + [(5, "same", "en", "source1")] * 200
+    sums = check_shards(sharding.shard_documents(cases.frame(spark, rows), shards=6).collect(), rows, 6)
+    assert len(sums) == 6 and max(sums.values()) < 1.1 * sum(sums.values()) / 6
+
+
 def test_sharding_by_target_bytes_and_of_nothing(spark, empty):
     rows = [(i, "word " * 30, "en", "s") for i in range(400)]
     out = sharding.shard_documents(cases.frame(spark, rows), shards=None, target_bytes=151 * 50).collect()
