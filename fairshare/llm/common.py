@@ -54,6 +54,23 @@ def release(df: DataFrame) -> None:
     drop_path(df.sparkSession, df._scratch)
 
 
+def trimmed(run):
+    """A batch function that gives freed memory back to the system at its end: workers stay for later stages."""
+
+    def wrapped(batches):
+        yield from run(batches)
+        import ctypes
+
+        import pyarrow
+
+        pyarrow.default_memory_pool().release_unused()
+        trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+        if trim is not None:
+            trim(0)
+
+    return wrapped
+
+
 def words(text: Column) -> Column:
     """The words of a text as an array; null text has none."""
     return F.filter(F.split(F.coalesce(text, F.lit("")), WORD_BREAK), lambda w: w != "")

@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fairshare.llm.common import components, release, saved
+from fairshare.llm.common import components, release, saved, trimmed
 
 NGRAM = 5
 #: Documents of a chunk (their places fit a byte), bytes that are hashed at once, tokens that a bucket should have.
@@ -272,7 +272,7 @@ def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     right = sets.select(F.col("doc_id").alias("b"), F.col("shared").alias("tb"))
     left = sets.select(F.col("doc_id").alias("a"), F.col("shared").alias("ta"))
     both = pairs.join(right, "b").join(left, "a").select("a", "b", "na", "nb", "ta", "tb", "ca", "cb")
-    return saved(both.mapInArrow(_verify(percent), "a bigint, b bigint, ca bigint, cb bigint, linked boolean"), "links")
+    return saved(both.mapInArrow(trimmed(_verify(percent)), "a bigint, b bigint, ca bigint, cb bigint, linked boolean"), "links")
 
 
 def jaccard_components(docs: DataFrame, percent: int = 75, ngram: int = NGRAM, bucket_tokens: int = BUCKET_TOKENS, bucket_chunks: int = BUCKET_CHUNKS, frequent: int = FREQUENT, long: int = LONG) -> DataFrame:
@@ -281,7 +281,7 @@ def jaccard_components(docs: DataFrame, percent: int = 75, ngram: int = NGRAM, b
     total, count = known.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)), F.count(F.lit(1))).first()
     buckets = max(16, min(2**30, total // 6 // bucket_tokens + 1))
     parts = max(1, -(-count // CHUNK_DOCS // bucket_chunks))
-    sent = known.mapInArrow(_send(buckets, ngram), "chunk bigint, bucket bigint, blob binary")
+    sent = known.mapInArrow(trimmed(_send(buckets, ngram)), "chunk bigint, bucket bigint, blob binary")
     counted = saved(_frequencies(sent, parts), "counted")
     found = saved(counted.groupBy("chunk").applyInArrow(_prefixes(percent), "doc_id bigint, n bigint, h1 bigint, h2 bigint, first int, own bigint, prefix array<bigint>, shared binary"), "prefixes")
     release(counted)

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fairshare.llm.common import saved
+from fairshare.llm.common import saved, trimmed
 
 LENGTH = 400
 GRAM = 64
@@ -243,7 +243,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, buck
     """doc_id, th (xxhash64 of the text), spans (start, stop; sorted, not merged) of the documents with repeats. ``docs``: doc_id, th, text (binary)."""
     kind = docs.schema["doc_id"].dataType.simpleString()
     columns = docs.select("doc_id", "th", "text")
-    runs = saved(columns.mapInArrow(_send(length, gram), f"anchor bigint, off int, n int, h bigint, doc_id {kind}, th bigint, lo bigint"), "runs")
+    runs = saved(columns.mapInArrow(trimmed(_send(length, gram)), f"anchor bigint, off int, n int, h bigint, doc_id {kind}, th bigint, lo bigint"), "runs")
     kinds = runs.groupBy("anchor", "off", "n", "h").agg(F.count(F.lit(1)).alias("times"), F.min(F.struct("doc_id", "th", "lo")).alias("at"))
     kinds = saved(kinds, "kinds")
     per = kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
@@ -253,7 +253,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, buck
     want = wanted.select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), "want")
     fetched = columns.join(want, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("th") == F.col("_t"))).select("doc_id", "th", "text", "want")
     fields = f"doc_id {kind}, th bigint, anchor bigint, off int, n int, h bigint, lo bigint, times bigint, common boolean, text binary, windows array<bigint>"
-    cut = saved(fetched.mapInArrow(_cut(length), fields), "cut")
+    cut = saved(fetched.mapInArrow(trimmed(_cut(length)), fields), "cut")
     total = cut.where("not common").agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(1, total // bucket_bytes)
     bucket = F.pmod(F.xxhash64("anchor"), F.lit(buckets))
@@ -306,4 +306,4 @@ def without_repeats(docs: DataFrame, as_text: bool = False, **options) -> DataFr
     both = left.join(spans, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("_th") == F.col("_t")), "left").select("doc_id", "text", "spans", *rest)
     kinds = dict(docs.dtypes)
     schema = f"doc_id {kinds['doc_id']}, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string" + ", kept_text string" * as_text + "".join(f", `{c}` {kinds[c]}" for c in rest)
-    return both.mapInArrow(_removed(as_text), schema)
+    return both.mapInArrow(trimmed(_removed(as_text)), schema)
