@@ -9,9 +9,9 @@ A document's tokens are the 64-bit hashes of its distinct five-word shingles. Th
    of one more. A document whose prefix holds only tokens of its own links with nothing and goes no further. Documents
    with equal sets stand as one.
 3. Candidates. Of each prefix token's documents one is a pivot that the others are compared with; this joins copies, however many.
-   What it leaves open is settled by comparing all pairs that still lie in different components: on single tokens where these are
-   rare, on pairs of tokens of the extended prefix where they are frequent (long documents, whose pairs of tokens would be too many,
-   on single tokens). A token far down two documents' orders proposes nothing: with it as the first common one, too little would be
+   What it leaves open is settled by comparing all pairs that still lie in different components: on their first common token where
+   it is rare, on it and a later token of the extended prefix where it is frequent (long documents, whose pairs of tokens would be
+   too many, on single tokens). A token far down two documents' orders proposes nothing: with it as the first common one, too little would be
    left to have in common. Each candidate is verified on whole sets.
 
 The components are those of all links; links inside a component need not all be listed.
@@ -330,8 +330,8 @@ def _sizes(ngram: int):
 
 
 def _rest(here: DataFrame, frequent: int, long: int, percent: int) -> DataFrame:
-    """All pairs of documents in different components that can still be linked: those that share a rare token of the prefix, two
-    frequent tokens of the extended prefix, or, if one of them is long, a frequent token."""
+    """All pairs of documents in different components that can still be linked: those whose first common token is a rare one of the
+    prefix, or a frequent one together with any later token of the extended prefix, or, if one of them is long, a frequent one."""
 
     def joined(rows: DataFrame, key: str) -> DataFrame:
         open_ = rows.groupBy(key).agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 != c1").select(key)
@@ -343,9 +343,9 @@ def _rest(here: DataFrame, frequent: int, long: int, percent: int) -> DataFrame:
         return x.join(y, (F.col(key) == F.col("_k")) & near & enough).select(F.col("doc_id_a").alias("a"), F.col("doc_id_b").alias("b"), F.col("n_a").alias("na"), F.col("n_b").alias("nb"), F.col("comp_a").alias("ca"), F.col("comp_b").alias("cb")).distinct()
 
     rare = joined(here.where(F.col("plain") & (F.col("size") <= frequent)).select("token", "doc_id", "n", "comp", "left"), "token")
-    often = here.where(F.col("size") > frequent)
-    lists = often.where(F.col("n") < long).groupBy("doc_id", "n", "comp").agg(F.sort_array(F.collect_list(F.struct("left", "token")), asc=False).alias("ts"))  # at most the extended prefix
-    pair = F.flatten(F.transform("ts", lambda t, i: F.transform(F.slice("ts", i + 2, F.size("ts")), lambda u: F.struct(F.xxhash64(t["token"], u["token"]).alias("combination"), t["left"].alias("left")))))
+    # the first of two tokens is a frequent one of the prefix; the second any later one, for it may be rare in prefixes though more documents have it
+    lists = here.where(F.col("n") < long).groupBy("doc_id", "n", "comp").agg(F.sort_array(F.collect_list(F.struct("left", "token", (F.col("plain") & (F.col("size") > frequent)).alias("head"))), asc=False).alias("ts"))  # at most the extended prefix
+    pair = F.flatten(F.transform("ts", lambda t, i: F.transform(F.slice("ts", i + 2, F.when(t["head"], F.size("ts")).otherwise(0)), lambda u: F.struct(F.xxhash64(t["token"], u["token"]).alias("combination"), t["left"].alias("left")))))
     combined = joined(lists.select(F.explode(pair).alias("x"), "doc_id", "n", "comp").select("x.combination", "x.left", "doc_id", "n", "comp"), "combination")
-    singles = joined(often.where(F.col("plain") & (100 * F.col("n") >= percent * long)).select("token", "doc_id", "n", "comp", "left"), "token")
+    singles = joined(here.where((F.col("size") > frequent) & F.col("plain") & (100 * F.col("n") >= percent * long)).select("token", "doc_id", "n", "comp", "left"), "token")
     return rare.unionByName(combined).unionByName(singles)

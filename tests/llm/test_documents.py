@@ -209,6 +209,37 @@ def test_jaccard_on_frequent_tokens_long_documents_and_chains(spark, frequent, l
     assert jaccard_found(cases.frame(spark, rows), frequent=frequent, long=long, bucket_tokens=500, bucket_chunks=chunks) == jaccard_truth(rows)
 
 
+def test_jaccard_links_by_a_frequent_token_before_rare_ones(spark):
+    """The pair's first common token is in many prefixes, its further ones, of as many documents or more, in these two only."""
+    common = [f"c{i}" for i in range(17)]
+    words = [(900, ["often", *common, "x1", "x2"]), (901, ["often", *common, "y1", "y2"])]
+    words += [(50, ["often", *common[:3]])]  # the pivot of the frequent token
+    words += [(100 + i, ["often", f"d{i}"]) for i in range(60)]
+    words += [(200 + i, [*common, f"d{i}", *(f"own{i}x{j}" for j in range(10))]) for i in range(200)]
+    rows = [(i, " ".join(w), "en", "a") for i, w in words]
+    pairs = [(a, b) for k, (a, s) in enumerate(words) for b, t in words[:k] if 100 * len(set(s) & set(t)) >= 75 * len(set(s) | set(t))]
+    comp = cases.roots([i for i, _ in words], pairs)
+    assert pairs == [(901, 900)]
+    assert jaccard_found(cases.frame(spark, rows), ngram=1) == Counter((i, len(w), comp[i]) for i, w in words)
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_jaccard_of_random_sets_against_all_pairs(spark, seed):
+    """Sets of a few words of uneven frequency, so that orders by documents and by prefixes differ."""
+    rng = np.random.default_rng(seed)
+    weight = 1 / np.arange(3, 403)
+    words = []
+    for i in range(150):
+        base = [f"w{k}" for k in rng.choice(400, rng.integers(8, 40), replace=False, p=weight / weight.sum())]
+        for j in range(3):
+            words.append((10 * i + j, [w for w in base if rng.random() > 0.1] + [f"own{i}x{j}x{k}" for k in range(rng.integers(0, 3))]))
+    rows = [(i, " ".join(w), "en", "a") for i, w in words]
+    pairs = [(a, b) for k, (a, s) in enumerate(words) for b, t in words[:k] if 100 * len(set(s) & set(t)) >= 75 * len(set(s) | set(t))]
+    comp = cases.roots([i for i, _ in words], pairs)
+    for frequent, long in ((2, 256), (5, 15)):
+        assert jaccard_found(cases.frame(spark, rows), ngram=1, frequent=frequent, long=long) == Counter((i, len(w), comp[i]) for i, w in words)
+
+
 def test_word_hashes_fold_ascii_case_only():
     a, b, c = (jaccard_join.shingle_sets([x.encode()])[0] for x in ("Ab cD e f g h", "aB Cd E F G H", "Éb cd e f g h"))
     assert (a == b).all() and len(set(a) & set(c)) == 1
