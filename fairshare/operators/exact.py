@@ -5,13 +5,14 @@ from __future__ import annotations
 from math import factorial
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from fairshare.functions.utilities import Vote
 from fairshare.operators.evaluate import evaluate
 from fairshare.plans.draws import everyone
-from fairshare.plans.model import Game
+from fairshare.plans.model import MOST_PLAYERS, Game
 
 
 def all_coalitions(spark: SparkSession, n: int) -> DataFrame:
@@ -181,3 +182,45 @@ def knn(train: DataFrame, valid: DataFrame, k: int = 5) -> DataFrame:
     back = Window.partitionBy("row_id").orderBy(F.desc("r")).rowsBetween(Window.unboundedPreceding, 0)
     values = ranked.select("row_id", "player_id", F.sum(step).over(back).alias("s"))
     return values.groupBy("player_id").agg(F.avg("s").alias("phi"))
+
+
+def knn_whole(train: DataFrame, valid: DataFrame, k: int = 5) -> DataFrame:
+    """The values of :func:`knn` for features in whole numbers and many rows: (player_id, phi).
+
+    The training rows, of which the driver takes so many, are sent to all tasks; a task orders them for blocks of its validation rows and
+    returns one sum a player, so no row a pair of rows is ever made.
+    """
+    rows = sorted(train.select("player_id", "x", "y").limit(MOST_PLAYERS + 1).collect())
+    m = valid.count()
+    if len(rows) > MOST_PLAYERS:
+        raise ValueError(f"more than {MOST_PLAYERS} players")
+    if not rows or not m:
+        return train.select("player_id", F.lit(0.0).alias("phi")).where("false")
+    n = len(rows)
+    ids, xs, ys = (np.array([r[c] for r in rows], np.int64) for c in ("player_id", "x", "y"))
+    data = train.sparkSession.sparkContext.broadcast((ids, xs, ys))
+
+    def run(batches):
+        ids, xs, ys = data.value
+        place = np.arange(1, n + 1)
+        weight = np.minimum(k, place) / place / k
+        x, squares, total = xs.astype(float), (xs * xs).sum(1), np.zeros(n)
+        for batch in batches:
+            vx, vy = np.array(batch.column(0).to_pylist(), np.int64).reshape(-1, xs.shape[1]), batch.column(1).to_numpy()
+            for a in range(0, len(vx), 16):
+                v = vx[a : a + 16]
+                apart = squares + (v * v).sum(1)[:, None] - 2 * (v.astype(float) @ x.T).astype(np.int64)
+                if int(apart.max()) >= 2**62 // n:
+                    raise ValueError("features too large")
+                order = np.sort(apart * n + np.arange(n), axis=1) % n  # ties by id
+                hit = (ys[order] == vy[a : a + 16, None]).astype(float)
+                step = hit * weight
+                step[:, :-1] -= hit[:, 1:] * weight[:-1]
+                values = np.cumsum(step[:, ::-1], axis=1)[:, ::-1]
+                for o, s in zip(order, values, strict=True):
+                    total[o] += s
+        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(total)], names=["player_id", "phi"])
+
+    # a task a core: each returns all players' sums once
+    sums = valid.select("x", "y").repartition(train.sparkSession.sparkContext.defaultParallelism).mapInArrow(run, "player_id bigint, phi double")
+    return sums.groupBy("player_id").agg((F.sum("phi") / m).alias("phi"))

@@ -81,11 +81,11 @@ def exact_sessions_types(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def exact_knn_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = players.labelled(spark, sf_dir, "quality2", *workloads.quality_sizes(sf_dir))
-    x = F.transform("x", lambda v: v.cast("double"))
-    train = rows.where("split = 'train'").select(F.col("row_id").alias("player_id"), x.alias("x"), "y")
-    valid = rows.where("split = 'valid'").select("row_id", x.alias("x"), "y")
-    return rounded(exact.knn(train, valid).select(F.col("player_id").alias("doc_id"), "phi"), "phi")
+    """All labelled documents; at 399 of them the SQL has the same rows."""
+    rows = players.all_labelled(spark, sf_dir)
+    train = rows.where("split = 'train'").select(F.col("row_id").alias("player_id"), "x", "y")
+    valid = rows.where("split = 'valid'").select("row_id", "x", "y")
+    return rounded(exact.knn_whole(train, valid).select(F.col("player_id").alias("doc_id"), "phi"), "phi")
 
 
 def recover_forms_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:

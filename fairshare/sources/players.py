@@ -124,6 +124,28 @@ def labelled(spark: SparkSession, sf_dir: str, task: str = "quality2", train: in
     return features(ranked).select(F.col("doc_id").alias("row_id"), F.when(F.col("rank") < train, "train").otherwise("valid").alias("split"), "x", F.col("y").cast("int").alias("y"), "rank")
 
 
+def _cut(ids: DataFrame, part: int, whole: int) -> tuple[str, int]:
+    """(h, doc_id) of the first row beyond ``part`` of ``whole`` of the rows in the order of (h, doc_id), without ordering them all."""
+    counts = sorted(ids.groupBy(F.substring("h", 1, 3).alias("head")).count().collect())  # at most 4096
+    at = (part * sum(r["count"] for r in counts) + whole // 2) // whole
+    for r in counts:
+        if at < r["count"]:
+            found = sorted(_collected(ids.where(F.substring("h", 1, 3) == r["head"]).select("h", "doc_id")))
+            return tuple(found[at])
+        at -= r["count"]
+    return "g", 0  # above all hexadecimal digits: there is no such row
+
+
+def all_labelled(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(row_id, split, x, y) of every labelled document: 300 of 399 in hash order are training rows, the others validation rows."""
+    docs = read(spark, sf_dir, "documents")
+    marked = read(spark, sf_dir, "labels").where("quality IS NOT NULL").select("doc_id", F.col("quality").cast("int").alias("y"), F.md5(F.col("doc_id").cast("string")).alias("h"))
+    h, i = _cut(docs.select("doc_id").join(marked, "doc_id"), 300, 399)
+    rows = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(marked, "doc_id")
+    train = (F.col("h") < h) | ((F.col("h") == h) & (F.col("doc_id") < i))
+    return features(rows).select(F.col("doc_id").alias("row_id"), F.when(train, "train").otherwise("valid").alias("split"), "x", "y")
+
+
 def learned(spark: SparkSession, sf_dir: str, task: str = "quality2", kind: str = "ls_svm", train: int = 60, valid: int = 20, k: int = 5) -> Game:
     rows = sorted(labelled(spark, sf_dir, task, train, valid).collect(), key=lambda r: r["rank"])
     x, y, s = np.array([r["x"] for r in rows], float), np.array([r["y"] for r in rows]), np.array([r["split"] == "train" for r in rows])

@@ -103,6 +103,26 @@ def test_airport_and_knn_closed_forms(spark):
         assert np.allclose(values(exact.knn(train, valid, k)), want)
 
 
+def test_knn_values_of_all_labelled_documents(spark, sf_dir, tmp_path):
+    """Every label counts, whatever the folder is called, and the blocks give what the plan gives."""
+    import shutil
+
+    other = tmp_path / "any"
+    other.mkdir()
+    for t in ("documents", "labels"):
+        shutil.copyfile(f"{sf_dir}/{t}.parquet", other / f"{t}.parquet")
+    rows = players.all_labelled(spark, str(other))
+    labels = players.read(spark, sf_dir, "labels").count()
+    assert rows.count() == labels
+    x = F.transform("x", lambda v: v.cast("double")).alias("x")
+    train, valid = rows.where("split = 'train'").select(F.col("row_id").alias("player_id"), x, "y"), rows.where("split = 'valid'").select("row_id", x, "y")
+    want = {r["player_id"]: r["phi"] for r in exact.knn(train, valid).collect()}
+    assert len(want) == round(labels * 300 / 399)
+    for folder in (sf_dir, str(other)):
+        got = {r["doc_id"]: r["phi"] for r in engine.queries()["exact_knn_quality"](spark, folder).collect()}
+        assert got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-8 for i in want)
+
+
 def test_coverage_and_sessions_against_enumeration(spark, sf_dir):
     game = players.cover_parts(spark, sf_dir, 8)
     facts = players.part_facts(spark, sf_dir).where("owner < 8")
