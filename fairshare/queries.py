@@ -19,12 +19,20 @@ from fairshare.sources import players
 M, SEED = 3000, 11
 GAMES: dict[str, Callable[[SparkSession, str], object]] = {
     "vote12": lambda s, d: players.vote_nations(s, d, 12),
+    "vote25": players.vote_all_nations,
     "air12": lambda s, d: players.airport(s, d, 12),
     "types6": players.vote_types,
     "regions": players.additive_regions,
 }
 
 
+#: The estimators and baselines that run on games of whole tables, with their options there.
+WHOLE: dict[str, dict] = {
+    "gap_plain": {}, "gap_strat": {}, "gap_adaptive": {}, "anchor_plain": {}, "anchor_strat": {}, "pair_direct": {}, "gap_plain_linear": {"centre": 0.5},
+    "marginal_mc": {}, "utility_reuse": {}, "complement_mc": {}, "kernel_wls": {}, "kernel_wls_paired": {},
+}
+
+
 def rounded(df: DataFrame, *columns: str) -> DataFrame:
     return df.withColumns({c: F.round(c, 9) + F.lit(0.0) for c in columns})
 
@@ -194,6 +202,44 @@ def coverage_estimate_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _phi(estimators.gap_plain(spark, players.cover_parts(spark, sf_dir), M, SEED))
 
 
+def errors_vote25(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(method, mean_error, rmse, max_error) of all estimators and baselines over all nations, against the exact values."""
+    game = GAMES["vote25"](spark, sf_dir)
+    true = exact.voting(spark, game).persist()
+    parts = [metrics.errors(estimators.METHODS[k](spark, game, M, seed=SEED, **o), true).withColumn("method", F.lit(k)) for k, o in WHOLE.items()]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return rounded(out.select("method", "mean_error", "rmse", "max_error"), "mean_error", "rmse", "max_error")
+
+
+def matrix_check_vote25(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = GAMES["vote25"](spark, sf_dir)
+    return rounded(metrics.check_matrix(estimators.plain_evaluations(spark, game, M, SEED), game.n), "violation")
+
+
+def influence_se_vote25(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = GAMES["vote25"](spark, sf_dir)
+    return rounded(metrics.influence_se(estimators.plain_evaluations(spark, game, M, SEED), game), "phi", "se")
+
+
+def rank_corr_vote25(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = GAMES["vote25"](spark, sf_dir)
+    return rounded(metrics.rank_corr(estimators.gap_plain(spark, game, M, SEED), exact.voting(spark, game)), "spearman")
+
+
+def efficiency_gap_reuse_vote25(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = GAMES["vote25"](spark, sf_dir)
+    return rounded(metrics.efficiency_gap(estimators.utility_reuse(spark, game, M, SEED), game.total), "residual")
+
+
+def coverage_estimate_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Coverage of all parts by all suppliers, estimated."""
+    game = players.cover_all_parts(spark, sf_dir)
+    keys = spark.createDataFrame([(i, int(k)) for i, k in enumerate(game.keys)], "player_id int, l_suppkey long")
+    return rounded(blocks.gap_plain_fast(spark, game, M, SEED).join(keys, "player_id").select("l_suppkey", "phi"), "phi")
+
+
 def session_estimate_types(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _phi(exact.by_subsets(spark, players.session_types(spark, sf_dir))).withColumn("phi", F.round("phi", 4))
 
@@ -234,8 +280,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "gap_adaptive_quality2_knn": learned_query("gap_adaptive", "quality2", "knn", 3000),
         "gap_plain_quality2_svm": learned_query("gap_plain", "quality2", "svm", 300),
     }
-    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_voting_vote25, state_cells, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, gap_adaptive_fast_air, anchor_plain_fast_air, coverage_estimate_parts, session_estimate_types)
+    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_voting_vote25, state_cells, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, gap_adaptive_fast_air, anchor_plain_fast_air, coverage_estimate_parts, session_estimate_types, errors_vote25, matrix_check_vote25, influence_se_vote25, rank_corr_vote25, efficiency_gap_reuse_vote25, coverage_estimate_all)
     found |= {f.__name__: f for f in own}
+    found |= {f"{k}_{game}": _estimate(k, game, **o) for game in ("vote25", "types6", "regions") for k, o in WHOLE.items()}
     found |= workloads.queries() | surface.queries()
 
     def shipped(f):
@@ -288,6 +335,7 @@ SELECT id AS player_id, round(phi, 9) AS phi FROM p JOIN f USING (c)""",
 SELECT l_suppkey, round(sum(1e0 / d), 6) AS phi FROM f JOIN d USING (l_partkey) GROUP BY 1""",
         "exact_sessions_types": _SESSIONS + " SELECT event_type, round(sum(value / n), 4) AS phi FROM o GROUP BY 1",
     }
+    out |= {f"{f.__name__}_vote25": f("vote25", M, SEED) for f in (q.gap_plain, q.anchor_plain, q.marginal_mc, q.utility_reuse)}
     out["pair_stats_gram_vote12"] = out["pair_stats_vote12"]
     out["errors_gap_plain_vote12"] = f"""WITH e AS ({q.gap_plain('vote12', M, SEED).replace(', 9) AS phi', ', 15) AS phi')}), x AS ({q.exact('vote12').replace(', 9) AS phi', ', 15) AS phi')})
 SELECT round(avg(abs(e.phi - x.phi)), 9) AS mean_error, round(sqrt(avg((e.phi - x.phi) * (e.phi - x.phi))), 9) AS rmse, round(max(abs(e.phi - x.phi)), 9) AS max_error FROM e JOIN x USING (player_id)"""

@@ -33,6 +33,13 @@ def vote_nations(spark: SparkSession, sf_dir: str, n: int = 12) -> Game:
     return Game(len(rows), Vote([r["weight"] for r in rows]), f"vote{n}", tuple(str(r["player_id"]) for r in rows))
 
 
+def vote_all_nations(spark: SparkSession, sf_dir: str) -> Game:
+    """All nations of the table, those without customers too."""
+    every = read(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("player_id"))
+    rows = sorted(_collected(every.join(nation_weights(spark, sf_dir), "player_id", "left").select("player_id", F.coalesce("weight", F.lit(0)).alias("weight"))), key=lambda r: r["player_id"])
+    return Game(len(rows), Vote([r["weight"] for r in rows]), f"vote{len(rows)}", tuple(str(r["player_id"]) for r in rows))
+
+
 def vote_suppliers(spark: SparkSession, sf_dir: str, n: int = 51) -> Game:
     per = read(spark, sf_dir, "lineitem").groupBy("l_suppkey").agg(F.count(F.lit(1)).alias("weight"))
     rows = sorted(_collected(per.orderBy(F.desc("weight"), "l_suppkey").limit(n)), key=lambda r: r["l_suppkey"])
@@ -81,6 +88,15 @@ def cover_parts(spark: SparkSession, sf_dir: str, n: int = 10) -> Game:
     return Game(n, Coverage(n, [(float(r["value"]), tuple(r["owners"])) for r in _collected(folded)]), f"cover{n}")
 
 
+def cover_all_parts(spark: SparkSession, sf_dir: str) -> Game:
+    """Coverage by all suppliers of the table; parts with the same suppliers are one row."""
+    keys = sorted(r[0] for r in _collected(read(spark, sf_dir, "supplier").select("s_suppkey")))
+    place = {k: i for i, k in enumerate(keys)}
+    sets = part_facts(spark, sf_dir).where("owner IS NOT NULL").distinct().groupBy("item").agg(F.sort_array(F.collect_list("owner")).alias("owners"))  # at most all suppliers each
+    folded = sets.groupBy("owners").agg(F.count(F.lit(1)).alias("value"))
+    return Game(len(keys), Coverage(len(keys), [(float(r["value"]), tuple(place[o] for o in r["owners"])) for r in _collected(folded)]), "cover_all", tuple(map(str, keys)))
+
+
 def user_sessions(spark: SparkSession, sf_dir: str, gap_minutes: int = 30) -> DataFrame:
     """(user_id, session, owners, value): a gap of more than ``gap_minutes`` begins a new session."""
     events = read(spark, sf_dir, "events").select("event_id", "user_id", F.col("ts").cast("timestamp").alias("ts"), "event_type", "value")

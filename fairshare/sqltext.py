@@ -7,17 +7,19 @@ from fairshare.plans.sizes import cuts, harmonic, probabilities
 PLAYERS = {
     "vote12": "SELECT n_nationkey::INTEGER AS id, count(*) AS w FROM nation JOIN customer ON c_nationkey = n_nationkey WHERE n_nationkey < 12 GROUP BY 1",
     "air12": "SELECT p_partkey::INTEGER AS id, p_size AS w FROM part WHERE p_partkey < 12",
+    "vote25": "SELECT n_nationkey::INTEGER AS id, count(c_custkey) AS w FROM nation LEFT JOIN customer ON c_nationkey = n_nationkey GROUP BY 1",
     "types6": "SELECT (row_number() OVER (ORDER BY p_type) - 1)::INTEGER AS id, w FROM (SELECT p_type, count(*) AS w FROM part GROUP BY p_type)",
     "regions": "SELECT n_regionkey::INTEGER AS id, sum(round(o_totalprice * 100)::BIGINT) AS w FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY 1",
 }
 #: (utility of the rows of one coalition with w and b, utility of the empty one, number of players)
 UTILITY = {
     "vote12": ("CASE WHEN 2 * sum(w * b) >= (SELECT sum(w) FROM players) THEN 1e0 ELSE 0e0 END", "0e0", 12),
+    "vote25": ("CASE WHEN 2 * sum(w * b) >= (SELECT sum(w) FROM players) THEN 1e0 ELSE 0e0 END", "0e0", 25),
     "types6": ("CASE WHEN 2 * sum(w * b) >= (SELECT sum(w) FROM players) THEN 1e0 ELSE 0e0 END", "0e0", 6),
     "air12": ("max(w * b)::DOUBLE", "0e0", 12),
     "regions": ("sum(w * b)::DOUBLE", "0e0", 5),
 }
-TOTAL = {"vote12": "1e0", "types6": "1e0", "air12": "(SELECT max(w)::DOUBLE FROM players)", "regions": "(SELECT sum(w)::DOUBLE FROM players)"}
+TOTAL = {"vote12": "1e0", "vote25": "1e0", "types6": "1e0", "air12": "(SELECT max(w)::DOUBLE FROM players)", "regions": "(SELECT sum(w)::DOUBLE FROM players)"}
 
 
 def everything(game: str) -> str:

@@ -207,6 +207,27 @@ def query_sql_utility(s: SparkSession, d: str) -> DataFrame:
     return queryutility.sql_utility(s, draws, 12, "SELECT draw_id, count(DISTINCT item) AS u FROM member JOIN fs_facts ON owner = player_id GROUP BY draw_id")
 
 
+def query_coverage_tiles_all(s: SparkSession, d: str) -> DataFrame:
+    """Coverage of 200 coalitions of all suppliers in passes over lineitem."""
+    place = _suppliers(s, d)
+    facts = players.part_facts(s, d).join(place, "owner").select("item", F.col("player_id").alias("owner"))
+    return queryutility.coverage_of(facts, draw_coalitions(s, place.count(), 200, SEED))
+
+
+def query_sql_utility_all(s: SparkSession, d: str) -> DataFrame:
+    """The same through the user's SQL."""
+    place = _suppliers(s, d)
+    n = place.count()
+    players.part_facts(s, d).join(place, "owner").select("item", F.col("player_id").alias("owner")).distinct().createOrReplaceTempView("fs_all_facts")
+    return queryutility.sql_utility(s, draw_coalitions(s, n, 200, SEED), n, "SELECT draw_id, count(DISTINCT item) AS u FROM member JOIN fs_all_facts ON owner = player_id GROUP BY draw_id")
+
+
+def _suppliers(s: SparkSession, d: str) -> DataFrame:
+    """(owner, player_id): suppliers and their places in the order of keys."""
+    keys = sorted(r[0] for r in players._collected(read(s, d, "supplier").select("s_suppkey")))
+    return s.createDataFrame([(int(k), i) for i, k in enumerate(keys)], "owner long, player_id int")
+
+
 def source_coalitions(s: SparkSession, d: str) -> DataFrame:
     coalitions.register(s)
     return s.read.format("coalitions").options(n=12, m=2000, seed=3).load().groupBy("k").agg(F.count(F.lit(1)).alias("n"))
@@ -309,7 +330,7 @@ _OWN = (
     join_broadcast_nations, join_shuffle_hash_orders, join_sort_merge_parts, join_range_sizes, join_semi_active_customers, join_anti_idle_customers, join_full_outer_errors, join_asof_orders, join_interval_signup,
     agg_functions_types, agg_approx_types, agg_correlation_parts, rollup_region_values, cube_segments, grouping_sets_parts, window_ranks_nations, window_range_costs, topk_brands_per_type, set_operations_players,
     functions_string_docs, functions_date_orders, functions_bit_masks, functions_array_draws, functions_json_events, functions_map_options,
-    windowed_additive_days, windowed_sliding_days, windowed_ceiling_days, windowed_sessions, query_coverage_tiles, query_sql_utility, source_coalitions, sql_table_functions, sql_views, udf_utility,
+    windowed_additive_days, windowed_sliding_days, windowed_ceiling_days, windowed_sessions, query_coverage_tiles, query_sql_utility, query_coverage_tiles_all, query_sql_utility_all, source_coalitions, sql_table_functions, sql_views, udf_utility,
     stream_values_vote12, stream_windows_days, stream_last_touch, stream_interval_join, udaf_gram,
 )
 

@@ -123,6 +123,26 @@ def test_knn_values_of_all_labelled_documents(spark, sf_dir, tmp_path):
         assert got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-8 for i in want)
 
 
+@pytest.mark.parametrize("method", list(engine.WHOLE))
+def test_estimates_over_all_nations(spark, sf_dir, method):
+    found = {r["player_id"]: r["phi"] for r in engine.queries()[f"{method}_vote25"](spark, sf_dir).collect()}
+    game = players.vote_all_nations(spark, sf_dir)
+    true = values(exact.voting(spark, game))
+    assert sorted(found) == list(range(25)) == list(range(players.read(spark, sf_dir, "nation").count()))
+    assert sum(game.utility.weights) == players.read(spark, sf_dir, "customer").count()
+    # the dummy player's mean shifts all reused values by about H(25) * 0.5 / sqrt(m / 2) = 0.05
+    assert np.sqrt(np.mean((np.array([found[i] for i in range(25)]) - true) ** 2)) < (0.15 if method == "utility_reuse" else 0.05)
+
+
+def test_coverage_by_all_suppliers(spark, sf_dir):
+    found = {r["l_suppkey"]: r["phi"] for r in engine.queries()["coverage_estimate_all"](spark, sf_dir).collect()}
+    true = {r["l_suppkey"]: r["phi"] for r in engine.queries()["exact_coverage_parts"](spark, sf_dir).collect()}
+    assert len(found) == players.read(spark, sf_dir, "supplier").count() and abs(sum(found.values()) - sum(true.values())) < 1e-4
+    assert max(abs(found[k] - v) for k, v in true.items()) < 0.2 * max(true.values())
+    tiles, sql = (sorted((r["draw_id"], r["u"]) for r in engine.queries()[k](spark, sf_dir).collect()) for k in ("query_coverage_tiles_all", "query_sql_utility_all"))
+    assert tiles == sql and len(tiles) == 200
+
+
 def test_coverage_and_sessions_against_enumeration(spark, sf_dir):
     game = players.cover_parts(spark, sf_dir, 8)
     facts = players.part_facts(spark, sf_dir).where("owner < 8")
