@@ -30,6 +30,10 @@ from fairshare.llm.common import saved, trimmed
 
 LENGTH = 400
 GRAM = 64
+#: A passage of over 50 words, and the bytes it has at least where words have three letters on average.
+PASSAGE_WORDS = 51
+PASSAGE_BYTES = 4 * PASSAGE_WORDS - 1
+PASSAGE_GRAM = 48
 SEGMENT = 1 << 20
 #: Text that a bucket's index should have, and kinds of stretches from which an anchor counts as very common.
 BUCKET_BYTES = 1_000_000
@@ -264,7 +268,7 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, buck
     return saved(whole.unionByName(some).unionByName(counted).groupBy("doc_id", "th").agg(F.sort_array(F.collect_set(F.struct("start", "stop"))).alias("spans")), "spans")
 
 
-def _removed(as_text: bool):
+def _removed(as_text: bool, least_words: int = 0):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             sizes, gone, parts, digests, texts = [], [], [], [], []
@@ -276,6 +280,8 @@ def _removed(as_text: bool):
                         merged[-1][1] = max(merged[-1][1], s["stop"])
                     else:
                         merged.append([s["start"], s["stop"]])
+                if least_words:
+                    merged = [[a, b] for a, b in merged if len(raw[a:b].split()) >= least_words]
                 at, kept = 0, []
                 for a, b in merged:
                     kept.append(raw[at:a])
@@ -296,8 +302,11 @@ def _removed(as_text: bool):
     return run
 
 
-def without_repeats(docs: DataFrame, as_text: bool = False, **options) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans, kept_sha256; with ``as_text`` also kept_text (characters cut in two are dropped) and all other columns."""
+def without_repeats(docs: DataFrame, as_text: bool = False, least_words: int = 0, **options) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, kept_sha256; with ``as_text`` also kept_text (characters cut in two are dropped) and all other columns.
+
+    With ``least_words`` a run of repeated bytes goes only where it holds so many words, those that it cuts included.
+    """
     text = F.encode(F.coalesce("text", F.lit("")), "UTF-8")
     keyed = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("th"), text.alias("text"))
     spans = repeated_spans(keyed, **options).select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), "spans")
@@ -306,4 +315,4 @@ def without_repeats(docs: DataFrame, as_text: bool = False, **options) -> DataFr
     both = left.join(spans, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("_th") == F.col("_t")), "left").select("doc_id", "text", "spans", *rest)
     kinds = dict(docs.dtypes)
     schema = f"doc_id {kinds['doc_id']}, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string" + ", kept_text string" * as_text + "".join(f", `{c}` {kinds[c]}" for c in rest)
-    return both.mapInArrow(trimmed(_removed(as_text)), schema)
+    return both.mapInArrow(trimmed(_removed(as_text, least_words)), schema)
