@@ -2,7 +2,8 @@
 
 1. quality rules: documents that the rules reject go;
 2. n-gram Jaccard join: of each group of near duplicates the document with the smallest id stays;
-3. repeat removal: bytes of long strings that occur elsewhere too are cut from the texts (a character that a cut splits goes with it);
+3. repeat removal: passages of over 50 words that occur elsewhere too are cut from the texts (a character that a cut splits goes with it):
+   runs of bytes covered by strings of at least 203 bytes (51 words of three letters) that start elsewhere too, if they hold over 50 words;
 4. mixing: sources are taken to their target weights, documents whole and as often as the mix says;
 5. packing: what is left becomes sequences of at most 1024 tokens; rows are its pieces.
 
@@ -41,7 +42,7 @@ def repeats_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     ship(spark)
     rest = [c for c in docs.columns if c not in ("doc_id", "text")]
     held = docs.select("doc_id", "text", F.struct(*[F.col(c) for c in rest]).alias("rest")) if rest else docs
-    cut = repeats.without_repeats(held, as_text=True)
+    cut = repeats.without_repeats(held, as_text=True, least_words=repeats.PASSAGE_WORDS, length=repeats.PASSAGE_BYTES, gram=repeats.PASSAGE_GRAM)
     columns = {c: F.col("rest").getField(c) for c in rest} | {"doc_id": F.col("doc_id"), "text": F.col("kept_text")}
     if "n_chars" in rest:
         columns["n_chars"] = F.length("kept_text").cast(docs.schema["n_chars"].dataType)
