@@ -6,7 +6,8 @@ pass the documents that come first in a seeded order, up to the size that is sti
 sums over hash buckets; only the bucket with the cut is sorted.
 
 Defined cases: null text has no words; a null source is a source of its own, last in order; a source without words takes
-nothing; repeated rows count each; an empty table gives no rows; further columns are left aside.
+nothing; repeated rows count each; an empty table gives no rows; texts are counted whole, however long; further columns are left
+aside by :func:`mix` and kept by :func:`mixed_documents`, whatever their names.
 """
 
 from __future__ import annotations
@@ -69,7 +70,8 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (3, 1, 2), share: float =
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
     """The mixed corpus: each document as often as the mix takes it; documents that it does not take go."""
-    keyed = docs.withColumn("_h", F.xxhash64(F.coalesce("text", F.lit("")), F.coalesce("source", F.lit(""))))
+    # the documents travel as one struct: no column of theirs can clash with those below
+    keyed = docs.select("doc_id", "text", "source", F.xxhash64(F.coalesce("text", F.lit("")), F.coalesce("source", F.lit(""))).alias("_h"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_doc"))
     taken = mix(keyed, columns=("_h",), **options).where("times > 0").groupBy(F.col("doc_id").alias("_id"), F.col("_h").alias("_hh"), F.col("source").alias("_src")).agg(F.max("times").alias("_times"))
     joined = keyed.join(taken, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("_h") == F.col("_hh")) & F.col("source").eqNullSafe(F.col("_src")))
-    return joined.withColumn("_again", F.explode(F.sequence(F.lit(1).cast("long"), F.col("_times")))).select(*docs.columns)
+    return joined.select("_doc", F.explode(F.sequence(F.lit(1).cast("long"), F.col("_times")))).select(*[F.col("_doc").getField(c).alias(c) for c in docs.columns])
