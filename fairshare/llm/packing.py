@@ -156,19 +156,17 @@ def best_fit(counts: dict[int, int], capacity: int) -> Counter[Bin]:
     return out
 
 
-def improved(bins: Counter[Bin], capacity: int, most_steps: int = 2_000) -> Counter[Bin]:
+def improved(bins: Counter[Bin], capacity: int, told: list[int] | None = None) -> Counter[Bin]:
     """Local search: while a move or an exchange between two underfull classes raises the sum of squared fills, it is made.
 
-    It ends at the smallest number of bins that the total length allows, when nothing helps, or after ``most_steps`` steps.
+    It ends at the smallest number of bins that the total length allows, or when nothing helps; as each step raises that sum, it
+    ends. A step treats all equal bins of its two classes at once. ``told`` gets the number of steps.
     """
     bins = Counter(bins)
     least = -(-sum(_fill(c) * n for c, n in bins.items()) // capacity)
-    for _ in range(most_steps):
-        if sum(bins.values()) <= least:
-            break
-        step = _step(bins, capacity)
-        if step is None:
-            break
+    steps, barren = 0, set()
+    while sum(bins.values()) > least and (step := _step(bins, capacity, barren)) is not None:
+        steps += 1
         giver, taker, moved = step
         n = min(bins[giver], bins[taker]) if giver != taker else bins[giver] // 2
         for content, sign in ((giver, -1), (taker, 1)):
@@ -177,29 +175,40 @@ def improved(bins: Counter[Bin], capacity: int, most_steps: int = 2_000) -> Coun
             if rest:
                 bins[rest] += n
         bins = +bins
+    if told is not None:
+        told.append(steps)
     return bins
 
 
-def _step(bins: Counter[Bin], capacity: int) -> tuple[Bin, Bin, dict[int, int]] | None:
-    """Giver, taker, and what goes from the one to the other (negative: comes back)."""
-    open_bins = sorted((c for c in bins if _fill(c) < capacity), key=lambda c: (_fill(c), c))
-    for giver in open_bins:
-        sizes = [s for s, _ in giver]
-        outs = [{s: 1} for s in sizes] + [dict(Counter((a, b))) for i, a in enumerate(sizes) for b in sizes[i:] if a != b or dict(giver)[a] > 1]
-        lengths = [sum(s * n for s, n in o.items()) for o in outs]
-        for taker in reversed(open_bins):
-            if _fill(taker) < _fill(giver) or taker == giver and bins[giver] < 2:
+def _choices(giver: Bin) -> list[tuple[int, dict[int, int]]]:
+    """What a bin can give: one document, or two, with their length."""
+    sizes = [s for s, _ in giver]
+    outs = [{s: 1} for s in sizes] + [dict(Counter((a, b))) for i, a in enumerate(sizes) for b in sizes[i:] if a != b or dict(giver)[a] > 1]
+    return [(sum(s * n for s, n in o.items()), o) for o in outs]
+
+
+def _step(bins: Counter[Bin], capacity: int, barren: set[tuple[Bin, Bin]]) -> tuple[Bin, Bin, dict[int, int]] | None:
+    """Giver, taker, and what goes from the one to the other (negative: comes back). ``barren``: pairs known to have no step."""
+    open_bins = sorted((_fill(c), c) for c in bins if _fill(c) < capacity)
+    for fill, giver in open_bins:
+        outs = None
+        for full, taker in reversed(open_bins):
+            if full < fill or taker == giver and bins[giver] < 2:
                 break
-            free = capacity - _fill(taker)
-            best = max(((x, -1, o) for o, x in zip(outs, lengths, strict=True) if len(o) == 1 and sum(o.values()) == 1 and x <= free), key=lambda t: t[0], default=None)
+            if (giver, taker) in barren:
+                continue
+            outs = outs or _choices(giver)
+            free = capacity - full
+            best = max((x for x, o in outs if x <= free and sum(o.values()) == 1), default=None)
             if best:
-                return giver, taker, best[2]
-            found = [(x - b, o, {b: 1}) for o, x in zip(outs, lengths, strict=True) for b, _ in taker if 0 < x - b <= free and b not in o]
+                return giver, taker, {best: 1}
+            found = [(x - b, o, {b: 1}) for x, o in outs for b, _ in taker if 0 < x - b <= free and b not in o]
             pairs = [(a, b) for i, (a, n) in enumerate(taker) for b in [a] * (n > 1) + [c for c, _ in taker[i + 1 :]]]
-            found += [(s - a - b, {s: 1}, dict(Counter((a, b)))) for s in sizes for a, b in pairs if 0 < s - a - b <= free and s not in (a, b)]
+            found += [(s - a - b, {s: 1}, dict(Counter((a, b)))) for s, _ in giver for a, b in pairs if 0 < s - a - b <= free and s not in (a, b)]
             if found:
                 _, out, back = max(found, key=lambda t: (t[0], sorted(t[1].items()), sorted(t[2].items())))
                 return giver, taker, out | {s: -n for s, n in back.items()}
+            barren.add((giver, taker))
     return None
 
 
