@@ -102,7 +102,7 @@ def _mark(entries: pa.Table, candidates: pa.Table) -> pa.Table:
 
 
 def _pieces(spark: SparkSession, path: str) -> DataFrame:
-    """The pieces of the files between two magics, as the reader finds them: file, block (its split), at (its order there), value."""
+    """The pieces of the files between two magics, as the reader finds them: file, block (its split), at (rising within it), value."""
     meta = F.col("_metadata")
     return spark.read.option("lineSep", MAGIC).text(path).select("value", meta["file_path"].alias("file"), meta["file_block_start"].alias("block"), F.monotonically_increasing_id().alias("at"))
 
@@ -140,24 +140,27 @@ def candidates(spark: SparkSession, path: str) -> DataFrame:
     length = F.regexp_extract("head", r"(?im)^Content-Length: *(\d{1,15})\s*$", 1)
     lines = saved(rows.select("file", "block", "at", F.octet_length("value").cast("long").alias("size"), F.when(length != "", F.octet_length("head") + length.try_cast("long") + 2 * len(END)).alias("told"), *FIELDS), "warc")
     step = F.col("size") + len(MAGIC)
-    blocks = lines.groupBy("file", "block").agg(F.sum(step).alias("n"))
+    blocks = lines.groupBy("file", "block").agg(F.sum(step).alias("n"), F.min("at").alias("first"))
     upto = Window.partitionBy("file").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)
-    starts = blocks.select(F.col("file").alias("_f"), F.col("block").alias("_b"), F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("_start"))
+    starts = blocks.select(F.col("file").alias("_f"), F.col("block").alias("_b"), F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("_start"), F.col("first").alias("_first"))
     inside = Window.partitionBy("file", "block").orderBy("at").rowsBetween(Window.unboundedPreceding, -1)
     placed = lines.withColumn("_in", F.coalesce(F.sum(step).over(inside), F.lit(0))).join(starts, (F.col("file") == F.col("_f")) & (F.col("block") == F.col("_b")))
     off = F.col("_start") + F.col("_in") - len(MAGIC)
-    out = saved(placed.select("file", "block", "at", "size", off.alias("off"), (off + len(MAGIC) + F.col("told")).alias("nxt"), *FIELDS).where("off >= 0"), "offsets")
+    out = saved(placed.select("file", "block", (F.col("at") - F.col("_first")).alias("at"), "size", off.alias("off"), (off + len(MAGIC) + F.col("told")).alias("nxt"), *FIELDS).where("off >= 0"), "offsets")
     release(lines)
     return out
 
 
-def reachable(found: DataFrame, most_rounds: int = 40) -> DataFrame:
-    """(file, block, off) of the candidates that the chain from each file's start passes."""
+def reachable(found: DataFrame) -> DataFrame:
+    """(file, block, off) of the candidates that the chain from each file's start passes.
+
+    Each round doubles the splits that a jump passes, and rounds go on until no more candidates are reached.
+    """
     real = found.where("nxt is not null").select("file", "block", "off", "nxt")
     jump = saved(real.groupBy("file", "block").applyInArrow(_follow, "file string, off bigint, exit bigint"), "jump")
     reached = saved(real.where("off = 0").select("file", "off").distinct(), "reached")
     n = reached.count()
-    for _ in range(most_rounds):
+    while True:
         more = reached.join(jump, ["file", "off"]).select("file", F.col("exit").alias("off")).join(real.select("file", "off"), ["file", "off"], "left_semi")
         reached = saved(reached.unionByName(more).distinct(), "reached")
         if (now := reached.count()) == n:
@@ -193,7 +196,12 @@ def read_warc(spark: SparkSession, path: str, with_payload: bool = False) -> Dat
     keys = again.select("file", "block", "at", "off", "owner", F.col("size").alias("_size"))
     if not with_payload and keys.isEmpty():
         return plain
-    texts = _pieces(spark, path).join(keys, ["file", "block", "at"]).withColumn("value", F.when(F.octet_length("value") == F.col("_size"), F.col("value")).otherwise(F.raise_error(F.lit("the archive changed between two reads"))))
+    read = _pieces(spark, path)
+    # places are counted within a split, as the planner may deal splits over other tasks this time
+    first = read.groupBy("file", "block").agg(F.min("at").alias("_first"))
+    pieces = read.join(first, ["file", "block"]).withColumn("at", F.col("at") - F.col("_first")).select("file", "block", "at", "value")
+    right = F.coalesce(F.octet_length("value") == F.col("_size"), F.lit(False))
+    texts = keys.join(pieces, ["file", "block", "at"], "left").withColumn("value", F.when(right, F.col("value")).otherwise(F.raise_error(F.lit("the archive changed, or was split otherwise, between two reads"))))
     parts = F.transform(F.sort_array(F.collect_list(F.struct("off", "value"))), lambda x: x["value"])
     joined = _with_fields(texts.groupBy("file", "owner").agg(F.array_join(parts, MAGIC).alias("value")))  # a record's own pieces
     return joined.select(*out) if with_payload else plain.unionByName(joined.select(*out))
