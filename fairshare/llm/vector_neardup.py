@@ -1,9 +1,10 @@
 """Near-duplicate vectors by hierarchical navigable small-world graphs, one per shard.
 
 Vectors of one label are dealt into shards by a hash of their ids; a graph is built per shard, and every vector searches every shard
-of its label. Widths are not guessed: each graph is audited against brute force on a spread of its own vectors, and its beam is doubled until the
-audit's recall of links passes. A search whose whole beam lies above the threshold may have missed some; it is settled by an exact scan
-of that shard. What is found is verified by cosine in double precision. Equal vectors stand as one, with their number; of a search
+of its label. Widths are not guessed: each graph is audited against brute force on a spread of its vectors, which the audit's searches may not
+step on, as if they came from another shard (shards are dealt by hash, so those are alike). The beam is doubled until the recall of links, of
+all and by vector, or where the audited have none of nearest neighbours, passes. Where no beam up to ``MOST_BEAM`` passes, the shard is scanned exactly instead. A
+search whose whole beam lies above the threshold may have missed some; it too is settled by an exact scan of that shard. What is found is verified by cosine in double precision. Equal vectors stand as one, with their number; of a search
 that was scanned only the number of links and a spanning forest leave the task, so that a group of thousands gives no pairs.
 
 Defined cases: null, empty and zero vectors, and those with null or non-finite components, link with nothing, as do null labels; vectors of
@@ -32,6 +33,8 @@ BATCH = 512
 #: The audit: vectors of the shard that are looked at, and the share of their links that must be found.
 AUDITED = 256
 RECALL = 0.995
+#: Wider beams cost more than an exact scan of the shard.
+MOST_BEAM = 1_024
 
 
 def _top(sims: np.ndarray, k: int) -> np.ndarray:
@@ -136,8 +139,11 @@ class SmallWorld:
             entry = np.where(entry < 0, 0, entry)
         return entry if above <= have else np.zeros((len(q), 1), np.int64)
 
-    def _beam(self, q: np.ndarray, entry: np.ndarray, layer: int, width: int, have: int) -> tuple[np.ndarray, np.ndarray]:
-        """The ``width`` best nodes that a beam finds for each query, best first; -1 (similarity -3) where there are fewer."""
+    def _beam(self, q: np.ndarray, entry: np.ndarray, layer: int, width: int, have: int, hidden: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """The ``width`` best nodes that a beam finds for each query, best first; -1 (similarity -3) where there are fewer.
+
+        ``hidden``: a node for each query that its beam does not step on.
+        """
         links = self.layers[layer]
         n = len(q)
         seen = np.zeros((n, have + 1), bool)
@@ -145,6 +151,9 @@ class SmallWorld:
         ids = np.full((n, width), -1, np.int64)
         sims = np.full((n, width), -3.0, np.float32)
         open_ = np.zeros((n, width), bool)
+        if hidden is not None:
+            seen[rows, hidden] = True
+            entry = np.where(entry == hidden[:, None], (hidden[:, None] + 1) % have, entry)
         e = np.sort(entry, 1)
         e[:, 1:][e[:, 1:] == e[:, :-1]] = -1
         e = e[:, : width]
@@ -179,8 +188,8 @@ class SmallWorld:
         order = np.argsort(-sims, axis=1, kind="stable")
         return np.take_along_axis(ids, order, 1), np.take_along_axis(sims, order, 1)
 
-    def search(self, q: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
-        out = [self._beam(q[a : a + BATCH], self._descend(q[a : a + BATCH], 0, 0, 0), 0, min(width, len(self.x)), len(self.x)) for a in range(0, len(q), BATCH)]
+    def search(self, q: np.ndarray, width: int, hidden: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+        out = [self._beam(q[a : a + BATCH], self._descend(q[a : a + BATCH], 0, 0, 0), 0, min(width, len(self.x)), len(self.x), None if hidden is None else hidden[a : a + BATCH]) for a in range(0, len(q), BATCH)]
         return np.concatenate([i for i, _ in out]), np.concatenate([s for _, s in out])
 
 
@@ -195,26 +204,30 @@ def _matrix(column: pa.ChunkedArray) -> np.ndarray:
 
 
 def audited_beam(graph: SmallWorld, unit: np.ndarray, threshold: float) -> tuple[int, float]:
-    """The first beam, of doubling ones, whose recall of links on a spread of the graph's own vectors passes; and that recall."""
+    """The first beam, of doubling ones, whose recall passes, and that recall; 0 where none does: the shard is to be scanned."""
     probe = np.unique(np.linspace(0, len(unit) - 1, AUDITED).astype(np.int64))
-    true = unit[probe] @ unit.T >= threshold
-    true[np.arange(len(probe)), probe] = False
-    nearest = unit[probe] @ unit.T
-    nearest[np.arange(len(probe)), probe] = -2
-    first = nearest.argmax(1)
-    width = FIRST_BEAM
-    while True:
-        ids, sims = graph.search(graph.x[probe], width)
-        full = sims[:, -1] >= threshold  # these are scanned in any case
+    rows = np.arange(len(probe))
+    sims = unit[probe] @ unit.T
+    sims[rows, probe] = -2
+    true = sims >= threshold
+    if not true.any() and len(unit) > 1:
+        true[rows, sims.argmax(1)] = True
+    asked, width = true.any(1), FIRST_BEAM
+    while width < len(unit):
+        ids, near = graph.search(graph.x[probe], width, probe)
         got = np.zeros_like(true)
         r, c = np.nonzero(ids >= 0)
         got[r, ids[r, c]] = True
-        got[full] = True
-        links = true.sum()
-        recall = (true & got).sum() / links if links else got[np.arange(len(probe)), first].mean()
-        if recall >= RECALL or width >= len(unit) or not links and width >= 4 * FIRST_BEAM:
-            return width, float(recall)
+        got[near[:, -1] >= threshold] = True  # these are scanned in any case
+        # of links, and of each vector's own links: those of a large group must not hide the others
+        hits = true & got
+        recall = min(float(hits.sum() / true.sum()), float((hits.sum(1)[asked] / true.sum(1)[asked]).mean()))
+        if recall >= RECALL:
+            return width, recall
+        if width >= MOST_BEAM:
+            break
         width *= 2
+    return 0, 1.0
 
 
 def _build(threshold: float):
@@ -250,15 +263,17 @@ def _query(threshold: float):
             shard = graphs.column("shard")[0].as_py()
             q = _unit(_matrix(asked.column("embedding")))
             q_ids, q_times, q_shard = (asked.column(c).to_numpy() for c in ("vec_id", "times", "own"))
-            found, sims = graph.search(q.astype(np.float32), int(held["width"]))
-            full = (sims[:, -1] >= threshold - 1e-4) & (found.shape[1] < len(unit))
-            part = np.flatnonzero(~full)
-            r, c = np.nonzero((sims[part] >= threshold - 1e-4) & (found[part] >= 0))
-            r, other = part[r], found[part][r, c]
-            exact = np.einsum("ij,ij->i", q[r], unit[other])
-            ok = (exact >= threshold) & (q_ids[r] != ids[other])
-            for i, j in zip(r[ok], other[ok], strict=True):
-                put(q_ids[i], q_shard[i], q_times[i], ids[j], shard, times[j], None)
+            full = np.ones(len(q), bool)
+            if int(held["width"]):
+                found, sims = graph.search(q.astype(np.float32), int(held["width"]))
+                full = sims[:, -1] >= threshold - 1e-4
+                part = np.flatnonzero(~full)
+                r, c = np.nonzero((sims[part] >= threshold - 1e-4) & (found[part] >= 0))
+                r, other = part[r], found[part][r, c]
+                exact = np.einsum("ij,ij->i", q[r], unit[other])
+                ok = (exact >= threshold) & (q_ids[r] != ids[other])
+                for i, j in zip(r[ok], other[ok], strict=True):
+                    put(q_ids[i], q_shard[i], q_times[i], ids[j], shard, times[j], None)
             roots: dict[int, int] = {}
 
             def root(v: int) -> int:
