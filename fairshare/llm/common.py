@@ -107,6 +107,22 @@ def ranked(df: DataFrame, keys: list[str], order: list[Column], out: str, per_ch
     return joined.select(*out_cols)
 
 
+#: An id with more than this many neighbours, and more than this share of all edges, is a hub: at most 2 / HUB_SHARE ids.
+HUB_ROWS = 2_000
+HUB_SHARE = 1e-4
+
+
+def _with_least(pairs: DataFrame, key: str, other: str, total: int) -> DataFrame:
+    """``pairs`` with ``m``, the least ``other`` that each ``key`` meets. Hubs' rows stay where they are: their few minima are broadcast."""
+    least = pairs.groupBy(F.col(key).alias("_id")).agg(F.min(other).alias("_m"), F.count(F.lit(1)).alias("_n"))
+    hub = F.col("_n") > max(HUB_ROWS, int(HUB_SHARE * total))
+    hubs = least.where(hub).select(F.col("_id").alias("_h"), F.col("_m").alias("_hm"))
+    marked = pairs.join(F.broadcast(hubs), F.col(key) == F.col("_h"), "left")
+    apart = marked.where("_h is not null").select("a", "b", F.col("_hm").alias("m"))
+    rest = marked.where("_h is null").select("a", "b").join(least.where(~hub).select("_id", "_m"), F.col(key) == F.col("_id")).select("a", "b", F.col("_m").alias("m"))
+    return apart.unionByName(rest)
+
+
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """Connected components of ``edges`` (a, b): rows (id, component), the component being its smallest id.
 
@@ -121,12 +137,11 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         if roles.groupBy("id").agg(F.sum("child").alias("c"), F.min("child").alias("p")).where("c > 1 or c = 1 and p = 0").isEmpty():
             roots = current.select(F.col("a").alias("id"), F.col("a").alias("component")).distinct()
             return current.select(F.col("b").alias("id"), F.col("a").alias("component")).unionByName(roots)
+        total = 2 * current.count()
         both = current.select("a", "b").unionByName(current.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.where(F.col("b") > F.col("a")).join(low, "a").select(F.col("m").alias("a"), "b").where(F.col("a") < F.col("b")).distinct()
+        large = _with_least(both, "a", "b", total).where(F.col("b") > F.col("a")).select(F.least("a", "m").alias("a"), "b").where(F.col("a") < F.col("b")).distinct()
         # now every b hangs on smaller ids only: hang it, and those, on the smallest of them
-        least = large.groupBy("b").agg(F.min("a").alias("m"))
-        small = large.join(least, "b").select(F.explode(F.array(F.struct(F.col("m").alias("x"), F.col("b").alias("y")), F.struct(F.col("m").alias("x"), F.col("a").alias("y")))).alias("e"))
+        small = _with_least(large, "b", "a", total).select(F.explode(F.array(F.struct(F.col("m").alias("x"), F.col("b").alias("y")), F.struct(F.col("m").alias("x"), F.col("a").alias("y")))).alias("e"))
         after = saved(small.select(F.col("e.x").alias("a"), F.col("e.y").alias("b")).where(F.col("a") < F.col("b")).distinct(), "edges")
         release(current)
         current = after
