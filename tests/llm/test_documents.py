@@ -58,6 +58,22 @@ def test_sharding_tells_close_names_apart(spark, monkeypatch):
     assert len(sums) == 6 and max(sums.values()) < 1.1 * sum(sums.values()) / 6
 
 
+def test_sharding_tells_strings_with_a_long_common_prefix_apart(spark):
+    """Sources that differ after more than seven bytes, and string ids."""
+    rows = [(f"document-with-a-long-name-{i}", "x" * 50, "en", f"https://example.org/{'ab'[i % 2]}") for i in range(400)]
+    docs = spark.createDataFrame(rows, "doc_id string, text string, lang string, source string")
+    found = {r.doc_id: r.shard for r in sharding.shard_documents(docs, shards=2).collect()}
+    assert {found[i] for i, _, _, s in rows if s.endswith("a")} == {0} and {found[i] for i, _, _, s in rows if s.endswith("b")} == {1}
+    many = sharding.shard_documents(docs.withColumn("source", F.lit(None).cast("string")), shards=8).groupBy("shard").count().collect()
+    assert sorted(r["count"] for r in many) == [50] * 8
+
+
+def test_sharding_into_a_thousand(spark):
+    rows = [(i, "y" * (20 + i % 7), "en", f"s{i % 3}") for i in range(6000)]
+    sizes = [r["s"] for r in sharding.shard_documents(spark.createDataFrame(rows, "doc_id long, text string, lang string, source string"), shards=1000).groupBy("shard").agg(F.sum("size").alias("s")).collect()]
+    assert len(sizes) == 1000 and max(sizes) <= 2 * sum(sizes) / 1000
+
+
 def test_sharding_by_target_bytes_and_of_nothing(spark, empty):
     rows = [(i, "word " * 30, "en", "s") for i in range(400)]
     out = sharding.shard_documents(cases.frame(spark, rows), shards=None, target_bytes=151 * 50).collect()
@@ -122,6 +138,29 @@ def test_local_search_keeps_items_and_never_needs_more_bins(seed):
     assert sum(last.values()) <= sum(first.values())
 
 
+def test_special_and_odd_texts_encode_as_the_tokenizers_library_does(sf_dir):
+    """The whole sample table and odd texts: no id differs from that library's."""
+    import duckdb
+    from tokenizers import Tokenizer
+
+    path = packing.default_vocabulary()
+    slow, fast = Tokenizer.from_file(path), packing.encoder(path)
+    texts = [r[0] for r in duckdb.sql(f"select text from '{sf_dir}/documents.parquet' where text is not null").fetchall()]
+    texts += ["", " ", "\n", "\t \t", "a  b   c", " \u00a0x\u2003y", "\u200b\u200d", "it's I'LL we've", "12 345,6", "\r\n\r\n x", "<|endoftext|>", "a<|endoftext|> b", "e\u0301\u0301", "\U0001f600\U0001f3fd", "\x00\x1f\x7f", "漢字かな", "x" * 5000, " " * 300 + "x", "²³½ Ⅷ", "\u2028a\u2029\x85b"]
+    for t in texts:
+        assert fast(t) == slow.encode(t, add_special_tokens=False).ids, t[:80]
+
+
+def test_local_search_frees_many_bins_and_runs_to_its_end():
+    """Lengths with which best fit alone does badly: the search frees bins, takes more steps than any small cap, and stops where no step helps."""
+    rng = np.random.default_rng(1)
+    counts = {int(s): int(n) for s, n in zip(*np.unique(rng.integers(300, 400, 3000), return_counts=True), strict=True)}
+    first, told = packing.best_fit(counts, 1024), []
+    last = packing.improved(first, 1024, told)
+    assert sum(last.values()) <= 0.97 * sum(first.values()) and told[0] > 2_000
+    assert packing._step(last, 1024, set()) is None
+
+
 def test_local_search_empties_a_bin_by_exchange():
     # 6+3 | 7+2 | 2 | with capacity 10: moving the 2 needs an exchange 3 for 2 first
     start = Counter({((6, 1), (3, 1)): 1, ((5, 1), (4, 1)): 1, ((2, 1),): 1})
@@ -386,6 +425,13 @@ def test_ranks_are_gapless_and_running_sums_match(spark):
         assert [a for a, _ in own] == list(range(len(own))) and [b for _, b in own] == [2 * k for k in range(len(own))]
 
 
+def test_components_with_hubs(spark, monkeypatch):
+    monkeypatch.setattr(common, "HUB_ROWS", 5)
+    pairs = [(1000, i) for i in range(60)] + [(i, 2000 + i) for i in range(0, 60, 7)] + [(i + 500, 3000) for i in range(40)] + [(3000, 4000), (4000, 4001)]
+    got = {r.id: r.component for r in common.components(spark.createDataFrame(pairs, "a long, b long")).collect()}
+    assert got == cases.roots({x for p in pairs for x in p}, pairs)
+
+
 def test_components(spark):
     pairs = [(i, i + 1) for i in range(0, 80)] + [(100, 200), (200, 150), (150, 300), (7, 400), (500, 500)]
     got = {r.id: r.component for r in common.components(spark.createDataFrame(pairs, "a long, b long")).collect()}

@@ -51,6 +51,26 @@ def test_warc_payloads_read_back_whole(spark, tmp_path):
     assert {r.page_id for r in read} == {i for i, *_ in PAGES} - {601, 602}
 
 
+def test_warc_chains_over_many_splits(spark, tmp_path):
+    """Far more splits than two to the power of the rounds that a fixed cap would have allowed are followed, and pieces are found again
+    when the second read packs its splits otherwise."""
+    pages = [(i, f"http://x/{i}", f"{i} " * 40 + (FAKE if i % 3 == 0 else "")) for i in range(400)]
+    path = f"file://{tmp_path}/c"
+    warc.write_warc(spark.createDataFrame(pages, "page_id long, url string, html string").coalesce(1), path)
+    names = ("spark.sql.files.maxPartitionBytes", "spark.sql.files.openCostInBytes", "spark.sql.files.minPartitionNum")
+    old = {k: spark.conf.get(k, None) for k in names}
+    try:
+        spark.conf.set(names[0], "512")
+        spark.conf.set(names[1], "0")
+        read = warc.read_warc(spark, path)
+        spark.conf.set(names[1], "4m")  # the same splits, one to a task
+        got = {r.page_id: r.payload_bytes for r in read.collect()}
+    finally:
+        for k, v in old.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
+    assert got == {i: len(h) for i, _, h in pages}
+
+
 def test_warc_of_nothing_and_of_rubbish(spark, tmp_path):
     assert warc.round_trip(spark.createDataFrame([], "page_id long, url string, html string")).collect() == []
     (tmp_path / "b").mkdir()
@@ -133,18 +153,30 @@ def vector_truth(rows, threshold=0.93):
 
 @pytest.mark.parametrize("shard, block, beam", [(16_384, 4_096, 32), (60, 50, 32), (16_384, 4_096, 4)])
 def test_vectors_against_brute_force(spark, monkeypatch, shard, block, beam):
+    """With all of a shard audited and no loss allowed, rows are exactly those of brute force."""
     monkeypatch.setattr(vector_neardup, "FIRST_BEAM", beam)
+    monkeypatch.setattr(vector_neardup, "AUDITED", 1 << 20)
+    monkeypatch.setattr(vector_neardup, "RECALL", 1.0)
     rows = vectors()
     df = spark.createDataFrame([(*r, 1.0) for r in rows], "vec_id long, embedding array<float>, label int, n_links double").repartition(4)
     found = vector_neardup.near_duplicates(df, shard=shard, block=block).collect()
     want = vector_truth(rows)
     got = {r.vec_id: (r.n_links, r.component_id, r.kept) for r in found if r.vec_id is not None}
     assert len(found) == len(want) + 1
-    wrong = [i for i in want if got[i] != want[i]]
-    assert len(wrong) <= 0.02 * len(want), [(i, got[i], want[i]) for i in wrong[:5]]
+    assert got == want  # in other shards' searches too: the hidden probe makes the audit stricter than they are
     assert [r for r in found if r.vec_id is None][0].n_links == 0
 
 
+def test_vectors_at_the_default_audit(spark):
+    rows = vectors()
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").repartition(4)
+    want = vector_truth(rows)
+    got = {r.vec_id: r.n_links for r in vector_neardup.near_duplicates(df).collect() if r.vec_id is not None}
+    assert all(n <= want[i][0] for i, n in got.items())
+    linked = [i for i in want if want[i][0]]
+    assert np.mean([got[i] / want[i][0] for i in linked]) >= 0.99
+
+
 def test_vectors_of_nothing(spark):
     assert vector_neardup.near_duplicates(spark.createDataFrame([], "vec_id long, embedding array<float>, label int")).collect() == []
 
@@ -161,3 +193,25 @@ def test_graph_finds_nearest_and_audit_widens():
     assert np.mean([len(set(a) & set(b)) / 10 for a, b in zip(ids[:, :10], true, strict=True)]) > 0.9
     width, recall = vector_neardup.audited_beam(graph, x[order], 0.5)
     assert recall >= vector_neardup.RECALL
+
+
+def test_audit_without_links_is_not_left_early(monkeypatch):
+    """No two vectors link, the graph is a bad one: the audit looks at nearest neighbours, widens, and has the shard scanned in the end."""
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(2500, 48))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    graph = vector_neardup.SmallWorld.build(x.astype(np.float32), np.zeros(len(x), np.int64))
+    graph.layers = [graph.layers[0][:, :2]]
+    assert ((x @ x.T) >= 0.93).sum() == len(x)
+    assert vector_neardup.audited_beam(graph, x, 0.93) == (0, 1.0)
+    monkeypatch.setattr(vector_neardup, "MOST_BEAM", 1 << 20)
+    assert vector_neardup.audited_beam(graph, x, 0.93)[1] >= vector_neardup.RECALL
+
+
+def test_audit_does_not_step_on_the_probe():
+    x = np.random.default_rng(4).normal(size=(600, 8))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    graph = vector_neardup.SmallWorld.build(x.astype(np.float32), np.zeros(len(x), np.int64))
+    own = np.arange(0, 600, 7)
+    ids, _ = graph.search(graph.x[own], 40, own)
+    assert not (ids == own[:, None]).any()

@@ -5,6 +5,7 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from fairshare.llm import mixing, packing, queries
@@ -22,6 +23,19 @@ def folder(spark, tmp_path_factory):
     return str(path), rows
 
 
+def long_runs(t, c):
+    """Of the covered bytes those in runs with over 50 words."""
+    out, a = [False] * len(c), 0
+    while a < len(c):
+        b = a
+        while b < len(c) and c[b]:
+            b += 1
+        if len(t[a:b].split()) > 50:
+            out[a:b] = [True] * (b - a)
+        a = max(b, a + 1)
+    return out
+
+
 def plain(rows):
     """(doc_id, text, source) after the first four stages."""
     kept = []
@@ -35,7 +49,8 @@ def plain(rows):
     kept = [(i, t, s) for i, t, s in kept if i is None or comp[i] == i]
     texts = [t.encode() for _, t, _ in kept]
     cut = []
-    for (i, _, s), t, c in zip(kept, texts, cases.covered(texts, 400), strict=True):
+    for (i, _, s), t, c in zip(kept, texts, cases.covered(texts, 203), strict=True):
+        c = long_runs(t, c)
         parts, at = [], 0
         for k in range(len(t) + 1):
             if k == len(t) or c[k] and not (k and c[k - 1]):
@@ -87,6 +102,36 @@ def test_stages_return_documents_columns(spark, folder):
     assert corpus_pipeline.STAGES[-1][1](spark, docs.where("false"), path).count() == 0
 
 
+NAMES = "_h _hh _id _doc _src _times _again _o _b _s _k _in _upto _source _whole _part _room _full _at _d _t _th th spans rest kept_text n_removed n_spans kept n_words component_id n_shingles chunk bucket blob piece start length ids_crc32 _rank _chunk _n size target times col key stratum label quality toxic base_failed id a b"
+
+
+def test_stages_keep_columns_of_any_name(spark, folder):
+    """Extra columns that bear the names used inside come back with their values."""
+    path, rows = folder
+    names = NAMES.split()
+    held = [r for r in rows if r[0] is not None]
+    extra = spark.read.parquet(f"{path}/documents.parquet").where("doc_id is not null").withColumns({c: F.concat(F.lit(f"{c}:"), F.col("doc_id").cast("string")) for c in names})
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, extra, path)
+        assert out.columns == extra.columns, name
+        found = out.collect()
+        assert found and len(found) <= 2 * len(held), name
+        assert all(r[c] == f"{c}:{r.doc_id}" for r in found for c in names), name
+    assert corpus_pipeline.STAGES[-1][1](spark, extra, path).count() >= len(held)
+
+
+def test_repeats_stage_takes_passages_of_over_fifty_words(spark, folder):
+    """Passages of 51 words with under 400 bytes go; repeats of 50 words, and all else, stay."""
+    path, _ = folder
+    long, short = (" ".join(f"{chr(97 + (i * 7 + j) % 26)}{chr(97 + (i * 3) % 26)}{i % 10}e"[: 3 + i % 3] for i in range(n)) for j, n in ((0, 51), (5, 50)))
+    assert 203 <= len(long) < 400
+    rows = [(i, f"{cases.text(50 + i, 90)} {p} {cases.text(90 + i, 90)}") for p, ids in ((long, (1, 2, 3)), (short, (4, 5))) for i in ids] + [(6, cases.text(7, 300))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    out = {r.doc_id: r.text for r in corpus_pipeline.repeats_stage(spark, docs, path).collect()}
+    for i, t in rows:
+        assert (out[i] == t) if i > 3 else (long not in out[i] and len(out[i].split()) >= 179), i
+
+
 def test_queries_equal_their_sql(spark, sf_dir):
     import duckdb
 
