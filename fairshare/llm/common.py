@@ -54,6 +54,22 @@ def release(df: DataFrame) -> None:
     drop_path(df.sparkSession, df._scratch)
 
 
+class Scratch:
+    """Intermediate tables that go together, once what was made of them is written."""
+
+    def __init__(self) -> None:
+        self.held: list[DataFrame] = []
+
+    def saved(self, df: DataFrame, name: str) -> DataFrame:
+        self.held.append(saved(df, name))
+        return self.held[-1]
+
+    def release(self) -> None:
+        for df in self.held:
+            release(df)
+        self.held.clear()
+
+
 def trimmed(run):
     """A batch function that gives freed memory back to the system at its end: workers stay for later stages."""
 
@@ -123,18 +139,20 @@ def _with_least(pairs: DataFrame, key: str, other: str, total: int) -> DataFrame
     return apart.unionByName(rest)
 
 
-def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, most_rounds: int = 60, scratch: Scratch | None = None) -> DataFrame:
     """Connected components of ``edges`` (a, b): rows (id, component), the component being its smallest id.
 
     Star contraction: each round hangs every larger neighbour on the smallest one seen, first from the larger side, then
     from the smaller. The number of rounds grows with the logarithm of the longest chain; each round's edges are written to the
-    shared folder. Ids without an edge have no row. Raises if it has not settled after ``most_rounds``.
+    shared folder, the last ones in ``scratch`` if given. Ids without an edge have no row. Raises if it has not settled after ``most_rounds``.
     """
     current = saved(edges.where(F.col("a") != F.col("b")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
     for _ in range(most_rounds):
         # settled: every child hangs on one node, and no parent is a child
         roles = current.select(F.col("b").alias("id"), F.lit(1).alias("child")).unionByName(current.select(F.col("a").alias("id"), F.lit(0).alias("child")))
         if roles.groupBy("id").agg(F.sum("child").alias("c"), F.min("child").alias("p")).where("c > 1 or c = 1 and p = 0").isEmpty():
+            if scratch is not None:
+                scratch.held.append(current)
             roots = current.select(F.col("a").alias("id"), F.col("a").alias("component")).distinct()
             return current.select(F.col("b").alias("id"), F.col("a").alias("component")).unionByName(roots)
         total = 2 * current.count()

@@ -3,15 +3,14 @@
 A document's tokens are the 64-bit hashes of its distinct five-word shingles. Three steps find all links of at least the threshold:
 
 1. Frequencies. Tasks cut their documents into chunks and send the tokens, dealt by hash into buckets, as packed arrays. A bucket
-   counts its tokens and returns to each chunk those that more than one document has; only they can be shared. A token is
-   known by its bucket and 32 bits there; buckets are as many as keep them small, so that two tokens hardly ever meet.
+   counts its tokens and returns to each chunk those that more than one document has; only they can be shared.
 2. Prefixes. Ordered from rare to frequent, two linked documents share a token of their first ``n - ceil(t n) + 1``, and two tokens
    of one more. A document whose prefix holds only tokens of its own links with nothing and goes no further. Documents
    with equal sets stand as one.
 3. Candidates. Of each prefix token's documents one is a pivot that the others are compared with; this joins copies, however many.
    What it leaves open is settled by comparing all pairs that still lie in different components: on their first common token where
-   it is rare, on it and a later token of the extended prefix where it is frequent (long documents, whose pairs of tokens would be
-   too many, on single tokens). A token far down two documents' orders proposes nothing: with it as the first common one, too little would be
+   it is rare, on it and a later token of the extended prefix where it is frequent. Only from ``long`` tokens on, where a document's
+   combinations would not fit a row, frequent tokens stand alone. A token far down two documents' orders proposes nothing: with it as the first common one, too little would be
    left to have in common. Each candidate is verified on whole sets.
 
 The components are those of all links; links inside a component need not all be listed.
@@ -31,7 +30,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fairshare.llm.common import components, release, saved, trimmed
+from fairshare.llm.common import Scratch, components, release, saved, trimmed
 
 NGRAM = 5
 #: Documents of a chunk (their places fit a byte), bytes that are hashed at once, tokens that a bucket should have.
@@ -42,7 +41,7 @@ BUCKET_TOKENS = 300_000
 BUCKET_CHUNKS = 4_096
 #: Tokens with more documents than this are frequent; documents of this many tokens or more are long.
 FREQUENT = 48
-LONG = 256
+LONG = 2048
 
 _rng = np.random.default_rng(20240229)
 _BYTE = _rng.integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -125,7 +124,7 @@ def _send(buckets: int, ngram: int):
                     docs = np.repeat(np.arange(len(sets), dtype=np.uint8), sizes)
                     place = ((tokens >> np.uint64(32)) % np.uint64(buckets)).astype(np.int64)
                     order = np.argsort(place, kind="stable")
-                    tail, docs, place = tokens[order].astype(np.uint32), docs[order], place[order]
+                    tail, docs, place = tokens[order].astype("<u8"), docs[order], place[order]
                     cuts = np.flatnonzero(np.diff(place)) + 1
                     for a, b in zip([0, *cuts], [*cuts, len(place)], strict=True):
                         names.append(int(place[a]))
@@ -137,11 +136,11 @@ def _send(buckets: int, ngram: int):
 
 
 def _opened(table: pa.Table) -> tuple[list[int], np.ndarray, np.ndarray, np.ndarray]:
-    """The blobs of one bucket: chunks, where each ends, and of all tokens the places of their documents and their 32 bits."""
+    """The blobs of one bucket: chunks, where each ends, and of all tokens the places of their documents and their hashes."""
     blobs = table.column("blob").to_pylist()
-    n = [len(b) // 5 for b in blobs]
+    n = [len(b) // 9 for b in blobs]
     docs = np.concatenate([np.zeros(0, np.uint8), *(np.frombuffer(b, np.uint8, k) for b, k in zip(blobs, n, strict=True))])
-    tails = np.concatenate([np.zeros(0, np.uint32), *(np.frombuffer(b, "<u4", k, k) for b, k in zip(blobs, n, strict=True))])
+    tails = np.concatenate([np.zeros(0, np.uint64), *(np.frombuffer(b, "<u8", k, k) for b, k in zip(blobs, n, strict=True))])
     return table.column("chunk").to_pylist(), np.cumsum([0, *n]), docs, tails
 
 
@@ -176,8 +175,8 @@ def _count_part(table: pa.Table) -> pa.Table:
 def _count_whole(table: pa.Table) -> pa.Table:
     """One bucket's frequencies over all parts: the tokens that more than one document has, and their classes."""
     blobs = table.column("blob").to_pylist()
-    tails = np.concatenate([np.frombuffer(b, "<u4", len(b) // 8) for b in blobs])
-    often = np.concatenate([np.frombuffer(b, "<u4", len(b) // 8, len(b) // 2) for b in blobs])
+    tails = np.concatenate([np.frombuffer(b, "<u8", len(b) // 12) for b in blobs])
+    often = np.concatenate([np.frombuffer(b, "<u4", len(b) // 12, len(b) // 12 * 8) for b in blobs])
     seen, back = np.unique(tails, return_inverse=True)
     total = np.bincount(back, weights=often, minlength=len(seen))
     keep = total > 1
@@ -188,13 +187,13 @@ def _look_up(asked: pa.Table, known: pa.Table) -> pa.Table:
     """The same answer as :func:`_count` for some chunks of a bucket, from the bucket's frequencies."""
     chunks, ends, docs, tails = _opened(asked)
     blob = known.column("blob")[0].as_py() if known.num_rows else b""
-    seen, kinds = np.frombuffer(blob, "<u4", len(blob) // 5), np.frombuffer(blob, np.uint8, len(blob) // 5, len(blob) // 5 * 4)
+    seen, kinds = np.frombuffer(blob, "<u8", len(blob) // 9), np.frombuffer(blob, np.uint8, len(blob) // 9, len(blob) // 9 * 8)
     at = np.minimum(np.searchsorted(seen, tails), max(0, len(seen) - 1))
     keep = seen[at] == tails if len(seen) else np.zeros(len(tails), bool)
     return _returned(asked.column("bucket")[0].as_py() if asked.num_rows else 0, chunks, ends, docs, tails, keep, kinds[at] if len(seen) else np.zeros(len(tails), np.uint8))
 
 
-def _frequencies(sent: DataFrame, parts: int) -> DataFrame:
+def _frequencies(sent: DataFrame, parts: int, scratch: Scratch) -> DataFrame:
     """To each chunk the tokens that more than one document has. With ``parts`` above 1 a bucket's chunks are dealt over so many
     tasks, which count on their own before the counts meet, so that a token of a third of all documents fills no task."""
     fields = "chunk bigint, bucket bigint, blob binary"
@@ -202,10 +201,10 @@ def _frequencies(sent: DataFrame, parts: int) -> DataFrame:
         # lists of documents are dealt over negative keys; they pass through
         dealt = sent.withColumn("key", F.when(F.col("bucket") < 0, -1 - F.pmod(F.xxhash64("chunk"), F.lit(4096))).otherwise(F.col("bucket")))
         return dealt.groupBy("key").applyInArrow(lambda t: _count(t), fields)
-    written = saved(sent, "sent").withColumn("part", F.pmod(F.xxhash64("chunk"), F.lit(parts)))
+    written = scratch.saved(sent, "sent").withColumn("part", F.pmod(F.xxhash64("chunk"), F.lit(parts)))
     tokens = written.where("bucket >= 0")
     some = tokens.groupBy("bucket", "part").applyInArrow(lambda t: _count_part(t), "bucket bigint, blob binary")
-    whole = saved(some.groupBy("bucket").applyInArrow(lambda t: _count_whole(t), "bucket bigint, blob binary"), "frequencies")
+    whole = scratch.saved(some.groupBy("bucket").applyInArrow(lambda t: _count_whole(t), "bucket bigint, blob binary"), "frequencies")
     spread = whole.withColumn("part", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(parts - 1).cast("bigint"))))
     answers = tokens.groupBy("bucket", "part").cogroup(spread.groupBy("bucket", "part")).applyInArrow(lambda a, k: _look_up(a, k), fields)
     return answers.unionByName(written.where("bucket < 0").select("chunk", "bucket", "blob"))
@@ -225,10 +224,10 @@ def _prefixes(percent: int):
         docs, kinds, tokens = [np.zeros(0, np.uint8)], [np.zeros(0, np.uint8)], [np.zeros(0, np.uint64)]
         for name, blob in zip(names, blobs, strict=True):
             if name >= 0:
-                k = len(blob) // 6
+                k = len(blob) // 10
                 docs.append(np.frombuffer(blob, np.uint8, k))
                 kinds.append(np.frombuffer(blob, np.uint8, k, k))
-                tokens.append(np.frombuffer(blob, "<u4", k, 2 * k).astype(np.uint64) + (np.uint64(name) << np.uint64(32)))
+                tokens.append(np.frombuffer(blob, "<u8", k, 2 * k))
         d, c, t = np.concatenate(docs), np.concatenate(kinds), np.concatenate(tokens)
         order = np.lexsort((t, c, d))
         d, t = d[order], t[order]
@@ -267,12 +266,12 @@ def _verify(percent: int):
     return run
 
 
-def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def _links(pairs: DataFrame, sets: DataFrame, percent: int, scratch: Scratch) -> DataFrame:
     """The verdict on each pair (a, b): the set of b travels to a's; a's is shuffled once."""
     right = sets.select(F.col("doc_id").alias("b"), F.col("shared").alias("tb"))
     left = sets.select(F.col("doc_id").alias("a"), F.col("shared").alias("ta"))
     both = pairs.join(right, "b").join(left, "a").select("a", "b", "na", "nb", "ta", "tb", "ca", "cb")
-    return saved(both.mapInArrow(trimmed(_verify(percent)), "a bigint, b bigint, ca bigint, cb bigint, linked boolean"), "links")
+    return scratch.saved(both.mapInArrow(trimmed(_verify(percent)), "a bigint, b bigint, ca bigint, cb bigint, linked boolean"), "links")
 
 
 def jaccard_components(docs: DataFrame, percent: int = 75, ngram: int = NGRAM, bucket_tokens: int = BUCKET_TOKENS, bucket_chunks: int = BUCKET_CHUNKS, frequent: int = FREQUENT, long: int = LONG) -> DataFrame:
@@ -281,18 +280,19 @@ def jaccard_components(docs: DataFrame, percent: int = 75, ngram: int = NGRAM, b
     total, count = known.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)), F.count(F.lit(1))).first()
     buckets = max(16, min(2**30, total // 6 // bucket_tokens + 1))
     parts = max(1, -(-count // CHUNK_DOCS // bucket_chunks))
+    scratch = Scratch()
     sent = known.mapInArrow(trimmed(_send(buckets, ngram)), "chunk bigint, bucket bigint, blob binary")
-    counted = saved(_frequencies(sent, parts), "counted")
-    found = saved(counted.groupBy("chunk").applyInArrow(_prefixes(percent), "doc_id bigint, n bigint, h1 bigint, h2 bigint, first int, own bigint, prefix array<bigint>, shared binary"), "prefixes")
+    counted = saved(_frequencies(sent, parts, scratch), "counted")
+    found = scratch.saved(counted.groupBy("chunk").applyInArrow(_prefixes(percent), "doc_id bigint, n bigint, h1 bigint, h2 bigint, first int, own bigint, prefix array<bigint>, shared binary"), "prefixes")
     release(counted)
     # equal sets stand as one, by their smallest id; so do rows of one id
-    same = saved(found.where("n > 0").groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("rep")), "same")  # written: its joins may split hot sets
-    member = saved(found.where("n > 0").select("doc_id", "n", "h1", "h2").join(same, ["h1", "h2", "n"]).select("doc_id", "rep"), "members")
+    same = scratch.saved(found.where("n > 0").groupBy("h1", "h2", "n").agg(F.min("doc_id").alias("rep")), "same")  # written: its joins may split hot sets
+    member = scratch.saved(found.where("n > 0").select("doc_id", "n", "h1", "h2").join(same, ["h1", "h2", "n"]).select("doc_id", "rep"), "members")
     alike = member.where("doc_id != rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
-    sets = saved(found.where("prefix is not null").join(same.select("h1", "h2", "n", F.col("rep").alias("doc_id")), ["h1", "h2", "n", "doc_id"], "left_semi").dropDuplicates(["h1", "h2", "n"]).select("doc_id", "n", "first", "own", "prefix", "shared"), "sets")
+    sets = scratch.saved(found.where("prefix is not null").join(same.select("h1", "h2", "n", F.col("rep").alias("doc_id")), ["h1", "h2", "n", "doc_id"], "left_semi").dropDuplicates(["h1", "h2", "n"]).select("doc_id", "n", "first", "own", "prefix", "shared"), "sets")
     tokens = sets.select("doc_id", "n", "first", "own", F.posexplode("prefix").alias("pos", "token"))
     sizes = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-    postings = saved(tokens.join(sizes, "token").select("token", "size", "doc_id", "n", (F.col("n") - F.col("own") - F.col("pos")).alias("left"), (F.col("pos") < F.col("first")).alias("plain")), "postings")
+    postings = scratch.saved(tokens.join(sizes, "token").select("token", "size", "doc_id", "n", (F.col("n") - F.col("own") - F.col("pos")).alias("left"), (F.col("pos") < F.col("first")).alias("plain")), "postings")
 
     fits = lambda x, y: 100 * F.least(x, y) >= percent * F.greatest(x, y)
     def settled(pairs: DataFrame, tried: DataFrame | None) -> DataFrame:
@@ -300,20 +300,21 @@ def jaccard_components(docs: DataFrame, percent: int = 75, ngram: int = NGRAM, b
         new = pairs.where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & fits(F.col("na"), F.col("nb"))).groupBy("a", "b").agg(F.min("na").alias("na"), F.min("nb").alias("nb"), F.min("ca").alias("ca"), F.min("cb").alias("cb"))
         if tried is not None:
             new = new.join(tried.select("a", "b"), ["a", "b"], "left_anti")
-        return _links(saved(new, "pairs"), sets, percent)
+        return _links(scratch.saved(new, "pairs"), sets, percent, scratch)
 
     plain = postings.where("plain")
     pivots = plain.groupBy("token").agg(F.min(F.struct("doc_id", "n", "left")).alias("p"))
     first = settled(plain.join(pivots, "token").where((100 + percent) * F.least("left", "p.left") >= percent * (F.col("n") + F.col("p.n"))).select(F.col("p.doc_id").alias("a"), F.col("doc_id").alias("b"), F.col("p.n").alias("na"), F.col("n").alias("nb"), F.col("p.doc_id").alias("ca"), F.col("doc_id").alias("cb")), None)
-    group = components(first.where("linked").select("a", "b").unionByName(alike))
-    placed = saved(postings.join(group.select(F.col("id").alias("doc_id"), F.col("component")), "doc_id", "left").withColumn("comp", F.coalesce("component", "doc_id")).drop("component"), "placed")
-    last = settled(_rest(placed, frequent, long, percent), first)
+    group = components(first.where("linked").select("a", "b").unionByName(alike), scratch=scratch)
+    placed = scratch.saved(postings.join(group.select(F.col("id").alias("doc_id"), F.col("component")), "doc_id", "left").withColumn("comp", F.coalesce("component", "doc_id")).drop("component"), "placed")
+    last = settled(_rest(placed, frequent, long, percent, scratch), first)
     # what the rest links are components: join those, and carry their ids over
-    over = saved(components(last.where("linked").select(F.col("ca").alias("a"), F.col("cb").alias("b"))), "over")
+    over = scratch.saved(components(last.where("linked").select(F.col("ca").alias("a"), F.col("cb").alias("b")), scratch=scratch), "over")
     moved = group.select("id", "component").join(over.select(F.col("id").alias("_c"), F.col("component").alias("_to")), F.col("component") == F.col("_c"), "left").select("id", F.coalesce("_to", "component").alias("component"))
     alone = over.join(group.select("id"), "id", "left_anti").select("id", "component")
     group = moved.unionByName(alone)
-    result = found.select("doc_id", F.col("n").alias("n_shingles")).join(group.select(F.col("id"), F.col("component")), F.col("doc_id") == F.col("id"), "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id"))
+    result = saved(found.select("doc_id", F.col("n").alias("n_shingles")).join(group.select(F.col("id"), F.col("component")), F.col("doc_id") == F.col("id"), "left").select("doc_id", "n_shingles", F.coalesce("component", "doc_id").alias("component_id")), "classes")
+    scratch.release()
     unknown = docs.where(F.col("doc_id").isNull())
     if unknown.isEmpty():
         return result
@@ -329,7 +330,7 @@ def _sizes(ngram: int):
     return run
 
 
-def _rest(here: DataFrame, frequent: int, long: int, percent: int) -> DataFrame:
+def _rest(here: DataFrame, frequent: int, long: int, percent: int, scratch: Scratch) -> DataFrame:
     """All pairs of documents in different components that can still be linked: those whose first common token is a rare one of the
     prefix, or a frequent one together with any later token of the extended prefix, or, if one of them is long, a frequent one."""
 
@@ -344,7 +345,12 @@ def _rest(here: DataFrame, frequent: int, long: int, percent: int) -> DataFrame:
 
     rare = joined(here.where(F.col("plain") & (F.col("size") <= frequent)).select("token", "doc_id", "n", "comp", "left"), "token")
     # the first of two tokens is a frequent one of the prefix; the second any later one, for it may be rare in prefixes though more documents have it
-    lists = here.where(F.col("n") < long).groupBy("doc_id", "n", "comp").agg(F.sort_array(F.collect_list(F.struct("left", "token", (F.col("plain") & (F.col("size") > frequent)).alias("head"))), asc=False).alias("ts"))  # at most the extended prefix
+    short = here.where(F.col("n") < long)
+    heads = short.where(F.col("plain") & (F.col("size") > frequent))
+    open_ = heads.groupBy("token").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 != c1").select("token")  # others only meet their own component
+    heads = scratch.saved(heads.join(open_, "token", "left_semi").select("doc_id", "token", F.lit(True).alias("head")), "heads")
+    some = short.join(heads.select("doc_id").distinct(), "doc_id", "left_semi").join(heads, ["doc_id", "token"], "left").withColumn("head", F.coalesce("head", F.lit(False)))
+    lists = some.groupBy("doc_id", "n", "comp").agg(F.sort_array(F.collect_list(F.struct("left", "token", "head")), asc=False).alias("ts"))  # at most the extended prefix
     pair = F.flatten(F.transform("ts", lambda t, i: F.transform(F.slice("ts", i + 2, F.when(t["head"], F.size("ts")).otherwise(0)), lambda u: F.struct(F.xxhash64(t["token"], u["token"]).alias("combination"), t["left"].alias("left")))))
     combined = joined(lists.select(F.explode(pair).alias("x"), "doc_id", "n", "comp").select("x.combination", "x.left", "doc_id", "n", "comp"), "combination")
     singles = joined(here.where((F.col("size") > frequent) & F.col("plain") & (100 * F.col("n") >= percent * long)).select("token", "doc_id", "n", "comp", "left"), "token")
