@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fairshare.llm.common import saved, trimmed
+from fairshare.llm.common import Scratch, saved, trimmed
 
 LENGTH = 400
 GRAM = 64
@@ -247,17 +247,18 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, buck
     """doc_id, th (xxhash64 of the text), spans (start, stop; sorted, not merged) of the documents with repeats. ``docs``: doc_id, th, text (binary)."""
     kind = docs.schema["doc_id"].dataType.simpleString()
     columns = docs.select("doc_id", "th", "text")
-    runs = saved(columns.mapInArrow(trimmed(_send(length, gram)), f"anchor bigint, off int, n int, h bigint, doc_id {kind}, th bigint, lo bigint"), "runs")
+    scratch = Scratch()
+    runs = scratch.saved(columns.mapInArrow(trimmed(_send(length, gram)), f"anchor bigint, off int, n int, h bigint, doc_id {kind}, th bigint, lo bigint"), "runs")
     kinds = runs.groupBy("anchor", "off", "n", "h").agg(F.count(F.lit(1)).alias("times"), F.min(F.struct("doc_id", "th", "lo")).alias("at"))
-    kinds = saved(kinds, "kinds")
+    kinds = scratch.saved(kinds, "kinds")
     per = kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds")).where("kinds > 1")
-    mixed = saved(kinds.join(per, "anchor").select("anchor", "off", "n", "h", "times", "at.*", (F.col("kinds") > common).alias("common")), "mixed")
+    mixed = scratch.saved(kinds.join(per, "anchor").select("anchor", "off", "n", "h", "times", "at.*", (F.col("kinds") > common).alias("common")), "mixed")
     whole = runs.join(kinds.where("times > 1").select("anchor", "off", "n", "h"), ["anchor", "off", "n", "h"], "left_semi").select("doc_id", "th", F.col("lo").alias("start"), (F.col("lo") + F.col("n") - 1 + length).alias("stop"))
     wanted = mixed.groupBy("doc_id", "th").agg(F.collect_list(F.struct("anchor", "off", "n", "h", "lo", "times", "common")).alias("want"))  # of one document
     want = wanted.select(F.col("doc_id").alias("_d"), F.col("th").alias("_t"), "want")
     fetched = columns.join(want, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("th") == F.col("_t"))).select("doc_id", "th", "text", "want")
     fields = f"doc_id {kind}, th bigint, anchor bigint, off int, n int, h bigint, lo bigint, times bigint, common boolean, text binary, windows array<bigint>"
-    cut = saved(fetched.mapInArrow(trimmed(_cut(length)), fields), "cut")
+    cut = scratch.saved(fetched.mapInArrow(trimmed(_cut(length)), fields), "cut")
     total = cut.where("not common").agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(1, total // bucket_bytes)
     bucket = F.pmod(F.xxhash64("anchor"), F.lit(buckets))
@@ -265,7 +266,9 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, buck
     each = cut.where("common").dropDuplicates(["anchor", "off", "n", "h"]).select("anchor", "doc_id", "th", "lo", "times", "off", F.posexplode("windows").alias("k", "w")).withColumn("place", F.col("off") - F.col("k"))
     often = each.groupBy("anchor", "place", "w").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("anchor", "place", "w")
     counted = each.where("times = 1").join(often, ["anchor", "place", "w"]).select("doc_id", "th", (F.col("lo") + F.col("k")).alias("start"), (F.col("lo") + F.col("k") + length).alias("stop"))
-    return saved(whole.unionByName(some).unionByName(counted).groupBy("doc_id", "th").agg(F.sort_array(F.collect_set(F.struct("start", "stop"))).alias("spans")), "spans")
+    spans = saved(whole.unionByName(some).unionByName(counted).groupBy("doc_id", "th").agg(F.sort_array(F.collect_set(F.struct("start", "stop"))).alias("spans")), "spans")
+    scratch.release()
+    return spans
 
 
 def _removed(as_text: bool, least_words: int = 0):
