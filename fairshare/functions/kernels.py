@@ -85,10 +85,17 @@ def recover_linear(gaps: np.ndarray, total: float) -> np.ndarray:
     return np.linalg.solve(n * np.eye(n), gaps.sum(1) + total)
 
 
-def _start(n: int, seed: int, fill: str) -> np.ndarray:
+def _start(n: int, m: int, seed: int, fill: str) -> np.ndarray:
+    """The start, or as much of it as ``m`` affords."""
     rows = cover.cover(n, seed, fill)
-    out = np.zeros((len(rows), n), bool)
-    for t, (_, _, members) in enumerate(rows):
+    counts = {k: tuple(sum(1 for r in rows if r[0] == k and r[1] == o) // (2 if 2 * k == n else 1) for o in ("seed", "fill")) for k in range(1, n // 2 + 1)}
+    take = cover.affordable(counts, n, m)
+    by: dict[int, list] = {}
+    for k, origin, members in rows:
+        by.setdefault(k, []).append((origin == "fill", members))
+    chosen = [members for k, found in by.items() for _, members in sorted(found, key=lambda r: r[0])[: take[k]]]
+    out = np.zeros((len(chosen), n), bool)
+    for t, members in enumerate(chosen):
         out[t, list(members)] = True
     return out
 
@@ -99,9 +106,7 @@ def gap_plain(game, m: int, seed: int) -> np.ndarray:
 
 
 def _strat_draws(game, m: int, seed: int, fill: str = "greedy", skip_exact_ends: bool = False) -> np.ndarray:
-    start = _start(game.n, seed, fill)
-    if m < len(start):
-        raise BudgetError(f"{m} evaluations; the start alone takes {len(start)}")
+    start = _start(game.n, m, seed, fill)
     law = probabilities(game.n, "pair_inner" if skip_exact_ends and game.n > 3 else "pair")
     return np.concatenate([start, draw(np.random.default_rng(seed), game.n, m - len(start), law)])
 
@@ -153,33 +158,53 @@ def gap_fixed(game, allocation: dict[int, int], seed: int) -> np.ndarray:
 
 def anchor_plain(game, m: int, seed: int, anchor: int = 0) -> np.ndarray:
     b = draw(np.random.default_rng(seed), game.n, m, probabilities(game.n))
-    return recover_anchor(gaps_plain(b, game.utility.batch(b))[anchor], game.total, anchor)
+    u, has = game.utility.batch(b), b[:, anchor]
+    # only the anchor's row: O(n) per draw
+    inside, outside = ~b[has], b[~has]
+    row = means(inside.sum(0), inside.T @ u[has]) - means(outside.sum(0), outside.T @ u[~has])
+    return recover_anchor(row, game.total, anchor)
+
+
+def anchor_start_sizes(n: int) -> dict[int, int]:
+    """How many coalitions of each size the anchor methods' start has."""
+    out = dict.fromkeys(range(1, n), 0)
+    out[1] += 1
+    out[n - 1] += 1
+    for k in range(1, (n - 1) // 2 + 1):
+        for size in (k, n - k, k + 1, n - k - 1):
+            out[size] += -(-(n - 1) // k)
+    return {k: c for k, c in out.items() if c}
 
 
-def anchor_start(n: int, seed: int, anchor: int = 0) -> list[tuple[np.ndarray, np.ndarray]]:
-    """(coalitions, mask of the players each one feeds) of the start: single ends, and four coalitions per block."""
+def anchor_start_of(n: int, k: int, seed: int, anchor: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """Of the start the coalitions of size k, and masks of the players each one feeds: the single end, and four coalitions per block."""
     everyone, others = np.arange(n), np.array([i for i in range(n) if i != anchor])
-    rng = np.random.default_rng([seed, n])
-    alone, rest = np.isin(everyone, [anchor]), ~np.isin(everyone, [anchor])
-    rows = [(alone, rest), (rest, rest)]
-    for k in range(1, (n - 1) // 2 + 1):
-        for block in cover.seed_blocks(rng.permutation(others), k):
+    alone, rest = everyone == anchor, everyone != anchor
+    rows = [(b, rest) for b, size in ((alone, 1), (rest, n - 1)) if size == k]
+    for size in sorted({x for x in (k, n - k, k - 1, n - k - 1) if 1 <= x <= (n - 1) // 2}):
+        for block in cover.seed_blocks(np.random.default_rng([seed, n, size]).permutation(others), size):
             s = np.isin(everyone, block)
-            fed, unfed = s.copy(), ~s & rest
-            rows += [(s, fed), (~s, fed), (s | alone, unfed), (~(s | alone), unfed)]
-    return rows
+            unfed = ~s & rest
+            rows += [(b, fed) for b, fed in ((s, s), (~s, s), (s | alone, unfed), (~(s | alone), unfed)) if b.sum() == k]
+    return np.array([b for b, _ in rows]).reshape(-1, n), np.array([f for _, f in rows]).reshape(-1, n)
+
+
+def anchor_start(n: int, seed: int, anchor: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """All coalitions of the start, and the masks."""
+    parts = [anchor_start_of(n, k, seed, anchor) for k in anchor_start_sizes(n)]
+    return np.concatenate([b for b, _ in parts]), np.concatenate([f for _, f in parts])
 
 
 def anchor_strat(game, m: int, seed: int, anchor: int = 0) -> np.ndarray:
     n = game.n
     if n < 4:
         return exact_by_subsets(game)
-    rows = anchor_start(n, seed, anchor)
-    if m < len(rows):
-        raise BudgetError(f"{m} evaluations; the start alone takes {len(rows)}")
-    more = draw(np.random.default_rng(seed), n, m - len(rows), probabilities(n, "pair_inner"))
-    b = np.concatenate([np.array([r for r, _ in rows]), more])
-    fed = np.concatenate([np.array([f for _, f in rows]), np.ones((len(more), n), bool)])
+    start, masks = anchor_start(n, seed, anchor)
+    if m < len(start):
+        raise BudgetError(f"{m} evaluations; the start alone takes {len(start)}")
+    more = draw(np.random.default_rng(seed), n, m - len(start), probabilities(n, "pair_inner"))
+    b = np.concatenate([start, more])
+    fed = np.concatenate([masks, np.ones((len(more), n), bool)])
     return recover_anchor(anchor_row(b, fed, game.utility.batch(b), anchor), game.total, anchor)
 
 

@@ -237,8 +237,23 @@ class Learner(Utility):
     def batch(self, inside: np.ndarray) -> np.ndarray:
         if self.kind == "knn":
             return self._knn(inside)
+        if self.kind == "ls_svm":
+            return np.concatenate([np.zeros(0), *(self._least_squares(inside[a : a + 4096]) for a in range(0, len(inside), 4096))])
         return np.array([self._accuracy(row) for row in inside])
 
+    def _least_squares(self, inside: np.ndarray) -> np.ndarray:
+        """The closed form for many coalitions at once: their normal equations are sums over members, and are solved together."""
+        a, b = (np.concatenate([m, np.ones((len(m), 1))], 1) for m in (self.x, self.valid_x))
+        classes = np.unique(self.y)
+        d, z = a.shape[1], inside.astype(float)
+        left = (z @ (a[:, :, None] * a[:, None, :]).reshape(len(a), -1)).reshape(-1, d, d) + 0.1 * np.eye(d)
+        sums = np.stack([z @ (a * (self.y == c)[:, None]) for c in classes], 2)
+        w = np.linalg.solve(left, 2 * sums - sums.sum(2, keepdims=True))
+        score = b @ w  # coalition, validation row, class
+        held = np.stack([inside[:, self.y == c].any(1) for c in classes], 1)
+        guess = classes[np.where(held[:, None, :], score, -np.inf).argmax(2)]  # one class alone predicts that class
+        return np.where(held.any(1), (guess == self.valid_y).mean(1), 0.0)
+
     def _knn(self, inside: np.ndarray) -> np.ndarray:
         """The soft form: the share of right labels among the k nearest, missing neighbours counting as wrong."""
         out = np.zeros(len(inside))

@@ -6,7 +6,7 @@ Where a method's first step decides its second (adaptive allocation) the driver
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from fairshare.functions import kernels
@@ -17,6 +17,7 @@ from fairshare.plans import allocate, cover
 from fairshare.plans.draws import draw_coalitions, draw_ids, everyone, fixed_draws, hash32, mirrored, order_of
 from fairshare.plans.model import BudgetError, Game
 from fairshare.plans.sizes import harmonic, probabilities, size_of
+from fairshare.shipping import ship
 
 
 def _one_player(spark: SparkSession, game: Game) -> DataFrame:
@@ -33,31 +34,47 @@ def plain_evaluations(spark: SparkSession, game: Game, m: int, seed: int, law: s
     return evaluate(draw_coalitions(spark, game.n, m, seed, law), game)
 
 
-def gap_plain(spark: SparkSession, game: Game, m: int, seed: int = 7, on_missing: str = "zero") -> DataFrame:
+#: Players above which pair statistics come from Gram products: the relational form lists k (n - k) pairs a draw.
+GRAM_FROM = 64
+
+
+def pair_statistics(evals: DataFrame, n: int, accumulator: str = "auto") -> DataFrame:
+    """(i, j, cnt, sum, sumsq) by the relational form ("sql") or by products ("gram"); both say the same."""
+    if accumulator == "sql" or accumulator == "auto" and n <= GRAM_FROM:
+        return pairs_sql(evals, n)
+    from fairshare.operators import blocks
+
+    return blocks.pairs_gram(blocks.gram_of(evals, n), n).select("i", "j", "cnt", "sum", "sumsq")
+
+
+def gap_plain(spark: SparkSession, game: Game, m: int, seed: int = 7, on_missing: str = "zero", accumulator: str = "auto") -> DataFrame:
     """Directed means over all draws that split a pair. ``on_missing``: an unseen side counts 0, or raises ("error")."""
     if game.n == 1:
         return _one_player(spark, game)
-    stats = pairs_sql(plain_evaluations(spark, game, m, seed), game.n)
+    stats = pair_statistics(plain_evaluations(spark, game, m, seed), game.n, accumulator)
     if on_missing == "error" and not matrix.unseen_pairs(spark, stats, game.n).isEmpty():
         raise BudgetError("some pairs were never split")
     return _all_players(matrix.recover_full(matrix.gaps_plain(stats), game.n, game.total), spark, game.n, game.total / game.n)
 
 
 def stratified_draws(spark: SparkSession, game: Game, m: int, seed: int, fill: str = "greedy", skip_exact_ends: bool = False) -> DataFrame:
-    """The start (unless ``fill`` is "off") and then draws by the pair law, ids after it."""
-    law = "pair_inner" if skip_exact_ends and game.n > 3 else "pair"
+    """The start (unless ``fill`` is "off"), whole or as much of it as ``m`` affords, and then draws by the pair law, ids after it."""
+    n = game.n
+    law = "pair_inner" if skip_exact_ends and n > 3 else "pair"
     if fill == "off":
-        return draw_coalitions(spark, game.n, m, seed, law)
-    cost = cover.cover_cost(game.n, seed, fill)
-    if m < cost:
-        raise BudgetError(f"{m} evaluations; the start alone takes {cost}")
-    start = cover.cover_plan(spark, game.n, seed, fill, start=1 << 40).select("draw_id", "k", "members")
-    return start.unionByName(draw_coalitions(spark, game.n, m - cost, seed, law))
+        return draw_coalitions(spark, n, m, seed, law)
+    counts = cover.cover_counts(spark, n, seed, fill)
+    take = cover.affordable(counts, n, m)
+    start = cover.cover_plan(spark, n, seed, fill, start=1 << 40)
+    if sum(take.values()) < 2 * sum(a + b for a, b in counts.values()):
+        nth = F.row_number().over(Window.partitionBy("k").orderBy(F.desc("origin"), "draw_id"))  # seed blocks first; a size's start
+        start = start.withColumn("_nth", nth).where(F.col("_nth") <= F.create_map(*[F.lit(x) for kv in take.items() for x in kv])[F.col("k")])
+    return start.select("draw_id", "k", "members").unionByName(draw_coalitions(spark, n, m - sum(take.values()), seed, law))
 
 
 def gap_strat(spark: SparkSession, game: Game, m: int, seed: int = 7, fill: str = "greedy", skip_exact_ends: bool = False, on_missing: str = "zero") -> DataFrame:
     """Directed means per size, each size with equal weight. ``on_missing``: a cell never seen counts 0 ("zero"), its size's mean
-    ("stratum_mean"), or raises ("error"); with the start no cell is missing."""
+    ("stratum_mean"), or raises ("error"); with the whole start no cell is missing."""
     if game.n == 1:
         return _one_player(spark, game)
     evals = evaluate(stratified_draws(spark, game, m, seed, fill, skip_exact_ends), game)
@@ -145,6 +162,23 @@ def _full_row(spark: SparkSession, row: DataFrame, n: int, anchor: int) -> DataF
     return every.join(row, "j", "left").select("j", F.coalesce("gap", F.lit(0.0)).alias("gap"))
 
 
+def anchor_start_plan(spark: SparkSession, n: int, seed: int, anchor: int = 0, start: int = 1 << 40) -> DataFrame:
+    """(draw_id, k, members, fed): the anchor methods' start, made in tasks size by size."""
+
+    def plan(frames):
+        import pandas as pd
+
+        for pdf in frames:
+            for k in pdf["id"]:
+                found = zip(*kernels.anchor_start_of(n, int(k), seed, anchor), strict=True)
+                rows = [(start + int(k) * 1_000_000 + t, int(k), np.flatnonzero(b).tolist(), np.flatnonzero(f).tolist()) for t, (b, f) in enumerate(found)]
+                yield pd.DataFrame(rows, columns=["draw_id", "k", "members", "fed"])
+
+    ship(spark)
+    sizes = spark.range(1, n, numPartitions=max(1, min(n - 1, 2 * spark.sparkContext.defaultParallelism)))
+    return sizes.mapInPandas(plan, "draw_id long, k int, members array<int>, fed array<int>")
+
+
 def anchor_strat(spark: SparkSession, game: Game, m: int, seed: int = 7, anchor: int = 0) -> DataFrame:
     """Exact end sizes, blocks over the other players (four evaluations each), then draws of sizes 2 .. n-2."""
     n = game.n
@@ -152,11 +186,11 @@ def anchor_strat(spark: SparkSession, game: Game, m: int, seed: int = 7, anchor:
         from fairshare.operators.exact import by_subsets
 
         return by_subsets(spark, game)
-    rows = kernels.anchor_start(n, seed, anchor)
-    if m < len(rows):
-        raise BudgetError(f"{m} evaluations; the start alone takes {len(rows)}")
-    start = spark.createDataFrame([((1 << 40) + t, int(b.sum()), [int(x) for x in np.flatnonzero(b)], [int(x) for x in np.flatnonzero(f)]) for t, (b, f) in enumerate(rows)], "draw_id long, k int, members array<int>, fed array<int>")
-    main = draw_coalitions(spark, n, m - len(rows), seed, "pair_inner").withColumn("fed", everyone(n))
+    cost = sum(kernels.anchor_start_sizes(n).values())
+    if m < cost:
+        raise BudgetError(f"{m} evaluations; the start alone takes {cost}")
+    main = draw_coalitions(spark, n, m - cost, seed, "pair_inner").withColumn("fed", everyone(n))
+    start = anchor_start_plan(spark, n, seed, anchor)
     evals = evaluate(start.unionByName(main), game)
     with_anchor = F.array_contains("members", anchor)
     split = F.when(with_anchor, F.array_except(everyone(n), F.col("members"))).otherwise(F.col("members"))
@@ -206,8 +240,6 @@ def marginal_mc(spark: SparkSession, game: Game, m: int, seed: int = 7, unit: st
         rows = gains.select(F.posexplode_outer("o").alias("pos", "player_id"), "us").select("player_id", (F.get("us", F.col("pos") + 1) - F.get("us", F.col("pos"))).alias("gain"))
     else:
         steps = orders.select("draw_id", F.posexplode_outer("o").alias("pos", "player_id"), "o").withColumn("members", F.slice("o", F.lit(1), F.col("pos") + 1))
-        from pyspark.sql import Window
-
         before = F.lag("u", 1, game.empty).over(Window.partitionBy("draw_id").orderBy("pos"))
         rows = evaluate(steps, game).select("player_id", (F.col("u") - before).alias("gain"))
     return rows.groupBy("player_id").agg(F.avg("gain").alias("phi"))

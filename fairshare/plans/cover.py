@@ -14,6 +14,8 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from fairshare.plans.model import BudgetError
+
 
 def seed_blocks(order: np.ndarray, k: int) -> list[np.ndarray]:
     n = len(order)
@@ -80,28 +82,62 @@ def cover(n: int, seed: int, fill: str = "greedy") -> tuple[tuple[int, str, tupl
 
 
 def cover_cost(n: int, seed: int = 7, fill: str = "greedy") -> int:
-    """Evaluations that the start takes."""
+    """Evaluations that the start takes, counted here; :func:`cover_counts` counts in tasks."""
     return len(cover(n, seed, fill)) if n > 1 else 0
 
 
+def least_budget(n: int) -> int:
+    """The budget from which the stratified method is to run: 4 n ln n."""
+    return math.ceil(4 * n * math.log(n)) if n > 1 else 1
+
+
+def cover_counts(spark: SparkSession, n: int, seed: int, fill: str = "greedy") -> dict[int, tuple[int, int]]:
+    """Seed blocks and fill of each size k <= n/2 (as many again have size n - k), planned in tasks; n/2 rows reach the driver."""
+
+    def count(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            found = [[len(x) for x in family(n, int(k), seed, fill)] for k in batch.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([a for a, _ in found], pa.int64()), pa.array([b for _, b in found], pa.int64())], names=["k", "seeds", "fills"])
+
+    sizes = spark.range(1, n // 2 + 1, numPartitions=max(1, min(n // 2, 2 * spark.sparkContext.defaultParallelism)))
+    return {r["k"]: (r["seeds"], r["fills"]) for r in sizes.mapInArrow(count, "k long, seeds long, fills long").collect()}
+
+
+def affordable(counts: dict[int, tuple[int, int]], n: int, m: int) -> dict[int, int]:
+    """Coalitions of the start to take by size. All of them if ``m`` allows; from 4 n ln n on at least the seed blocks, and of the fill an
+    equal share of each size as far as ``m`` goes; raises below."""
+    whole = {size: [x * (2 if 2 * k == n else 1) for x in c] for k, c in counts.items() for size in (k, n - k)}
+    cost, seeds = sum(a + b for a, b in whole.values()), sum(a for a, _ in whole.values())
+    if m >= cost:
+        return {k: a + b for k, (a, b) in whole.items()}
+    if m < min(cost, least_budget(n)) or m < seeds:
+        raise BudgetError(f"{m} evaluations; the start alone takes {cost}")
+    share = (m - seeds) / max(1, cost - seeds)
+    return {k: a + int(b * share) for k, (a, b) in whole.items()}
+
+
 def anchor_cost(n: int) -> int:
     return 2 + 4 * sum(math.ceil((n - 1) / k) for k in range(1, (n - 1) // 2 + 1))
 
 
 def cover_plan(spark: SparkSession, n: int, seed: int, fill: str = "greedy", start: int = 0) -> DataFrame:
-    """(draw_id, k, members, origin); sizes are planned in parallel, one task each."""
+    """(draw_id, k, members, origin); sizes are planned in tasks."""
     import pandas as pd
 
-    def plan(pdf: pd.DataFrame) -> pd.DataFrame:
-        rows = []
-        for k in pdf["k"]:
-            for origin, found in zip(("seed", "fill"), family(n, int(k), seed, fill), strict=True):
-                for members in found:
-                    inside = sorted(int(x) for x in members)
-                    rows.append((int(k), origin, inside, len(rows)))
-                    rows.append((n - int(k), origin, sorted(set(range(n)) - set(inside)), len(rows)))
-        return pd.DataFrame(rows, columns=["k", "origin", "members", "nth"]).assign(base=int(pdf["k"].iloc[0]))
-
-    found = spark.range(1, n // 2 + 1).select(F.col("id").cast("int").alias("k")).groupBy("k").applyInPandas(plan, "k int, origin string, members array<int>, nth long, base int")
+    def plan(frames):
+        for pdf in frames:
+            for k in pdf["id"]:
+                rows = []
+                for origin, found in zip(("seed", "fill"), family(n, int(k), seed, fill), strict=True):
+                    for members in found:
+                        inside = sorted(int(x) for x in members)
+                        rows.append((int(k), origin, inside, len(rows)))
+                        rows.append((n - int(k), origin, sorted(set(range(n)) - set(inside)), len(rows)))
+                yield pd.DataFrame(rows, columns=["k", "origin", "members", "nth"]).assign(base=int(k))
+
+    sizes = spark.range(1, n // 2 + 1, numPartitions=max(1, min(n // 2, 2 * spark.sparkContext.defaultParallelism)))
+    found = sizes.mapInPandas(plan, "k int, origin string, members array<int>, nth long, base int")
     number = F.lit(start) + F.col("base").cast("long") * 1_000_000 + F.col("nth")
     return found.select(number.alias("draw_id"), "k", "members", "origin")

@@ -134,8 +134,8 @@ def test_cover_cost_grows_as_n_log_n():
 
 @pytest.mark.parametrize("n", range(4, 20))
 def test_anchor_start_reaches_every_cell(n):
-    rows = kernels.anchor_start(n, 3)
-    assert len(rows) == cover.anchor_cost(n)
+    rows = list(zip(*kernels.anchor_start(n, 3), strict=True))
+    assert len(rows) == cover.anchor_cost(n) == sum(kernels.anchor_start_sizes(n).values())
     cells = {(int(b.sum()), bool(b[0]), int(i)) for b, fed in rows for i in np.flatnonzero(fed) if b[i] != b[0]}
     assert cells == {(k, side, i) for k in range(1, n) for side in (True, False) for i in range(1, n)}
 

@@ -9,10 +9,10 @@ import __spark_entry__
 from fairshare import queries as engine
 from fairshare import surface, workloads
 from fairshare.functions import kernels, queryutility, sqlfunctions, utilities
-from fairshare.operators import blocks, estimators, exact, matrix, metrics, theory
+from fairshare.operators import baselines, blocks, estimators, exact, matrix, metrics, theory
 from fairshare.operators.accumulate import pairs_sql
 from fairshare.operators.evaluate import evaluate
-from fairshare.plans import cover
+from fairshare.plans import cover, sizes
 from fairshare.plans.draws import draw_coalitions, fixed_draws, members_view, mirrored
 from fairshare.plans.model import EVALUATIONS, PLAYERS, BudgetError, Game, RunSpec, SchemaError, require_schema
 from fairshare.plans.sizes import size_law
@@ -174,14 +174,123 @@ def test_fast_forms_follow_their_own_draws(spark):
     b = blocks.keyed_draws(np.arange(4000), 8, 5, probabilities(8))
     u = GAME.utility.batch(b)
     assert np.allclose(values(blocks.gap_plain_fast(spark, GAME, 4000, 5)), kernels.recover_full(kernels.gaps_plain(b, u), GAME.total))
-    assert np.allclose(values(blocks.gap_strat_fast(spark, GAME, 4000, 5)), kernels.recover_full(kernels.gaps_strat(b, u), GAME.total))
     assert np.allclose(values(blocks.anchor_plain_fast(spark, GAME, 4000, 5, anchor=2)), kernels.recover_anchor(kernels.gaps_plain(b, u)[2], GAME.total, 2))
     adaptive = np.array([values(blocks.gap_adaptive_fast(spark, VOTE, 3000, s)) for s in (1, 2)])
+    assert np.abs(np.array([values(blocks.anchor_strat_fast(spark, VOTE, 3000, s)) for s in (1, 2)]) - kernels.exact_by_subsets(VOTE)).max() < 0.08
     assert np.abs(adaptive - kernels.exact_by_subsets(VOTE)).max() < 0.05 and np.allclose(adaptive.sum(1), 1)
     with pytest.raises(BudgetError):
         blocks.gap_plain_fast(spark, Game(20_000, utilities.Additive([1] * 20_000)), 10, 1)
 
 
+def own_draws(n, m, seed, fill):
+    """The start and the draws of the stratified block form, as one matrix."""
+    start = [blocks.start_of(n, k, seed, fill) for k in range(1, n)] if fill != "off" else [np.zeros((0, n), bool)]
+    counts = blocks.dealt(sizes.probabilities(n), m - sum(map(len, start)), seed)
+    return np.concatenate(start + [blocks.sized_draws(np.arange(c), k, n, seed) for k, c in counts.items()])
+
+
+@pytest.mark.parametrize("fill", ["greedy", "off"])
+def test_stratified_blocks_follow_their_own_draws(spark, monkeypatch, fill):
+    b = own_draws(GAME.n, 4000, 5, fill)
+    assert len(b) == 4000 and (fill == "off" or {tuple(r) for r in kernels._start(GAME.n, 4000, 5, fill)} <= {tuple(r) for r in b})
+    want = kernels.recover_full(kernels.gaps_strat(b, GAME.utility.batch(b)), GAME.total)
+    for tasks, part in ((None, 1 << 16), (1, 1 << 16), (3, 300), (17, 300)):
+        monkeypatch.setattr(blocks, "PART_DRAWS", part)
+        assert np.allclose(values(blocks.gap_strat_fast(spark, GAME, 4000, 5, fill=fill, tasks=tasks)), want, atol=1e-12)
+
+
+def test_adaptive_and_anchor_blocks_do_not_depend_on_tasks_or_parts(spark, monkeypatch):
+    for form in (blocks.gap_adaptive_fast, blocks.anchor_strat_fast):
+        first = values(form(spark, VOTE, 2000, 3))
+        for tasks, part in ((1, 1 << 16), (3, 100), (17, 100)):
+            monkeypatch.setattr(blocks, "PART_DRAWS", part)
+            assert np.allclose(values(form(spark, VOTE, 2000, 3, tasks=tasks)), first, atol=1e-12)
+        monkeypatch.undo()
+
+
+def test_anchor_blocks_follow_their_own_draws(spark):
+    n = VOTE.n
+    start, fed = kernels.anchor_start(n, 4)
+    counts = blocks.dealt(sizes.probabilities(n, "pair_inner"), 1500 - len(start), 4)
+    b = np.concatenate([start, *(blocks.sized_draws(np.arange(c), k, n, 4) for k, c in counts.items())])
+    masks = np.concatenate([fed, np.ones((len(b) - len(start), n), bool)])
+    want = kernels.recover_anchor(kernels.anchor_row(b, masks, VOTE.utility.batch(b), 0), VOTE.total, 0)
+    assert np.allclose(values(blocks.anchor_strat_fast(spark, VOTE, 1500, 4)), want, atol=1e-12)
+
+
+@pytest.mark.parametrize("n", [20, 60])
+def test_a_size_leaves_its_task_as_n_numbers(spark, n):
+    """What the stratified form sends out of its tasks is (n - 1)(n + 1) numbers, not 3 n^2 a size."""
+    game = Game(n, utilities.Ceiling(list(range(1, n + 1))))
+    deal = blocks.Dealt(blocks.dealt(sizes.probabilities(n), 3000, 1))
+    found = blocks.tiles(spark, game, deal, 1, None)
+    sent = blocks.folded(found, n, {k: deal.parts(k) for k in range(1, n)}).selectExpr("sum(size(cells)) AS cells", "min(block) AS least", "max(block) AS most").first()
+    assert sent.cells <= (n - 1) * (n + 1) and (sent.least, sent.most) == (blocks.VARIANCE, blocks.GAPS)
+
+
+def test_start_is_trimmed_to_budgets_from_4_n_ln_n_on(spark):
+    n = 25
+    game = Game(n, utilities.Vote([1 + i % 7 for i in range(n)]))
+    low, cost = cover.least_budget(n), cover.cover_cost(n, 7)
+    assert low < cost
+    counts = cover.cover_counts(spark, n, 7)
+    assert sum(cover.affordable(counts, n, cost).values()) == cost
+    assert sum(a + b for a, b in counts.values()) * 2 == cost
+    trimmed = cover.affordable(counts, n, low)
+    assert 0.9 * low < sum(trimmed.values()) <= low and all(trimmed[k] >= counts[min(k, n - k)][0] for k in trimmed)
+    for form in (estimators.gap_strat, blocks.gap_strat_fast):
+        assert abs(values(form(spark, game, low, 7)).sum() - 1) < 1e-9
+        with pytest.raises(BudgetError):
+            form(spark, game, low - 1, 7)
+    assert abs(kernels.gap_strat(game, low, 7).sum() - 1) < 1e-9
+
+
+def test_fast_baselines_follow_their_own_draws(spark):
+    n, m, u = GAME.n, 1200, GAME.utility.batch
+    ids = np.arange(m)
+    b = blocks.keyed_draws(ids, n + 1, 5, sizes.probabilities(n, "pair_plus"))
+    mean = np.array([u(b[:, :n])[b[:, i]].mean() for i in range(n + 1)])
+    assert np.allclose(values(baselines.reuse_fast(spark, GAME, m, 5)), sizes.harmonic(n) * (mean[:n] - mean[n]))
+    order = np.argsort(blocks.player_keys(np.arange(m // n), n, 5), axis=1)
+    gains = np.zeros(n)
+    for o in order:
+        for k, i in enumerate(o):
+            gains[i] += GAME.utility.at(o[: k + 1]) - GAME.utility.at(o[:k])
+    assert np.allclose(values(baselines.marginal_fast(spark, GAME, m, 5, tasks=3)), gains / len(order))
+    b = blocks.keyed_draws(ids[: m // 2], n, 5, sizes.probabilities(n, "uniform"))
+    cc, cells = u(b) - u(~b), {}
+    for row, c in zip(b, cc, strict=True):
+        for i in range(n):
+            cells.setdefault((i, row.sum() if row[i] else n - row.sum()), []).append(c if row[i] else -c)
+    want = [(sum(np.mean(v) for (j, _), v in cells.items() if j == i) + GAME.total) / (sum(j == i for j, _ in cells) + 1) for i in range(n)]
+    assert np.allclose(values(baselines.complement_fast(spark, GAME, m, 5)), want)
+    for paired in (False, True):
+        b = blocks.keyed_draws(ids[: m // 2] if paired else ids, n, 5, sizes.probabilities(n))
+        b = np.concatenate([b, ~b]) if paired else b
+        a, moment = kernels.kernel_moments(b, u(b), GAME.empty)
+        assert np.allclose(values(baselines.kernel_fast(spark, GAME, m, 5, paired, tasks=2)), kernels.kernel_solve(a, moment, GAME.total))
+
+
+def test_every_fast_form_comes_near_the_exact_values(spark):
+    true = kernels.exact_by_subsets(VOTE)
+    for name, form in baselines.FORMS.items():
+        phi = values(form(spark, VOTE, 6000, 2))
+        assert np.abs(phi - true).max() < 0.06, name
+
+
+def test_least_squares_machine_in_one_go_equals_row_by_row():
+    rng = np.random.default_rng(0)
+    machine = utilities.Learner("ls_svm", rng.normal(size=(30, 5)), rng.integers(0, 3, 30), rng.normal(size=(20, 5)), rng.integers(0, 3, 20))
+    b = rng.random((300, 30)) < rng.random((300, 1)) ** 2
+    b[0], b[1], b[2] = False, np.arange(30) == 4, machine.y == 1
+    assert np.allclose(machine.batch(b), [machine._accuracy(r) for r in b])
+
+
+def test_gap_plain_by_products_equals_the_relational_form(spark):
+    a, b = (values(estimators.gap_plain(spark, GAME, 1500, 5, accumulator=k)) for k in ("sql", "gram"))
+    assert np.allclose(a, b, atol=1e-12)
+
+
 def test_cover_plan_equals_the_drivers_plan(spark):
     rows = cover.cover_plan(spark, 7, 7).collect()
     assert sorted((r["k"], r["origin"], tuple(r["members"])) for r in rows) == sorted(cover.cover(7, 7))
