@@ -118,8 +118,12 @@ def state_table(spark: SparkSession, sizes: list[int]) -> DataFrame:
 
 
 def cover_cost(spark: SparkSession, sizes: list[int], seed: int = 7) -> DataFrame:
-    """(n, cost, n_log_n): the start's evaluations against 4 n ln n."""
-    return spark.createDataFrame([(n, cover.cover_cost(n, seed), float(4 * n * np.log(n))) for n in sizes], "n int, cost long, four_n_ln_n double")
+    """(n, cost, four_n_ln_n): the start's evaluations, counted over the plan that tasks make, against 4 n ln n."""
+    out = None
+    for n in sizes:
+        one = cover.cover_plan(spark, n, seed).agg(F.count(F.lit(1)).alias("cost")).select(F.lit(n).alias("n"), "cost", F.lit(float(4 * n * np.log(n))).alias("four_n_ln_n"))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def influence_se(evals: DataFrame, game: Game) -> DataFrame:

@@ -8,11 +8,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fairshare import sqltext, surface, workloads
+from fairshare.functions.utilities import Additive, Affine
 from fairshare.operators import blocks, estimators, exact, matrix, metrics, theory
 from fairshare.operators.accumulate import pairs_sql
 from fairshare.operators.evaluate import distinct_evaluations, evaluate
-from fairshare.plans import allocate
+from fairshare.plans import allocate, cover
 from fairshare.plans.draws import draw_coalitions
+from fairshare.plans.model import Game
 from fairshare.shipping import ship
 from fairshare.sources import players
 
@@ -22,6 +24,7 @@ GAMES: dict[str, Callable[[SparkSession, str], object]] = {
     "vote25": players.vote_all_nations,
     "air12": lambda s, d: players.airport(s, d, 12),
     "types6": players.vote_types,
+    "mix6": lambda s, d: combined_types(s, d),
     "regions": players.additive_regions,
 }
 
@@ -33,6 +36,13 @@ WHOLE: dict[str, dict] = {
 }
 
 
+def combined_types(spark: SparkSession, sf_dir: str) -> Game:
+    """A sum of scaled and shifted games: 300 for a majority of the six types, and the members' weights, and 5."""
+    vote = players.vote_types(spark, sf_dir)
+    weights = vote.utility.weights
+    return Game(vote.n, Affine(vote.utility, 300.0, 5.0) + Additive(weights), "mix6", vote.keys)
+
+
 def rounded(df: DataFrame, *columns: str) -> DataFrame:
     return df.withColumns({c: F.round(c, 9) + F.lit(0.0) for c in columns})
 
@@ -163,7 +173,7 @@ def efficiency_gap_reuse_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def cover_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.cover_cost(spark, [6, 10, 12, 25])
+    return rounded(metrics.cover_cost(spark, [6, 10, 12, 25]), "four_n_ln_n")
 
 
 def constraint_demo(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -249,6 +259,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "exact_subsets_vote12": _exact(exact.by_subsets, "vote12"),
         "exact_subsets_air12": _exact(exact.by_subsets, "air12"),
         "exact_complements_vote12": _exact(exact.by_complements, "vote12"),
+        "exact_combined_types6": _exact(exact.by_subsets, "mix6"),
         "exact_utilities_dummy_types6": _exact(exact.by_utilities, "types6"),
         "exact_permutations_types6": _exact(exact.by_permutations, "types6"),
         "exact_permutations_regions": lambda s, d: exact.by_permutations(s, GAMES["regions"](s, d)).select("player_id", F.round("phi", 2).alias("phi")),
@@ -311,6 +322,11 @@ def oracle_sql() -> dict[str, str]:
         "gap_plain_air12": q.gap_plain("air12", M, SEED),
         "gap_strat_vote12": q.gap_strat("vote12", M, SEED),
         "gap_strat_air12": q.gap_strat("air12", M, SEED),
+        "gap_strat_cover_vote12": q.gap_strat_cover("vote12", M, SEED),
+        "gap_adaptive_vote12": q.gap_adaptive("vote12", M, SEED),
+        "anchor_strat_vote12": q.anchor_strat("vote12", M, SEED),
+        "kernel_wls_vote12": q.kernel_wls("vote12", M, SEED),
+        "kernel_wls_paired_vote12": q.kernel_wls("vote12", M, SEED, True),
         "gap_strat_filled_vote12": q.gap_strat_filled("vote12", 300, SEED),
         "anchor_plain_vote12": q.anchor_plain("vote12", M, SEED),
         "anchor_plain_air12": q.anchor_plain("air12", M, SEED, 3),
@@ -335,7 +351,20 @@ SELECT id AS player_id, round(phi, 9) AS phi FROM p JOIN f USING (c)""",
 SELECT l_suppkey, round(sum(1e0 / d), 6) AS phi FROM f JOIN d USING (l_partkey) GROUP BY 1""",
         "exact_sessions_types": _SESSIONS + " SELECT event_type, round(sum(value / n), 4) AS phi FROM o GROUP BY 1",
     }
-    out |= {f"{f.__name__}_vote25": f("vote25", M, SEED) for f in (q.gap_plain, q.anchor_plain, q.marginal_mc, q.utility_reuse)}
+    whole = {
+        "gap_plain": q.gap_plain, "gap_strat": q.gap_strat_cover, "gap_adaptive": q.gap_adaptive, "anchor_plain": q.anchor_plain, "anchor_strat": q.anchor_strat, "pair_direct": q.pair_direct,
+        "gap_plain_linear": lambda *a: q.gap_plain_linear(*a, 0.5), "marginal_mc": q.marginal_mc, "utility_reuse": q.utility_reuse, "complement_mc": q.complement_mc, "kernel_wls": q.kernel_wls, "kernel_wls_paired": lambda *a: q.kernel_wls(*a, True),
+    }
+    out |= {f"{k}_{game}": f(game, M, SEED) for k, f in whole.items() for game in ("vote25", "types6")}
+    out["exact_voting_vote25"] = q.voting(q.PLAYERS["vote25"])
+    out["exact_voting_suppliers"] = q.voting(f"SELECT key AS id, w FROM ({q.SUPPLIERS})")
+    out["exact_combined_types6"] = q.exact("mix6")
+    fine = {k: out[f"{k}_vote25"].replace(", 9) AS phi", ", 15) AS phi") for k in whole}
+    out["errors_vote25"] = f"WITH x AS ({out['exact_voting_vote25'].replace(', 9) AS phi', ', 15) AS phi')}) " + " UNION ALL ".join(
+        f"SELECT '{k}' AS method, round(avg(abs(e.phi - x.phi)), 9) AS mean_error, round(sqrt(avg((e.phi - x.phi) * (e.phi - x.phi))), 9) AS rmse, round(max(abs(e.phi - x.phi)), 9) AS max_error FROM ({text}) e JOIN x USING (player_id)"
+        for k, text in fine.items()
+    )
+    out["cover_cost"] = "SELECT n::INTEGER AS n, cost::BIGINT AS cost, round(4 * n * ln(n), 9) AS four_n_ln_n FROM (VALUES " + ", ".join(f"({n}, {cover.cover_cost(n)})" for n in (6, 10, 12, 25)) + ") v(n, cost)"
     out["pair_stats_gram_vote12"] = out["pair_stats_vote12"]
     out["errors_gap_plain_vote12"] = f"""WITH e AS ({q.gap_plain('vote12', M, SEED).replace(', 9) AS phi', ', 15) AS phi')}), x AS ({q.exact('vote12').replace(', 9) AS phi', ', 15) AS phi')})
 SELECT round(avg(abs(e.phi - x.phi)), 9) AS mean_error, round(sqrt(avg((e.phi - x.phi) * (e.phi - x.phi))), 9) AS rmse, round(max(abs(e.phi - x.phi)), 9) AS max_error FROM e JOIN x USING (player_id)"""

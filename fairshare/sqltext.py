@@ -9,6 +9,7 @@ PLAYERS = {
     "air12": "SELECT p_partkey::INTEGER AS id, p_size AS w FROM part WHERE p_partkey < 12",
     "vote25": "SELECT n_nationkey::INTEGER AS id, count(c_custkey) AS w FROM nation LEFT JOIN customer ON c_nationkey = n_nationkey GROUP BY 1",
     "types6": "SELECT (row_number() OVER (ORDER BY p_type) - 1)::INTEGER AS id, w FROM (SELECT p_type, count(*) AS w FROM part GROUP BY p_type)",
+    "mix6": "SELECT (row_number() OVER (ORDER BY p_type) - 1)::INTEGER AS id, w FROM (SELECT p_type, count(*) AS w FROM part GROUP BY p_type)",
     "regions": "SELECT n_regionkey::INTEGER AS id, sum(round(o_totalprice * 100)::BIGINT) AS w FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY 1",
 }
 #: (utility of the rows of one coalition with w and b, utility of the empty one, number of players)
@@ -16,6 +17,7 @@ UTILITY = {
     "vote12": ("CASE WHEN 2 * sum(w * b) >= (SELECT sum(w) FROM players) THEN 1e0 ELSE 0e0 END", "0e0", 12),
     "vote25": ("CASE WHEN 2 * sum(w * b) >= (SELECT sum(w) FROM players) THEN 1e0 ELSE 0e0 END", "0e0", 25),
     "types6": ("CASE WHEN 2 * sum(w * b) >= (SELECT sum(w) FROM players) THEN 1e0 ELSE 0e0 END", "0e0", 6),
+    "mix6": ("300e0 * CASE WHEN 2 * sum(w * b) >= (SELECT sum(w) FROM players) THEN 1e0 ELSE 0e0 END + sum(w * b) + 5", "5e0", 6),
     "air12": ("max(w * b)::DOUBLE", "0e0", 12),
     "regions": ("sum(w * b)::DOUBLE", "0e0", 5),
 }
@@ -75,6 +77,112 @@ def gap_strat(game: str, m: int, seed: int) -> str:
 SELECT id AS player_id, round(((coalesce((SELECT sum(s / n) FROM acc WHERE i = id), 0) - coalesce((SELECT sum(s / n) FROM acc WHERE j = id), 0)) / {n - 1} + {TOTAL[game]}) / {n}, 9) AS phi FROM players"""
 
 
+def _start_rows(rows: list[tuple[int, int, list[int]]]) -> str:
+    """(t, k, id) of a start's members, as values."""
+    return ", ".join(f"({t}, {k}, {i})" for t, k, members in rows for i in members)
+
+
+def with_start(game: str, rows: list[tuple[int, int, list[int]]], m: int, seed: int, law: str = "pair") -> str:
+    """CTEs as :func:`draws`, the coalitions of a start before the ``m`` draws."""
+    u, _, _ = UTILITY[game]
+    head = draws(game, m, seed, law)
+    head = head[: head.rindex("ev AS (")].replace("mem AS (", "drawn AS (")
+    return f"""{head}begun(t, k, id) AS (VALUES {_start_rows(rows)}),
+mem AS (SELECT * FROM drawn UNION ALL SELECT s.t, s.k, players.id, w, CASE WHEN begun.id IS NULL THEN 0 ELSE 1 END FROM (SELECT DISTINCT t, k FROM begun) s CROSS JOIN players LEFT JOIN begun ON begun.t = s.t AND begun.id = players.id),
+ev AS (SELECT t, k, {u} AS u FROM mem GROUP BY t, k)"""
+
+
+def cover_rows(n: int, seed: int) -> list[tuple[int, int, list[int]]]:
+    from fairshare.plans import cover
+
+    return [((1 << 40) + t, k, list(members)) for t, (k, _, members) in enumerate(cover.cover(n, seed))]
+
+
+def gap_strat_cover(game: str, m: int, seed: int) -> str:
+    n = UTILITY[game][2]
+    rows = cover_rows(n, seed)
+    return f"""{with_start(game, rows, m - len(rows), seed)}, {pairs(True)}
+{_stratified(game)}"""
+
+
+def _stratified(game: str, acc: str = "acc") -> str:
+    n = UTILITY[game][2]
+    return f"""SELECT id AS player_id, round(((coalesce((SELECT sum(s / n) FROM {acc} WHERE i = id), 0) - coalesce((SELECT sum(s / n) FROM {acc} WHERE j = id), 0)) / {n - 1} + {TOTAL[game]}) / {n}, 9) AS phi FROM players"""
+
+
+def gap_adaptive(game: str, m: int, seed: int) -> str:
+    """A pilot of half the budget with its start; the sizes' summed variances; the rest by the law they give."""
+    u, _, n = UTILITY[game]
+    rows, m_init = cover_rows(n, seed), m // 2
+    return f"""{with_start(game, rows, m_init - len(rows), seed)},
+mid AS (SELECT k, avg(u) AS v FROM ev GROUP BY k),
+cell AS (SELECT a.k, a.id AS i, b.id AS j, count(*) AS n, sum(ev.u - mid.v) AS s, sum((ev.u - mid.v) * (ev.u - mid.v)) AS q FROM mem a JOIN mem b ON a.t = b.t AND a.b = 1 AND b.b = 0 JOIN ev ON ev.t = a.t JOIN mid ON mid.k = a.k GROUP BY 1, 2, 3),
+var AS (SELECT k, sum(greatest(q - s * s / n, 0)) FILTER (n > 1) AS sq, sum(n - 1) FILTER (n > 1) AS df, count(*) FILTER (n > 1) AS many, sum(greatest(q - s * s / n, 0) / (n - 1)) FILTER (n > 1) AS seen FROM cell GROUP BY k),
+weight AS (SELECT k, sqrt(greatest(0, coalesce(seen, 0) + CASE WHEN df > 0 THEN sq / df ELSE 0 END * ({n * (n - 1)} - many)) / (k * ({n} - k))) AS w0 FROM var),
+kept AS (SELECT k, w0 FROM weight WHERE w0 > 1e-9),
+law AS (SELECT k, sum(w0) OVER (ORDER BY k) / (SELECT sum(w0) FROM kept) AS upto FROM kept),
+ends AS (SELECT k, CASE WHEN k = (SELECT max(k) FROM law) THEN 4294967296 ELSE round(upto * 4294967296)::BIGINT END AS hi FROM law),
+spans AS (SELECT k, coalesce(lag(hi) OVER (ORDER BY k), 0) AS lo, hi FROM ends),
+d2 AS (SELECT range AS t, ('0x' || substr(md5('{seed}:k:' || range), 1, 8))::BIGINT AS h FROM range({m_init}, {m})),
+dk2 AS (SELECT t, k FROM d2 JOIN spans ON h >= lo AND h < hi),
+mem2 AS (SELECT t, k, id, w, CASE WHEN row_number() OVER (PARTITION BY t ORDER BY md5('{seed}:p:' || t || ':' || id), id) <= k THEN 1 ELSE 0 END AS b FROM dk2, players),
+ev2 AS (SELECT t, k, {u} AS u FROM mem2 GROUP BY t, k),
+allm AS (SELECT 0 AS run, t, k, id, b FROM mem UNION ALL SELECT 1, t, k, id, b FROM mem2),
+alle AS (SELECT 0 AS run, t, u FROM ev UNION ALL SELECT 1, t, u FROM ev2),
+acc AS (SELECT a.k, a.id AS i, b.id AS j, count(*) AS n, sum(u) AS s FROM allm a JOIN allm b ON a.run = b.run AND a.t = b.t AND a.b = 1 AND b.b = 0 JOIN alle ON alle.run = a.run AND alle.t = a.t GROUP BY 1, 2, 3)
+{_stratified(game)}"""
+
+
+def anchor_strat(game: str, m: int, seed: int, anchor: int = 0) -> str:
+    """The anchor's row by size; a coalition of the start feeds only the players it is made for."""
+    import numpy as np
+
+    from fairshare.functions import kernels
+
+    n = UTILITY[game][2]
+    start, masks = kernels.anchor_start(n, seed, anchor)
+    rows = [((1 << 40) + t, int(b.sum()), np.flatnonzero(b).tolist()) for t, b in enumerate(start)]
+    fed = ", ".join(f"({(1 << 40) + t}, {i})" for t, f in enumerate(masks) for i in np.flatnonzero(f))
+    return f"""{with_start(game, rows, m - len(rows), seed, "pair_inner")}, fed(t, id) AS (VALUES {fed}),
+side AS (SELECT t, b AS has FROM mem WHERE id = {anchor}),
+cell AS (SELECT mem.k, mem.id AS j, has, avg(u) AS v FROM mem JOIN side ON side.t = mem.t AND mem.b <> has JOIN ev ON ev.t = mem.t LEFT JOIN fed ON fed.t = mem.t AND fed.id = mem.id WHERE mem.id <> {anchor} AND (mem.t < {1 << 40} OR fed.t IS NOT NULL) GROUP BY 1, 2, 3),
+g AS (SELECT id, coalesce((SELECT sum(CASE WHEN has = 1 THEN v ELSE -v END) FROM cell WHERE j = id), 0) / {n - 1} AS gap FROM players),
+a AS (SELECT (sum(gap) + {TOTAL[game]}) / {n} AS own FROM g)
+SELECT id AS player_id, round(CASE WHEN id = {anchor} THEN own ELSE own - gap END, 9) AS phi FROM g, a"""
+
+
+def kernel_wls(game: str, m: int, seed: int, paired: bool = False) -> str:
+    """The moments, then elimination on the n x n system with the moments and ones as right sides, and the correction to the total."""
+    n = UTILITY[game][2]
+    moments = kernel_moments(game, m, seed, paired).replace(", 9) AS a", ", 17) AS a").replace(", 9) END AS moment", ", 17) END AS moment")
+    body = moments.replace("WITH players", "WITH RECURSIVE players", 1)
+    head, tail = body[: body.rindex("\nSELECT")], body[body.rindex("\nSELECT") :]
+    return f"""{head},
+mo AS ({tail}),
+full_ AS (SELECT a.id AS i, b.id AS j, coalesce(mo.a, 0) AS a FROM players a CROSS JOIN players b LEFT JOIN mo ON mo.i = a.id AND mo.j = b.id),
+side_ AS (SELECT i, list(a ORDER BY j) AS l, (SELECT moment FROM mo WHERE mo.i = full_.i AND mo.j = full_.i) AS r FROM full_ GROUP BY i),
+g(k, a) AS (SELECT 1, list(list_concat(l, [r, 1e0]) ORDER BY i) FROM side_
+UNION ALL SELECT k + 1, list_transform(range(1, {n + 1}), lambda p: CASE WHEN p = k THEN list_transform(a[k], lambda x: x / a[k][k]) ELSE list_transform(range(1, {n + 3}), lambda c: a[p][c] - a[p][k] * a[k][c] / a[k][k]) END) FROM g WHERE k <= {n}),
+x AS (SELECT generate_subscripts(a, 1) - 1 AS player_id, unnest(a) AS row FROM g WHERE k = {n + 1}),
+y AS (SELECT player_id, row[{n + 1}] AS p, row[{n + 2}] AS q FROM x)
+SELECT player_id::INTEGER AS player_id, round(p - q * (SELECT (sum(p) - {TOTAL[game]}) / sum(q) FROM y), 9) AS phi FROM y"""
+
+
+SUPPLIERS = "SELECT l_suppkey AS key, count(*) AS w FROM lineitem GROUP BY 1 ORDER BY w DESC, key LIMIT 51"
+
+
+def voting(players: str) -> str:
+    """Exact values of a majority game from the number of coalitions by size and weight; leaving a player out is an alternating sum."""
+    return f"""WITH RECURSIVE players AS (SELECT (row_number() OVER (ORDER BY id) - 1)::INTEGER AS id, w::BIGINT AS w FROM ({players})),
+size AS (SELECT count(*) AS n, sum(w) AS total, (sum(w) + 1) // 2 AS quota FROM players),
+r(step, s, w, c) AS (SELECT 0, 0::BIGINT, 0::BIGINT, 1::HUGEINT
+UNION ALL SELECT step + 1, s, w, sum(c)::HUGEINT FROM (SELECT r.step, r.s + x AS s, (r.w + x * p.w)::BIGINT AS w, c FROM r JOIN players p ON p.id = r.step, (VALUES (0), (1)) f(x)) GROUP BY step, s, w),
+whole AS (SELECT s, w, c FROM r WHERE step = (SELECT n FROM size)),
+part AS (SELECT p.id, m.s + t.range AS s, sum(CASE WHEN t.range % 2 = 0 THEN m.c ELSE -m.c END) AS c FROM players p, size, range(52) t, whole m
+  WHERE m.s + t.range < size.n AND m.w + t.range * p.w < quota AND m.w + t.range * p.w >= quota - p.w GROUP BY 1, 2)
+SELECT id AS player_id, round(coalesce(sum(c::DOUBLE * exp(lgamma(s + 1) + lgamma(size.n - s) - lgamma(size.n + 1))), 0), 9) AS phi FROM players LEFT JOIN part USING (id), size GROUP BY id"""
+
+
 def gap_strat_filled(game: str, m: int, seed: int) -> str:
     """Cells never seen count as their size's mean."""
     n = UTILITY[game][2]
