@@ -284,13 +284,22 @@ def complement_mc(game, m: int, seed: int, stratified: bool = True) -> np.ndarra
         w = np.where(b, 1.0 / k[:, None], -1.0 / (n - k)[:, None])
         weight = np.abs(w)
         return ((n - 1) * means(weight.sum(0), w.T @ cc) + game.total) / n
-    total, seen = np.zeros(n), np.zeros(n)
-    for s in range(1, n):
-        cnt = ((k == s)[:, None] & b).sum(0) + ((k == n - s)[:, None] & ~b).sum(0)
-        add = b[k == s].T @ cc[k == s] - (~b[k == n - s]).T @ cc[k == n - s]
-        total += means(cnt.astype(float), add)
-        seen += cnt > 0
-    return (total + game.total) / np.maximum(seen + 1, 1)
+    cnt, tot = np.zeros((n, n)), np.zeros((n, n))  # by size of the player's side, player
+    for s in np.unique(k):
+        own = k == s
+        cnt[s] += b[own].sum(0)
+        tot[s] += cc[own] @ b[own]
+        cnt[n - s] += (~b[own]).sum(0)
+        tot[n - s] -= cc[own] @ ~b[own]
+    return complement_values(cnt, tot, game.total)
+
+
+def complement_values(cnt: np.ndarray, tot: np.ndarray, total: float) -> np.ndarray:
+    """Values from counts and sums by size of the player's side (rows 1 .. n-1) and player. A cell never seen takes its size's mean: small
+    sides are worth less, so leaving out those not seen would raise all values. Sizes without a draw are left out."""
+    middle = means(cnt.sum(1), tot.sum(1))
+    filled = np.where(cnt > 0, means(cnt, tot), middle[:, None])
+    return (filled.sum(0) + total) / ((cnt.sum(1) > 0).sum() + 1)
 
 
 def kernel_moments(b: np.ndarray, u: np.ndarray, empty: float) -> tuple[np.ndarray, np.ndarray]:

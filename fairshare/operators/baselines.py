@@ -71,8 +71,7 @@ def complement_fast(spark: SparkSession, game: Game, m: int, seed: int = 7, task
             s[1, n - k] -= cc[own] @ (1 - x)
 
     def solve(s: np.ndarray) -> np.ndarray:
-        cnt, tot = s.reshape(2, n, n)
-        return (kernels.means(cnt, tot).sum(0) + total) / ((cnt > 0).sum(0) + 1)
+        return kernels.complement_values(*s.reshape(2, n, n), total)
 
     return blocks.solved(blocks.summed(spark, m // 2, 2 * n * n, add, tasks), solve)
 

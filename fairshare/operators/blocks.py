@@ -56,7 +56,7 @@ def keyed_draws(ids: np.ndarray, n: int, seed: int, law: dict[int, float]) -> np
 
 
 def _blocks(n: int, gram: np.ndarray, k: int | None) -> list[tuple]:
-    return [(k, at, gram[:, at : at + EDGE].ravel()) for at in range(0, n, EDGE)]
+    return [(k, at, gram[:, :, at : at + EDGE].ravel()) for at in range(0, n, EDGE)]
 
 
 SCHEMA = "k int, block int, cells array<double>"
@@ -365,6 +365,24 @@ def gap_adaptive_fast(spark: SparkSession, game: Game, m: int, seed: int = 7, m_
     return _values(folded(both, n, parts, on_missing), game)
 
 
+def anchor_folded(found: DataFrame, n: int, anchor: int) -> DataFrame:
+    """(k, block, cells): of each size and part 4 n numbers, counts and sums by the anchor's side and player."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for k, _, own in _parts_of(n, batches):
+            s = np.zeros((2, 2, n))
+            for b, fed, u in own:
+                has = b[:, [anchor]]
+                split = (b != has) if fed is None else (b != has) & fed
+                for side in (0, 1):
+                    w = split & (has == bool(side))
+                    s[side, 0] += w.sum(0)
+                    s[side, 1] += w.T.astype(float) @ u
+            yield _cells([(k, 0, s.ravel())])
+
+    return found.mapInArrow(run, SCHEMA)
+
+
 def anchor_strat_fast(spark: SparkSession, game: Game, m: int, seed: int = 7, anchor: int = 0, tasks: int | None = None) -> DataFrame:
     """The stratified anchor method: exact end sizes, blocks over the other players, then draws of sizes 2 .. n-2; O(n) state at a time."""
     from fairshare.functions import kernels
@@ -380,25 +398,13 @@ def anchor_strat_fast(spark: SparkSession, game: Game, m: int, seed: int = 7, an
         raise BudgetError(f"{m} evaluations; the start alone takes {sum(start.values())}")
     deal = Dealt(dealt(probabilities(n, "pair_inner"), m - sum(start.values()), seed), start=start)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for k, _, own in _parts_of(n, batches):
-            s = np.zeros((2, 2, n))
-            for b, fed, u in own:
-                has = b[:, [anchor]]
-                split = (b != has) if fed is None else (b != has) & fed
-                for side in (0, 1):
-                    w = split & (has == bool(side))
-                    s[side, 0] += w.sum(0)
-                    s[side, 1] += w.T.astype(float) @ u
-            yield _cells([(k, 0, s.ravel())])
-
     def mean(table: pa.Table) -> pa.Table:
         s = sum(c.values.to_numpy() for c in table.column("cells")).reshape(2, 2, n)
         row = [np.divide(x[1], x[0], out=np.zeros(n), where=x[0] > 0) for x in s]
         return pa.table({"j": pa.array(np.arange(n, dtype=np.int32)), "g": pa.array((row[1] - row[0]) / (n - 1))})
 
     found = tiles(spark, game, deal, seed, lambda k: kernels.anchor_start_of(n, k, seed, anchor), tasks=tasks)
-    rows = found.mapInArrow(run, SCHEMA).groupBy("k").applyInArrow(lambda t: mean(t), "j int, g double")  # a row per size and part
+    rows = anchor_folded(found, n, anchor).groupBy("k").applyInArrow(lambda t: mean(t), "j int, g double")  # a row per size and part
     gaps = rows.where(F.col("j") != anchor).groupBy("j").agg(F.sum("g").alias("gap"))
     return matrix.recover_anchor(gaps, n, game.total, anchor)
 

@@ -274,8 +274,12 @@ def complement_mc(spark: SparkSession, game: Game, m: int, seed: int = 7, strati
         w = F.when(F.col("b"), F.lit(1.0) / F.col("k")).otherwise(F.lit(1.0) / (F.lit(n) - F.col("k")))
         signed = F.when(F.col("b"), F.col("cc")).otherwise(-F.col("cc"))
         return rows.groupBy("player_id").agg((((n - 1) * F.sum(w * signed) / F.sum(w) + game.total) / n).alias("phi"))
-    cells = rows.groupBy("player_id", F.when(F.col("b"), F.col("k")).otherwise(F.lit(n) - F.col("k")).alias("s")).agg(F.avg(F.when(F.col("b"), F.col("cc")).otherwise(-F.col("cc"))).alias("mean"))
-    phi = cells.groupBy("player_id").agg(((F.sum("mean") + game.total) / (F.count(F.lit(1)) + 1)).alias("phi"))
+    side, signed = F.when(F.col("b"), F.col("k")).otherwise(F.lit(n) - F.col("k")), F.when(F.col("b"), F.col("cc")).otherwise(-F.col("cc"))
+    cells = rows.groupBy("player_id", side.alias("s")).agg(F.sum(signed).alias("sum"), F.count(F.lit(1)).alias("cnt"))
+    # a cell never seen takes its size's mean: small sides are worth less, so leaving out those not seen would raise all values
+    middle = cells.groupBy("s").agg((F.sum("sum") / F.sum("cnt")).alias("middle")).select("s", "middle", F.explode(everyone(n)).alias("player_id"))
+    filled = middle.join(cells, ["s", "player_id"], "left").select("player_id", F.coalesce(F.col("sum") / F.col("cnt"), "middle").alias("mean"))
+    phi = filled.groupBy("player_id").agg(((F.sum("mean") + game.total) / (F.count(F.lit(1)) + 1)).alias("phi"))
     return _all_players(phi, spark, n, game.total)
 
 

@@ -103,18 +103,29 @@ def updates_per_eval(draws: DataFrame, n: int) -> DataFrame:
     return draws.agg(F.avg(k * (n - k)).alias("seen")).select("seen", F.lit(n * (n - 1) / (2 * harmonic(n - 1))).alias("expected"), F.lit(n * n / (2 * harmonic(n - 1))).alias("printed"))
 
 
-def state_cells(method: str, n: int) -> int:
-    """Cells that a method keeps, besides coalitions."""
-    if method in ("anchor_plain", "gap_plain_linear", "marginal_mc", "utility_reuse"):
-        return n
-    if method in ("gap_strat", "gap_adaptive"):
-        return n * n  # folded size by size; n^3 if all sizes are kept
-    return n * n
-
-
-def state_table(spark: SparkSession, sizes: list[int]) -> DataFrame:
-    """(method, n, cells) that each method keeps."""
-    return spark.createDataFrame([(name, n, state_cells(name, n)) for name in kernels.METHODS for n in sizes], "method string, n int, cells long")
+def state_table(spark: SparkSession, game_of, sizes: list[int], draws: int = 64) -> DataFrame:
+    """(method, n, sent): the numbers that the fast form's tasks send of one run, counted; each of one task, or of all sizes.
+
+    Inside a task the plain and stratified forms hold 3 n^2 more at a time, the anchor forms none."""
+    from fairshare.operators import blocks
+    from fairshare.plans.sizes import probabilities
+
+    out = None
+    for n in sizes:
+        game = game_of(n)
+        deal = blocks.Dealt(blocks.dealt(probabilities(n), draws * n, 1))
+        start = blocks.Dealt({}, start=kernels.anchor_start_sizes(n))
+        parts = {k: deal.parts(k) for k in range(1, n)}
+        sent = {
+            "gap_plain": blocks.gram_parts(spark, game, draws, 1, tasks=1),
+            "gap_strat": blocks.folded(blocks.tiles(spark, game, deal, 1, None), n, parts).where(F.col("block") == blocks.GAPS),
+            "anchor_plain": blocks.anchor_parts(spark, game, draws, 1, tasks=1),
+            "anchor_strat": blocks.anchor_folded(blocks.tiles(spark, game, start, 1, lambda k, n=n: kernels.anchor_start_of(n, k, 1)), n, 0),
+        }
+        for name, rows in sent.items():
+            one = rows.agg(F.sum(F.size("cells")).cast("long").alias("sent")).select(F.lit(name).alias("method"), F.lit(n).alias("n"), "sent")
+            out = one if out is None else out.unionByName(one)
+    return out
 
 
 def cover_cost(spark: SparkSession, sizes: list[int], seed: int = 7) -> DataFrame:

@@ -87,7 +87,8 @@ def exact_voting_vote25(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def state_cells(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return metrics.state_table(spark, [12, 100, 1000])
+    """Counted, on airport games: 3 n^2, n (n - 1), 4 n and 4 n (n - 1)."""
+    return metrics.state_table(spark, lambda n: players.airport(spark, sf_dir, n), [12, 40, 80])
 
 
 def exact_coverage_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -364,6 +365,7 @@ SELECT l_suppkey, round(sum(1e0 / d), 6) AS phi FROM f JOIN d USING (l_partkey)
         f"SELECT '{k}' AS method, round(avg(abs(e.phi - x.phi)), 9) AS mean_error, round(sqrt(avg((e.phi - x.phi) * (e.phi - x.phi))), 9) AS rmse, round(max(abs(e.phi - x.phi)), 9) AS max_error FROM ({text}) e JOIN x USING (player_id)"
         for k, text in fine.items()
     )
+    out["state_cells"] = "SELECT method, n::INTEGER AS n, (CASE method WHEN 'gap_plain' THEN 3 * n * n WHEN 'gap_strat' THEN n * (n - 1) WHEN 'anchor_plain' THEN 4 * n ELSE 4 * n * (n - 1) END)::BIGINT AS sent FROM (VALUES ('gap_plain'), ('gap_strat'), ('anchor_plain'), ('anchor_strat')) m(method), (VALUES (12), (40), (80)) s(n)"
     out["cover_cost"] = "SELECT n::INTEGER AS n, cost::BIGINT AS cost, round(4 * n * ln(n), 9) AS four_n_ln_n FROM (VALUES " + ", ".join(f"({n}, {cover.cover_cost(n)})" for n in (6, 10, 12, 25)) + ") v(n, cost)"
     out["pair_stats_gram_vote12"] = out["pair_stats_vote12"]
     out["errors_gap_plain_vote12"] = f"""WITH e AS ({q.gap_plain('vote12', M, SEED).replace(', 9) AS phi', ', 15) AS phi')}), x AS ({q.exact('vote12').replace(', 9) AS phi', ', 15) AS phi')})

@@ -140,6 +140,17 @@ def labelled(spark: SparkSession, sf_dir: str, task: str = "quality2", train: in
     return features(ranked).select(F.col("doc_id").alias("row_id"), F.when(F.col("rank") < train, "train").otherwise("valid").alias("split"), "x", F.col("y").cast("int").alias("y"), "rank")
 
 
+def task_sizes(spark: SparkSession, sf_dir: str, task: str, train: int, valid: int) -> tuple[int, int]:
+    """Training and validation rows to take: those asked for, or, where the table has fewer, a quarter of its rows to validate on (a third
+    in the three-class task) and the rest to train."""
+    if task == "quality2":
+        have = read(spark, sf_dir, "documents").select("doc_id").join(read(spark, sf_dir, "labels").select("doc_id"), "doc_id").count()
+    else:
+        have = read(spark, sf_dir, "documents").where(F.col("lang").isin("de", "es", "fr")).count()
+    valid = min(valid, have // (4 if task == "quality2" else 3))
+    return min(train, have - valid), valid
+
+
 def _cut(ids: DataFrame, part: int, whole: int) -> tuple[str, int]:
     """(h, doc_id) of the first row beyond ``part`` of ``whole`` of the rows in the order of (h, doc_id), without ordering them all."""
     counts = sorted(ids.groupBy(F.substring("h", 1, 3).alias("head")).count().collect())  # at most 4096

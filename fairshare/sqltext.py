@@ -247,8 +247,9 @@ cc AS (SELECT ev.t, ev.u - ev2.u AS c FROM ev JOIN ev2 ON ev.t = ev2.t)"""
         return f"""{head}
 SELECT id AS player_id, round(({n - 1} * sum(CASE WHEN b = 1 THEN c / k ELSE -c / ({n} - k) END) / sum(CASE WHEN b = 1 THEN 1e0 / k ELSE 1e0 / ({n} - k) END) + {TOTAL[game]}) / {n}, 9) AS phi FROM mem JOIN cc ON mem.t = cc.t GROUP BY id"""
     return f"""{head},
-cell AS (SELECT id, CASE WHEN b = 1 THEN k ELSE {n} - k END AS s, avg(CASE WHEN b = 1 THEN c ELSE -c END) AS v FROM mem JOIN cc ON mem.t = cc.t GROUP BY 1, 2)
-SELECT id AS player_id, round((sum(v) + {TOTAL[game]}) / (count(*) + 1), 9) AS phi FROM cell GROUP BY id"""
+cell AS (SELECT id, CASE WHEN b = 1 THEN k ELSE {n} - k END AS s, sum(CASE WHEN b = 1 THEN c ELSE -c END) AS v, count(*) AS n FROM mem JOIN cc ON mem.t = cc.t GROUP BY 1, 2),
+mid AS (SELECT s, sum(v) / sum(n) AS v FROM cell GROUP BY s)
+SELECT players.id AS player_id, round((sum(coalesce(cell.v / cell.n, mid.v)) + {TOTAL[game]}) / (count(*) + 1), 9) AS phi FROM players CROSS JOIN mid LEFT JOIN cell ON cell.id = players.id AND cell.s = mid.s GROUP BY players.id"""
 
 
 def kernel_moments(game: str, m: int, seed: int, paired: bool = False) -> str:

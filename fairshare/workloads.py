@@ -10,19 +10,18 @@ from pyspark.sql import functions as F
 
 from fairshare.functions import kernels
 from fairshare.functions.utilities import Table
-from fairshare.operators import blocks, estimators, exact, metrics
+from fairshare.operators import baselines, blocks, estimators, exact, metrics
 from fairshare.plans.model import BudgetError, Game
+from fairshare.plans.sizes import probabilities
+from fairshare.shipping import ship
 from fairshare.sources import players
 
 PROPOSED = ("gap_plain", "gap_strat", "gap_adaptive", "anchor_plain", "anchor_strat")
 BASELINES = ("marginal_mc", "utility_reuse", "complement_mc", "kernel_wls", "kernel_wls_paired")
 
 
-def quality_sizes(sf_dir: str) -> tuple[int, int]:
-    """Training and validation rows of the binary task at a scale."""
-    if "0.001" in sf_dir:
-        return 60, 20
-    return (600, 99) if sf_dir.rstrip("/").endswith("0.1") else (300, 99)
+#: Players up to which replicates run whole inside tasks; above, each run is a Spark job of its own.
+REPLICATES_TO = 120
 
 
 def small_sizes(task: str) -> tuple[int, int]:
@@ -47,82 +46,114 @@ def truth(spark: SparkSession, game: Game) -> DataFrame:
     raise ValueError("no exact values for this game; use long_run")
 
 
-def long_run(spark: SparkSession, game: Game, m: int = 500_000, reps: int = 16, seed: int = 99, cache: str | None = None) -> DataFrame:
-    """Reference values of a black box: the complement estimator with ``m`` evaluations, in ``reps`` parts that run apart.
+def long_run(spark: SparkSession, game: Game, m: int = 500_000, seed: int = 99, cache: str | None = None) -> DataFrame:
+    """Reference values of a black box: the complement estimator with ``m`` evaluations, spread over all tasks.
 
     With ``cache``, a folder, values of the same game and budget are kept there and read again.
     """
-    runs = metrics.replicates(spark, game, ["complement_mc"], [m // reps], reps, seed)
-    phi = runs.groupBy("player_id").agg(F.avg("phi").alias("phi"))
+    phi = baselines.complement_fast(spark, game, m, seed)
     if cache is None:
         return phi
-    path = f"{cache.rstrip('/')}/{game.utility.fingerprint()}-{m}-{reps}-{seed}"
+    path = f"{cache.rstrip('/')}/{game.utility.fingerprint()}-{m}-{seed}"
     phi.write.mode("ignore").parquet(path)
     return spark.read.parquet(path)
 
 
+def runs_of_forms(spark: SparkSession, game: Game, methods: tuple[str, ...], budgets: list[int], reps: int, options: dict[str, dict] | None = None) -> DataFrame:
+    """(method, m, rep, player_id, phi) as :func:`metrics.replicates`, but each run is spread over all tasks. Budgets below a method's start give no rows."""
+    out = None
+    for name in methods:
+        for m in budgets:
+            for rep in range(reps):
+                try:
+                    phi = baselines.FORMS[name](spark, game, m, 1_000_003 + rep, **(options or {}).get(name, {}))
+                except BudgetError:
+                    continue
+                one = phi.select(F.lit(name).alias("method"), F.lit(m).cast("long").alias("m"), F.lit(rep).alias("rep"), F.col("player_id").cast("int").alias("player_id"), "phi")
+                out = one if out is None else out.unionByName(one)
+    return out if out is not None else spark.createDataFrame([], "method string, m long, rep int, player_id int, phi double")
+
+
 def curves(spark: SparkSession, game: Game, budgets: list[int], reps: int, methods: tuple[str, ...] = PROPOSED + BASELINES, true: DataFrame | None = None) -> DataFrame:
     """(method, m, mean_error, rmse, max_error) over replicates."""
-    return metrics.error_curves(metrics.replicates(spark, game, list(methods), budgets, reps), truth(spark, game) if true is None else true)
+    runs = metrics.replicates(spark, game, list(methods), budgets, reps) if game.n <= REPLICATES_TO else runs_of_forms(spark, game, methods, budgets, reps)
+    return metrics.error_curves(runs, truth(spark, game) if true is None else true)
 
 
-def pilot_sizes(spark: SparkSession, game: Game, m: int, shares: tuple[float, ...] = (0.15, 0.3, 0.5, 0.7, 0.9), reps: int = 20) -> DataFrame:
-    """(m_init, rmse) of the adaptive method at one budget."""
-    out, true = None, truth(spark, game).persist()
-    for share in shares:
-        m_init = max(int(share * m), kernels.cover.cover_cost(game.n, 1) + 1)
-        runs = metrics.replicates(spark, game, ["gap_adaptive"], [m], reps, options={"gap_adaptive": {"m_init": m_init}})
+def pilot_sizes(spark: SparkSession, game: Game, m: int, m_inits: list[int], reps: int = 1, true: DataFrame | None = None) -> DataFrame:
+    """(m_init, rmse) of the adaptive method at one budget; pilots below the start are left out."""
+    out, true = None, (truth(spark, game) if true is None else true).persist()
+    for m_init in m_inits:
+        option = {"gap_adaptive": {"m_init": m_init}}
+        runs = metrics.replicates(spark, game, ["gap_adaptive"], [m], reps, options=option) if game.n <= REPLICATES_TO else runs_of_forms(spark, game, ("gap_adaptive",), [m], reps, option)
         one = metrics.error_curves(runs, true).select(F.lit(m_init).alias("m_init"), "rmse")
         out = one if out is None else out.unionByName(one)
     return out
 
 
-def time_to_rmse(spark: SparkSession, game: Game, target: float, budgets: list[int], methods: tuple[str, ...] = PROPOSED + BASELINES, reps: int = 5) -> DataFrame:
-    """(method, m, seconds, rmse): the first budget that reaches the target, and one run's time there; null if none does."""
-    import numpy as np
+def _timed(phi: Callable[[], DataFrame]) -> tuple[DataFrame, float]:
+    """An estimate, held, and the seconds that its Spark jobs took."""
+    began = time.perf_counter()
+    held = phi().persist()
+    held.count()
+    return held, time.perf_counter() - began
+
 
-    true = np.array([r["phi"] for r in truth(spark, game).orderBy("player_id").collect()])
+def time_to_rmse(spark: SparkSession, game: Game, target: float, budgets: list[int], methods: tuple[str, ...] = PROPOSED + BASELINES, true: DataFrame | None = None) -> DataFrame:
+    """(method, m, seconds, rmse): the first budget that reaches the target, and the time of the Spark run there; null if none does."""
+    true = (truth(spark, game) if true is None else true).persist()
+    _timed(lambda: blocks.anchor_plain_fast(spark, game, budgets[0], 1))  # workers start before the clock does
     rows = []
     for name in methods:
         hit = (name, None, None, None)
         for m in budgets:
-            began = time.perf_counter()
             try:
-                e = float(np.mean([np.sqrt(((kernels.METHODS[name](game, m, s) - true) ** 2).mean()) for s in range(reps)]))
+                phi, seconds = _timed(lambda name=name, m=m: baselines.FORMS[name](spark, game, m, 1))
             except BudgetError:
                 continue
+            e = metrics.rmse(phi, true)
+            phi.unpersist()
             if e <= target:
-                hit = (name, m, (time.perf_counter() - began) / reps, e)
+                hit = (name, m, seconds, e)
                 break
         rows.append(hit)
     return spark.createDataFrame(rows, "method string, m long, seconds double, rmse double")
 
 
 def time_fixed_samples(spark: SparkSession, game: Game, m: int, methods: tuple[str, ...] = PROPOSED + BASELINES) -> DataFrame:
-    """(method, n, m, seconds) of one run of the array form."""
+    """(method, n, m, seconds) of one run of each method's Spark form; null where the budget does not reach the start."""
     rows = []
     for name in methods:
-        began = time.perf_counter()
         try:
-            kernels.METHODS[name](game, m, 1)
-            rows.append((name, game.n, m, time.perf_counter() - began))
+            phi, seconds = _timed(lambda name=name: baselines.FORMS[name](spark, game, m, 1))
+            phi.unpersist()
+            rows.append((name, game.n, m, seconds))
         except BudgetError:
             rows.append((name, game.n, m, None))
     return spark.createDataFrame(rows, "method string, n int, m long, seconds double")
 
 
-def shared_matrix_ablation(spark: SparkSession, game: Game, m: int, reps: int) -> DataFrame:
-    """(form, rmse): full and anchor recovery of the same estimated matrices."""
-    import numpy as np
+def shared_matrix_ablation(spark: SparkSession, game: Game, m: int, reps: int, true: DataFrame | None = None) -> DataFrame:
+    """(method, form, rmse): full and anchor recovery of the same estimated matrices, plain and stratified; replicates run in tasks."""
+    ship(spark)
+
+    def run(frames):
+        import numpy as np
+        import pandas as pd
 
-    true = kernels.exact_by_subsets(game)
-    full, anchor = [], []
-    for s in range(reps):
-        b = kernels._strat_draws(game, m, s)
-        gaps = kernels.gaps_strat(b, game.utility.batch(b))
-        full.append(((kernels.recover_full(gaps, game.total) - true) ** 2).mean())
-        anchor.append(((kernels.recover_anchor(gaps[0], game.total, 0) - true) ** 2).mean())
-    return spark.createDataFrame([("full", float(np.sqrt(np.mean(full)))), ("anchor", float(np.sqrt(np.mean(anchor))))], "form string, rmse double")
+        for pdf in frames:
+            for rep in pdf["id"]:
+                for method, drawn, gaps_of in (("plain", lambda s: kernels.draw(np.random.default_rng(s), game.n, m, probabilities(game.n)), kernels.gaps_plain), ("strat", lambda s: kernels._strat_draws(game, m, s), kernels.gaps_strat)):
+                    b = drawn(int(rep))
+                    gaps = gaps_of(b, game.utility.batch(b))
+                    for form, phi in (("full", kernels.recover_full(gaps, game.total)), ("anchor", kernels.recover_anchor(gaps[0], game.total, 0))):
+                        yield pd.DataFrame({"method": method, "form": form, "rep": int(rep), "player_id": np.arange(game.n), "phi": phi})
+
+    ids = spark.range(reps, numPartitions=max(1, min(reps, 2 * spark.sparkContext.defaultParallelism)))
+    runs = ids.mapInPandas(run, "method string, form string, rep int, player_id int, phi double")
+    e = F.col("phi") - F.col("_true")
+    true = truth(spark, game) if true is None else true
+    return runs.join(true.select("player_id", F.col("phi").alias("_true")), "player_id").groupBy("method", "form").agg(F.sqrt(F.avg(e * e)).alias("rmse"))
 
 
 def _r(df: DataFrame, *columns: str) -> DataFrame:
@@ -138,13 +169,15 @@ def curves_air12(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def curves_vote_suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Voting with 51 players, all ten methods."""
     game = players.vote_suppliers(spark, sf_dir)
-    return _r(curves(spark, game, [game.n * 40, game.n * 100], 5), "mean_error", "rmse", "max_error")
+    return _r(curves(spark, game, [game.n * x for x in (40, 100, 200, 400)], 8), "mean_error", "rmse", "max_error")
 
 
-def curves_air_large(spark: SparkSession, sf_dir: str) -> DataFrame:
-    game = players.airport(spark, sf_dir, 100)
-    return _r(curves(spark, game, [game.n * 50], 3), "mean_error", "rmse", "max_error")
+def curves_air500(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The airport game with 500 players (as many as there are, on a small table), all ten methods."""
+    game = players.airport(spark, sf_dir, 500)
+    return _r(curves(spark, game, [game.n * 80, game.n * 160], 1), "mean_error", "rmse", "max_error")
 
 
 def curves_lang3_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -153,68 +186,138 @@ def curves_lang3_knn(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(curves(spark, game, [game.n * 20, game.n * 60], 5), "mean_error", "rmse", "max_error")
 
 
+def _lang3(spark: SparkSession, sf_dir: str, kind: str) -> Game:
+    return players.learned(spark, sf_dir, "lang3", kind, *players.task_sizes(spark, sf_dir, "lang3", 100, 50))
+
+
+def _quality2(spark: SparkSession, sf_dir: str, kind: str, train: int = 600) -> Game:
+    return players.learned(spark, sf_dir, "quality2", kind, *players.task_sizes(spark, sf_dir, "quality2", train, 99))
+
+
+#: Evaluations of the reference run where a utility has no exact values.
+LONG_RUN = 500_000
+
+
 def curves_quality2_svm(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Against a long run, as no exact values of this utility exist."""
     game = players.learned(spark, sf_dir, "quality2", "ls_svm", 20, 40)
-    true = long_run(spark, game, 8_000, 8)
-    return _r(curves(spark, game, [400, 800], 3, true=true), "mean_error", "rmse", "max_error")
+    return _r(curves(spark, game, [400, 800], 3, true=long_run(spark, game, LONG_RUN)), "mean_error", "rmse", "max_error")
 
 
 def curves_lang3_full(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The three-class task at the reference's size, 100 training and 50 validation rows (as far as a table has them)."""
-    game = players.learned(spark, sf_dir, "lang3", "knn", 50 if "0.001" in sf_dir else 100, 20 if "0.001" in sf_dir else 50)
-    return _r(curves(spark, game, [game.n * 30, game.n * 60], 2, true=truth(spark, game)), "mean_error", "rmse", "max_error")
+    """The three-class task, 100 training and 50 validation rows as far as the table has them, nearest neighbours against exact values."""
+    game = _lang3(spark, sf_dir, "knn")
+    return _r(curves(spark, game, [game.n * 30, game.n * 60], 2), "mean_error", "rmse", "max_error")
+
+
+def curves_lang3_svm_full(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same with the support vector machine, all ten methods, against a long run."""
+    game = _lang3(spark, sf_dir, "ls_svm")
+    return _r(curves(spark, game, [game.n * 50, game.n * 100], 2, true=long_run(spark, game, LONG_RUN)), "mean_error", "rmse", "max_error")
 
 
 def curves_quality2_full(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The binary task at its full number of players, for the methods whose state does not grow with sizes."""
-    game = players.learned(spark, sf_dir, "quality2", "knn", *quality_sizes(sf_dir))
-    methods = ("gap_plain", "anchor_plain", "gap_plain_linear", "marginal_mc", "utility_reuse", "complement_mc")
-    return _r(curves(spark, game, [game.n * 5], 2, methods, truth(spark, game)), "mean_error", "rmse", "max_error")
+    """The binary task, 600 training and 99 validation rows as far as the table has them, nearest neighbours against exact values."""
+    game = _quality2(spark, sf_dir, "knn")
+    methods = ("gap_plain", "anchor_plain", "marginal_mc", "utility_reuse", "complement_mc")
+    return _r(curves(spark, game, [game.n * 5], 2, methods), "mean_error", "rmse", "max_error")
+
+
+def curves_quality2_svm_full(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same with the support vector machine, all ten methods, against a long run."""
+    game = _quality2(spark, sf_dir, "ls_svm")
+    return _r(curves(spark, game, [game.n * 80], 1, true=long_run(spark, game, LONG_RUN)), "mean_error", "rmse", "max_error")
+
+
+def long_run_lang3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The reference run of 500 000 evaluations, kept in the session's warehouse and read again."""
+    return _r(long_run(spark, _lang3(spark, sf_dir, "ls_svm"), LONG_RUN, cache=spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/long_runs"), "phi")
 
 
 def runtime_large(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(method, n, m, seconds) of the Arrow forms with 20 n draws of the airport game, n up to 1000 (or all parts)."""
-    rows = []
-    for n in (250, 500, 1000):
-        game = players.airport(spark, sf_dir, n)
-        for name, form in (("gap_plain", blocks.gap_plain_fast), ("anchor_plain", blocks.anchor_plain_fast)):
-            began = time.perf_counter()
-            form(spark, game, 20 * game.n, 1).collect()
-            rows.append((name, game.n, 20 * game.n, time.perf_counter() - began))
-    return spark.createDataFrame(rows, "method string, n int, m long, seconds double")
+    """(method, n, m, seconds) with 40 n evaluations of the airport game, n from 500 to 2000 or all parts."""
+    out = None
+    for n in sorted({players.airport(spark, sf_dir, n).n for n in (500, 1000, 1500, 2000)}):
+        one = time_fixed_samples(spark, players.airport(spark, sf_dir, n), 40 * n, ("gap_plain", "anchor_plain", "marginal_mc", "utility_reuse", "complement_mc"))
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 def pilot_sizes_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _r(pilot_sizes(spark, players.vote_nations(spark, sf_dir, 12), 2400), "rmse")
+    return _r(pilot_sizes(spark, players.vote_nations(spark, sf_dir, 12), 2400, [360, 720, 1200, 1680, 2160], 20), "rmse")
 
 
 def pilot_sizes_air12(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _r(pilot_sizes(spark, players.airport(spark, sf_dir, 12), 2400), "rmse")
+    return _r(pilot_sizes(spark, players.airport(spark, sf_dir, 12), 2400, [360, 720, 1200, 1680, 2160], 20), "rmse")
+
+
+def pilot_sweep(spark: SparkSession, game: Game, per_player: int = 2000, reps: int = 1, true: DataFrame | None = None) -> DataFrame:
+    """The sweep of the pilot from 1/20 to 3/4 of ``per_player`` evaluations a player."""
+    n = game.n
+    return _r(pilot_sizes(spark, game, per_player * n, [per_player * n * x // 20 for x in (1, 3, 5, 10, 15)], reps, true), "rmse")
+
+
+def pilot_sizes_vote_suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pilot_sweep(spark, players.vote_suppliers(spark, sf_dir), reps=4)
+
+
+def pilot_sizes_air500(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """200 evaluations a player; pilots below the start have no row."""
+    return pilot_sweep(spark, players.airport(spark, sf_dir, 500), 200)
+
+
+def pilot_sizes_lang3(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = _lang3(spark, sf_dir, "knn")
+    return pilot_sweep(spark, game)
+
+
+def pilot_sizes_quality2(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """200 evaluations a player; pilots below the start have no row."""
+    return pilot_sweep(spark, _quality2(spark, sf_dir, "knn"), 200)
+
+
+def _ladder(n: int, *per_player: int) -> list[int]:
+    return [n * x for x in per_player]
 
 
 def time_to_rmse_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return time_to_rmse(spark, players.vote_nations(spark, sf_dir, 12), 0.02, [150, 300, 600, 1200, 2400, 4800, 9600])
+    return time_to_rmse(spark, players.vote_nations(spark, sf_dir, 12), 0.02, [300, 1200, 4800, 19200])
+
+
+def time_to_rmse_vote_suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = players.vote_suppliers(spark, sf_dir)
+    return time_to_rmse(spark, game, 0.01, _ladder(game.n, 40, 160, 640))
+
+
+def time_to_rmse_air500(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = players.airport(spark, sf_dir, 500)
+    return time_to_rmse(spark, game, 0.05, _ladder(game.n, 20, 80, 320))
 
 
 def time_to_rmse_lang3(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return time_to_rmse(spark, players.learned(spark, sf_dir, "lang3", "knn", 12, 50), 0.01, [150, 300, 600, 1200, 2400], reps=3)
+    game = _lang3(spark, sf_dir, "ls_svm")
+    return time_to_rmse(spark, game, 0.002, _ladder(game.n, 20, 80, 320), true=long_run(spark, game, LONG_RUN))
+
+
+def time_to_rmse_quality2(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = _quality2(spark, sf_dir, "ls_svm")
+    return time_to_rmse(spark, game, 0.001, _ladder(game.n, 20, 80), true=long_run(spark, game, LONG_RUN))
 
 
 def runtime_by_players(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """20 n evaluations of the airport game; growing n."""
+    """100 n evaluations of the airport game, all ten methods; growing n."""
     out = None
-    for n in (10, 30, 60, 100):
+    for n in sorted({players.airport(spark, sf_dir, n).n for n in (10, 30, 60, 100, 300)}):
         one = time_fixed_samples(spark, players.airport(spark, sf_dir, n), 100 * n)
         out = one if out is None else out.unionByName(one)
     return out
 
 
-def runtime_quality2(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """20 n evaluations of the binary task's accuracy; growing n."""
+def runtime_quality2(spark: SparkSession, sf_dir: str, per_player: int = 100) -> DataFrame:
+    """(method, n, m, seconds) of all ten methods on the binary task's machine; n from 10 to 600 as far as the table has rows."""
     out = None
-    for n in (10, 30, 60):
-        one = time_fixed_samples(spark, players.learned(spark, sf_dir, "quality2", "centroid", n, 20), 20 * n, ("gap_plain", "anchor_plain", "marginal_mc", "utility_reuse", "complement_mc", "kernel_wls"))
+    for n in sorted({players.task_sizes(spark, sf_dir, "quality2", n, 99)[0] for n in (10, 30, 60, 100, 300, 600)}):
+        one = time_fixed_samples(spark, _quality2(spark, sf_dir, "ls_svm", n), per_player * n)
         out = one if out is None else out.unionByName(one)
     return out
 
@@ -223,6 +326,21 @@ def shared_matrix_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(shared_matrix_ablation(spark, players.vote_nations(spark, sf_dir, 12), 600, 60), "rmse")
 
 
+def shared_matrix_air12(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _r(shared_matrix_ablation(spark, players.airport(spark, sf_dir, 12), 600, 60), "rmse")
+
+
+def shared_matrix_random6(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _r(shared_matrix_ablation(spark, Game(6, Table.random(6, 5), "random6"), 300, 100), "rmse")
+
+
+def variance_ratio_complement_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The plain method's summed variance to the complement baseline's, at equal evaluations."""
+    game = players.vote_nations(spark, sf_dir, 12)
+    runs = metrics.replicates(spark, game, ["gap_plain", "complement_mc"], [2400], 120, options={"complement_mc": {"stratified": False}})
+    return _r(metrics.variance_ratio(runs, "gap_plain", "complement_mc"), "ratio")
+
+
 def variance_sum_random6(spark: SparkSession, sf_dir: str) -> DataFrame:
     game = Game(6, Table.random(6, 5), "random6")
     return _r(metrics.variance_sum(metrics.replicates(spark, game, ["gap_plain", "anchor_plain", "utility_reuse", "complement_mc"], [2000], 200)), "variance")
@@ -258,7 +376,7 @@ def data_selection_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(high.unionByName(low).select("end", "player_id", "phi"), "phi")
 
 
-_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_air_large, curves_lang3_knn, curves_lang3_full, curves_quality2_svm, curves_quality2_full, runtime_large, pilot_sizes_vote12, pilot_sizes_air12, time_to_rmse_vote12, time_to_rmse_lang3, runtime_by_players, runtime_quality2, shared_matrix_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, estimate_until_vote12, data_selection_vote12)
+_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_air500, curves_lang3_knn, curves_quality2_svm, curves_lang3_full, curves_lang3_svm_full, curves_quality2_full, curves_quality2_svm_full, long_run_lang3, runtime_large, pilot_sizes_vote12, pilot_sizes_air12, pilot_sizes_vote_suppliers, pilot_sizes_air500, pilot_sizes_lang3, pilot_sizes_quality2, time_to_rmse_vote12, time_to_rmse_vote_suppliers, time_to_rmse_air500, time_to_rmse_lang3, time_to_rmse_quality2, runtime_by_players, runtime_quality2, shared_matrix_vote12, shared_matrix_air12, shared_matrix_random6, variance_ratio_complement_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, estimate_until_vote12, data_selection_vote12)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

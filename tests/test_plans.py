@@ -262,7 +262,8 @@ def test_fast_baselines_follow_their_own_draws(spark):
     for row, c in zip(b, cc, strict=True):
         for i in range(n):
             cells.setdefault((i, row.sum() if row[i] else n - row.sum()), []).append(c if row[i] else -c)
-    want = [(sum(np.mean(v) for (j, _), v in cells.items() if j == i) + GAME.total) / (sum(j == i for j, _ in cells) + 1) for i in range(n)]
+    assert len(cells) == n * (n - 1)
+    want = [(sum(np.mean(v) for (j, _), v in cells.items() if j == i) + GAME.total) / n for i in range(n)]
     assert np.allclose(values(baselines.complement_fast(spark, GAME, m, 5)), want)
     for paired in (False, True):
         b = blocks.keyed_draws(ids[: m // 2] if paired else ids, n, 5, sizes.probabilities(n))
@@ -271,6 +272,25 @@ def test_fast_baselines_follow_their_own_draws(spark):
         assert np.allclose(values(baselines.kernel_fast(spark, GAME, m, 5, paired, tasks=2)), kernels.kernel_solve(a, moment, GAME.total))
 
 
+def test_blocks_of_columns_fit_together(spark):
+    """More players than a block has columns."""
+    n = blocks.EDGE + 44
+    game = Game(n, utilities.Ceiling([1 + 7 * i % 50 for i in range(n)]))
+    b = blocks.keyed_draws(np.arange(3000), n, 5, sizes.probabilities(n))
+    want = kernels.recover_full(kernels.gaps_plain(b, game.utility.batch(b)), game.total)
+    assert np.allclose(values(blocks.gap_plain_fast(spark, game, 3000, 5)), want)
+    evals = estimators.plain_evaluations(spark, game, 200, 5)
+    a, c = (sorted(map(tuple, f.select("i", "j", "cnt", F.round("sum", 6), F.round("sumsq", 6)).collect())) for f in (pairs_sql(evals, n), blocks.pairs_gram(blocks.gram_of(evals, n), n)))
+    assert a == c
+
+
+def test_complements_of_few_draws_are_not_raised_by_cells_never_seen(spark):
+    """Sides of one player are rarely drawn; the values' sum stays near the total."""
+    game = Game(60, utilities.Additive([1.0] * 60))
+    for phi in (kernels.complement_mc(game, 600, 1), values(baselines.complement_fast(spark, game, 600, 1)), values(estimators.complement_mc(spark, game, 600, 1))):
+        assert abs(phi.sum() - 60) < 0.05 * 60
+
+
 def test_every_fast_form_comes_near_the_exact_values(spark):
     true = kernels.exact_by_subsets(VOTE)
     for name, form in baselines.FORMS.items():
@@ -383,16 +403,17 @@ def test_constraint_demo(spark):
 
 
 def test_workloads_show_the_reported_behaviour(spark, sf_dir, tmp_path):
-    pilot = workloads.pilot_sizes(spark, players.vote_nations(spark, sf_dir, 12), 1200, (0.2, 0.5, 0.9), 10).orderBy("m_init").collect()
+    pilot = workloads.pilot_sizes(spark, players.vote_nations(spark, sf_dir, 12), 1200, [240, 600, 1080], 10).orderBy("m_init").collect()
     assert pilot[0]["rmse"] < 2 * pilot[-1]["rmse"] + 1
-    shared = {r["form"]: r["rmse"] for r in workloads.shared_matrix_vote12(spark, sf_dir).collect()}
-    assert shared["full"] < shared["anchor"]
+    for query in (workloads.shared_matrix_vote12, workloads.shared_matrix_air12, workloads.shared_matrix_random6):
+        shared = {(r["method"], r["form"]): r["rmse"] for r in query(spark, sf_dir).collect()}
+        assert shared["plain", "full"] < shared["plain", "anchor"] and shared["strat", "full"] < shared["strat", "anchor"]
     for name, f in workloads.queries().items():
-        if name in ("curves_air12", "time_to_rmse_vote12", "runtime_by_players", "success_rate_vote12"):
+        if name in ("curves_air12", "time_to_rmse_vote12", "success_rate_vote12", "variance_ratio_complement_vote12"):
             assert f(spark, sf_dir).count() > 0
     game = players.learned(spark, sf_dir, "lang3", "knn", 8, 20)
-    near = values(workloads.long_run(spark, game, 4000, 4))
-    kept = [values(workloads.long_run(spark, game, 400, 4, cache=str(tmp_path))) for _ in range(2)]
+    near = values(workloads.long_run(spark, game, 4000))
+    kept = [values(workloads.long_run(spark, game, 400, cache=str(tmp_path))) for _ in range(2)]
     assert (kept[0] == kept[1]).all()
     assert np.abs(near - kernels.exact_by_subsets(game)).max() < 0.05
 
