@@ -7,6 +7,8 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from fairshare.shipping import ship
+
 #: Fixed value: the white space that separates words.
 WORD_BREAK = "[\\x20\\x09-\\x0D]+"
 WORD = "[^\\x20\\x09-\\x0D]+"
@@ -42,6 +44,7 @@ def drop_path(spark: SparkSession, path: str) -> None:
 
 def saved(df: DataFrame, name: str) -> DataFrame:
     """Writes the rows as Parquet in the shared folder and reads them back: lineage is cut, and a lost executor costs nothing."""
+    ship(df.sparkSession)
     path = scratch_path(df.sparkSession, name)
     df.write.option("compression", "snappy").parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
@@ -101,7 +104,7 @@ def ranked(df: DataFrame, keys: list[str], order: list[Column], out: str, per_ch
 
     Rows are dealt into chunks by a hash of their order columns, so that a chunk has about ``per_chunk`` rows whatever the
     group's size. A chunk is ranked by ``order``; its first rank is the number of rows in earlier chunks. Only one row per chunk
-    is ever sorted by group. ``running`` names further columns: sums over the rows before, in the same order.
+    is ever sorted by group. Rows equal in all order columns share a chunk. ``running`` names further columns: sums over the rows before, in the same order.
     """
     running = running or {}
     chunks = max(1, df.count() // per_chunk)

@@ -17,7 +17,7 @@ The components are those of all links; links inside a component need not all be
 
 Defined cases: null, empty and blank texts have an empty set and link with nothing; texts of fewer than five words have one shingle, the
 whole sequence; rows with equal doc_id are one node, whichever their texts; a null doc_id links with nothing and its component is
-null; an empty table gives no rows; further columns are left aside.
+null; texts are read whole, however long; an empty table gives no rows; further columns are left aside.
 """
 
 from __future__ import annotations

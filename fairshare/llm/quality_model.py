@@ -7,7 +7,7 @@ the classes' Mahalanobis log densities, plus the log odds of the classes, throug
 
 Defined cases: null or empty text has all-zero statistics and still gets a score; training rows with null label or no document are
 left out; a document labelled more than once counts by its lowest label; without rows of both classes every score is the
-share of label 1 (0.5 without any); repeated rows are scored each; further columns are left aside.
+share of label 1 (0.5 without any); repeated rows are scored each; texts are measured whole, however long; further columns are left aside.
 """
 
 from __future__ import annotations

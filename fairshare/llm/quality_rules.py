@@ -7,7 +7,8 @@ the sequence, so that no correction is needed within a rule. Between rules and s
 
 Defined cases: null or empty text has no words and fails the base rules; a null stratum is a stratum of its own; a stratum
 without labels keeps whatever passes the base rules; repeated rows are judged alike; labels of unknown documents are unused;
-a document labelled more than once counts by its lowest label; further columns are carried through.
+a document labelled more than once counts by its lowest label; texts are read whole, however long;
+further columns are carried through.
 """
 
 from __future__ import annotations

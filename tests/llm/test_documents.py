@@ -191,6 +191,54 @@ def test_classifier_learns_and_scores_everything(spark, docs, empty):
     assert all(r.score == 0.5 for r in quality_model.quality_scores(docs, labels.where("false")).collect())
 
 
+def plain_statistics(text):
+    """The statistics of a text, by loops and dictionaries."""
+    import math
+
+    raw = (text or "").encode()
+    if not raw:
+        return [0.0] * 19
+    n, share = len(raw), lambda keep: math.sqrt(sum(1 for b in raw if keep(b)) / len(raw))
+    words = [w for w in cases.words(text)]
+    lines = [x for x in raw.split(b"\n") if x.strip()]
+    out = [math.log(1 + n), math.log(1 + len(words)) if words else 0.0]
+    out += [share(lambda b: chr(b) in "#*$%&|<>"), share(lambda b: chr(b) in "!\"'()+,-./:;=?@[\\]^_`{}~"), share(lambda b: 48 <= b <= 57), share(lambda b: 65 <= b <= 90), share(lambda b: b in (9, 10, 11, 12, 13, 32)), share(lambda b: b == 10), share(lambda b: b >= 128)]
+    out.append(-sum(c / n * math.log(c / n) for c in Counter(raw).values()))
+    if not words:
+        return out + [0.0] * 9
+    sizes = [len(w.encode()) for w in words]
+    mean = sum(sizes) / len(sizes)
+    triples = list(zip(words, words[1:], words[2:]))
+    out += [math.log(mean), math.log(1 + math.sqrt(sum((x - mean) ** 2 for x in sizes) / len(sizes))), math.log(max(sizes)), math.log(len(set(words)) / len(words)), math.sqrt(max(Counter(words).values()) / len(words))]
+    out += [math.sqrt(1 - len(set(triples)) / len(triples)) if triples else 0.0, math.sqrt(1 - len(set(lines)) / len(lines)) if lines else 0.0]
+    return out + [math.sqrt(sum(1 for w in words if set(w) & set("#*$%&|<>")) / len(words)), math.log(1 + n / max(1, len(lines)))]
+
+
+def test_classifier_equals_brute_force(spark):
+    """The whole query in plain numpy: statistics, classes' shrunk covariances, log-density differences, fold, prediction."""
+    rows = [(i, cases.text(i, 30 + i % 60) + "\n" * (i % 3) + ("A line again\n" * (i % 5) if i % 7 else ""), "en", "a") for i in range(160)]
+    rows += [(500 + i, "#*$ 12 %% Straße\n" * (5 + i % 20) + cases.text(i, 5 + i % 9), "de", "b") for i in range(70)] + [(900, None, "en", "a"), (901, "", None, None), (902, " \n ", "en", "a"), (903, "word " * 20_000, "en", "a")]
+    marks = [(i, 1 if i < 500 else 0) for i, *_ in rows if i % 11 and i < 900] + [(3, 0), (7777, 1), (None, 1), (900, None)]
+    found = {r.doc_id: r for r in quality_model.quality_scores(cases.frame(spark, rows), spark.createDataFrame(marks, "doc_id long, quality int")).collect()}
+    label = {}
+    for i, q in marks:
+        if i is not None and q is not None:
+            label[i] = min(q, label.get(i, 1))
+    x = {i: np.array(plain_statistics(t)) for i, t, *_ in rows}
+    held = {i: zlib.crc32(str(i).encode()) % 5 == 0 for i in x}
+    own = [np.array([x[i] for i in x if label.get(i) == c and not held[i]]) for c in (0, 1)]
+    cov = [np.cov(v.T, bias=True) for v in own]
+    pooled = sum(len(v) * c for v, c in zip(own, cov, strict=True)) / sum(map(len, own))
+    shrunk = [0.95 * (0.5 * c + 0.5 * pooled) + 0.05 * np.diag(np.maximum(np.diag(pooled), 1e-6)) for c in cov]
+    for i, v in x.items():
+        density = [-0.5 * (v - o.mean(0)) @ np.linalg.solve(c, v - o.mean(0)) - 0.5 * np.linalg.slogdet(c)[1] for o, c in zip(own, shrunk, strict=True)]
+        z = np.clip(0.5 * (density[1] - density[0] + np.log(len(own[1]) / len(own[0]))), -40, 40)
+        score = 1 / (1 + np.exp(-z))
+        assert abs(found[i].score - score) < 1e-6, (i, found[i].score, score)
+        assert found[i].held_out == held[i] and (abs(score - 0.3) < 1e-6 or found[i].predicted == int(score >= 0.3))
+    assert len(found) == len(rows)
+
+
 def test_scores_ignore_held_out_labels(spark, docs):
     rows = [(i, cases.text(i, 40 + i % 9) if i % 3 else "## " * 30, "en", "a") for i in range(120)]
     labels = [(i, 1 if i % 3 else 0, 0) for i in range(120)]
