@@ -7,7 +7,12 @@
 4. mixing: sources are taken to their target weights, documents whole and as often as the mix says;
 5. packing: what is left becomes sequences of at most 1024 tokens; rows are its pieces.
 
-All stages but the last return the columns of documents; n_chars follows the text. Null doc_ids are kept by the second stage.
+All stages but the last return the columns of documents, whatever further columns there are; n_chars follows the text.
+
+Defined cases: null and empty texts fail the first stage's base rules (given straight to a later stage they are empty, link with nothing,
+keep all of nothing, are taken by no mix, and pack as the end token alone); null doc_ids link with nothing and are kept by the second stage;
+rows of one doc_id are one node there and go or stay together; repeated rows count each elsewhere; texts are read whole, however long;
+ties go to the smaller doc_id; empty tables give empty tables.
 """
 
 from __future__ import annotations
