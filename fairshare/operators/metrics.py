@@ -172,9 +172,9 @@ def influence_se(evals: DataFrame, game: Game) -> DataFrame:
 
 
 def rank_corr(est: DataFrame, truth: DataFrame, top: int = 5) -> DataFrame:
-    """Spearman correlation of the two orders, and how many of the top players agree."""
+    """Spearman correlation of the two orders, and how many of the top players agree; values equal to 12 decimals tie, and go by player."""
     both = est.join(truth.select("player_id", F.col("phi").alias("_true")), "player_id")
-    by = lambda c: Window.orderBy(F.desc(c), "player_id")  # noqa: E731  one row per player
+    by = lambda c: Window.orderBy(F.desc(F.round(c, 12)), "player_id")  # noqa: E731  one row per player
     ranked = both.select(F.rank().over(by("phi")).cast("double").alias("a"), F.rank().over(by("_true")).cast("double").alias("b"))
     return ranked.agg(F.corr("a", "b").alias("spearman"), F.sum(((F.col("a") <= top) & (F.col("b") <= top)).cast("long")).alias("top_agree"))
 

@@ -365,6 +365,11 @@ SELECT l_suppkey, round(sum(1e0 / d), 6) AS phi FROM f JOIN d USING (l_partkey)
         f"SELECT '{k}' AS method, round(avg(abs(e.phi - x.phi)), 9) AS mean_error, round(sqrt(avg((e.phi - x.phi) * (e.phi - x.phi))), 9) AS rmse, round(max(abs(e.phi - x.phi)), 9) AS max_error FROM ({text}) e JOIN x USING (player_id)"
         for k, text in fine.items()
     )
+    out |= {f"influence_se_{game}": q.influence_se(game, M, SEED) for game in ("vote12", "vote25")}
+    out["rank_corr_vote12"] = q.rank_corr(out["gap_strat_vote12"], out["exact_subsets_vote12"])
+    out["rank_corr_vote25"] = q.rank_corr(out["gap_plain_vote25"], out["exact_voting_vote25"])
+    out["matrix_check_vote25"] = q.matrix_check("vote25", M, SEED)
+    out["efficiency_gap_reuse_vote25"] = f"WITH e AS ({out['utility_reuse_vote25'].replace(', 9) AS phi', ', 15) AS phi')}) SELECT round(sum(phi) - 1, 9) + 0e0 AS residual FROM e"
     out["state_cells"] = "SELECT method, n::INTEGER AS n, (CASE method WHEN 'gap_plain' THEN 3 * n * n WHEN 'gap_strat' THEN n * (n - 1) WHEN 'anchor_plain' THEN 4 * n ELSE 4 * n * (n - 1) END)::BIGINT AS sent FROM (VALUES ('gap_plain'), ('gap_strat'), ('anchor_plain'), ('anchor_strat')) m(method), (VALUES (12), (40), (80)) s(n)"
     out["cover_cost"] = "SELECT n::INTEGER AS n, cost::BIGINT AS cost, round(4 * n * ln(n), 9) AS four_n_ln_n FROM (VALUES " + ", ".join(f"({n}, {cover.cover_cost(n)})" for n in (6, 10, 12, 25)) + ") v(n, cost)"
     out["pair_stats_gram_vote12"] = out["pair_stats_vote12"]

@@ -301,6 +301,23 @@ UNION ALL SELECT 'diagonal', 0e0
 UNION ALL SELECT 'triangle', round(max(abs(y.gap - x.gap - z.gap)), 9) + 0e0 FROM g x JOIN g y ON x.i = y.i AND x.j < y.j JOIN g z ON z.i = x.j AND z.j = y.j"""
 
 
+def influence_se(game: str, m: int, seed: int) -> str:
+    """Values of the plain method, and standard errors from each draw's influence on them."""
+    n = UTILITY[game][2]
+    return f"""{draws(game, m, seed)}, {pairs()},
+x AS (SELECT a.t, a.id, sum(CASE WHEN a.b = 1 THEN (u - f.s / f.n) / (f.n / {m}e0) ELSE (r.s / r.n - u) / (r.n / {m}e0) END) / {n} AS x
+  FROM mem a JOIN mem b ON a.t = b.t AND a.b <> b.b JOIN ev ON ev.t = a.t LEFT JOIN acc f ON f.i = a.id AND f.j = b.id LEFT JOIN acc r ON r.i = b.id AND r.j = a.id GROUP BY 1, 2),
+z AS (SELECT id, sqrt(greatest(sum(x * x) / {m} - (sum(x) / {m}) * (sum(x) / {m}), 0) / {m}) AS se FROM x GROUP BY id)
+SELECT players.id AS player_id, round((coalesce((SELECT sum(s / n) FROM acc WHERE i = players.id), 0) - coalesce((SELECT sum(s / n) FROM acc WHERE j = players.id), 0) + {TOTAL[game]}) / {n}, 9) AS phi, round(se, 9) AS se FROM players JOIN z USING (id)"""
+
+
+def rank_corr(estimate: str, truth: str, top: int = 5) -> str:
+    fine = lambda t: t.replace(", 9) AS phi", ", 15) AS phi")
+    return f"""WITH e AS ({fine(estimate)}), x AS ({fine(truth)}),
+r AS (SELECT rank() OVER (ORDER BY round(e.phi, 12) DESC, e.player_id)::DOUBLE AS a, rank() OVER (ORDER BY round(x.phi, 12) DESC, e.player_id)::DOUBLE AS b FROM e JOIN x USING (player_id))
+SELECT round(corr(a, b), 9) AS spearman, sum((a <= {top} AND b <= {top})::INTEGER)::BIGINT AS top_agree FROM r"""
+
+
 def coverage_estimate(n: int, m: int, seed: int) -> str:
     """The plain method where a coalition's worth is the number of parts that its suppliers ship."""
     PLAYERS["cover"] = f"SELECT range::INTEGER AS id, 0 AS w FROM range({n})"

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from functools import lru_cache
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -363,6 +364,23 @@ def success_rate_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(metrics.success_rate(runs, exact.by_subsets(spark, game), 0.02), "rate")
 
 
+def variance_ratio_random6(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = Game(6, Table.random(6, 5), "random6")
+    return _r(metrics.variance_ratio(metrics.replicates(spark, game, ["gap_plain", "utility_reuse"], [2000], 200), "gap_plain", "utility_reuse"), "ratio")
+
+
+def success_rate_random6(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = Game(6, Table.random(6, 5), "random6")
+    runs = metrics.replicates(spark, game, ["gap_plain", "gap_strat"], [400], 500)
+    return _r(metrics.success_rate(runs, exact.by_subsets(spark, game), 0.02), "rate")
+
+
+def error_curves_random6(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = Game(6, Table.random(6, 5), "random6")
+    runs = metrics.replicates(spark, game, ["gap_plain", "gap_strat"], [400], 500)
+    return _r(metrics.error_curves(runs, exact.by_subsets(spark, game)), "mean_error", "rmse", "max_error")
+
+
 def estimate_until_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     out, m = blocks.estimate_until(spark, players.vote_nations(spark, sf_dir, 12), 0.02, 1024, 8192)
     return _r(out.withColumn("m", F.lit(m)), "phi", "se")
@@ -376,17 +394,38 @@ def data_selection_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(high.unionByName(low).select("end", "player_id", "phi"), "phi")
 
 
-_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_air500, curves_lang3_knn, curves_quality2_svm, curves_lang3_full, curves_lang3_svm_full, curves_quality2_full, curves_quality2_svm_full, long_run_lang3, runtime_large, pilot_sizes_vote12, pilot_sizes_air12, pilot_sizes_vote_suppliers, pilot_sizes_air500, pilot_sizes_lang3, pilot_sizes_quality2, time_to_rmse_vote12, time_to_rmse_vote_suppliers, time_to_rmse_air500, time_to_rmse_lang3, time_to_rmse_quality2, runtime_by_players, runtime_quality2, shared_matrix_vote12, shared_matrix_air12, shared_matrix_random6, variance_ratio_complement_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, estimate_until_vote12, data_selection_vote12)
+_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_air500, curves_lang3_knn, curves_quality2_svm, curves_lang3_full, curves_lang3_svm_full, curves_quality2_full, curves_quality2_svm_full, long_run_lang3, runtime_large, pilot_sizes_vote12, pilot_sizes_air12, pilot_sizes_vote_suppliers, pilot_sizes_air500, pilot_sizes_lang3, pilot_sizes_quality2, time_to_rmse_vote12, time_to_rmse_vote_suppliers, time_to_rmse_air500, time_to_rmse_lang3, time_to_rmse_quality2, runtime_by_players, runtime_quality2, shared_matrix_vote12, shared_matrix_air12, shared_matrix_random6, variance_ratio_complement_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, variance_ratio_random6, success_rate_random6, error_curves_random6, estimate_until_vote12, data_selection_vote12)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in _OWN}
 
 
+@lru_cache(maxsize=4)
+def _replicates_as_values(methods: tuple[str, ...], m: int, reps: int) -> str:
+    """CTEs for the game of random utilities: runs (method, m, rep, player_id, phi) of the array forms, and the exact values."""
+    game = Game(6, Table.random(6, 5), "random6")
+    rows = (f"('{k}', {m}, {rep}, {i}, {float(x)!r}::DOUBLE)" for k in methods for rep in range(reps) for i, x in enumerate(kernels.METHODS[k](game, m, 1_000_003 + rep)))
+    true = ", ".join(f"({i}, {float(x)!r}::DOUBLE)" for i, x in enumerate(kernels.exact_by_subsets(game)))
+    return f"WITH runs(method, m, rep, player_id, phi) AS (VALUES {', '.join(rows)}), truth(player_id, phi) AS (VALUES {true})"
+
+
 def oracle_sql() -> dict[str, str]:
     from fairshare import sqltext
 
     plain = sqltext.gap_plain("vote12", 3000, 11).replace(", 9) AS phi", ", 12) AS phi")
-    return {"data_selection_vote12": f"""WITH e AS ({plain})
+    four = _replicates_as_values(("gap_plain", "anchor_plain", "utility_reuse", "complement_mc"), 2000, 200)
+    two = _replicates_as_values(("gap_plain", "gap_strat"), 400, 500)
+    spread = "v AS (SELECT method, m, sum(w) AS variance FROM (SELECT method, m, player_id, var_samp(phi) AS w FROM runs GROUP BY 1, 2, 3) GROUP BY 1, 2)"
+    each = "e AS (SELECT method, m, rep, avg(abs(r.phi - t.phi)) AS mean_error, sqrt(avg((r.phi - t.phi) * (r.phi - t.phi))) AS rmse, max(abs(r.phi - t.phi)) AS max_error FROM runs r JOIN truth t USING (player_id) GROUP BY 1, 2, 3)"
+    return {
+        "variance_sum_random6": f"{four}, {spread} SELECT method, m::BIGINT AS m, round(variance, 9) AS variance FROM v",
+        "variance_ratio_random6": f"{four}, {spread} SELECT a.m::BIGINT AS m, round(a.variance / b.variance, 9) AS ratio FROM v a JOIN v b ON a.m = b.m AND a.method = 'gap_plain' AND b.method = 'utility_reuse'",
+        "bias_random6": f"""{two}, p AS (SELECT method, m, player_id, avg(phi) AS mean, stddev_samp(phi) AS sd, count(*) AS reps FROM runs GROUP BY 1, 2, 3)
+SELECT method, m::BIGINT AS m, player_id::INTEGER AS player_id, round(mean - t.phi, 9) AS bias, round((mean - t.phi) / (sd / sqrt(reps)), 9) AS z FROM p JOIN truth t USING (player_id)""",
+        "success_rate_random6": f"{two}, {each} SELECT method, m::BIGINT AS m, round(avg(CASE WHEN rmse <= 0.02 THEN 1e0 ELSE 0e0 END), 9) AS rate FROM e GROUP BY 1, 2",
+        "error_curves_random6": f"{two}, {each} SELECT method, m::BIGINT AS m, round(avg(mean_error), 9) AS mean_error, round(avg(rmse), 9) AS rmse, round(avg(max_error), 9) AS max_error FROM e GROUP BY 1, 2",
+        "data_selection_vote12": f"""WITH e AS ({plain})
 SELECT 'top' AS "end", player_id, round(phi, 9) AS phi FROM (SELECT * FROM e ORDER BY phi DESC, player_id LIMIT 3)
-UNION ALL SELECT 'bottom', player_id, round(phi, 9) FROM (SELECT * FROM e ORDER BY phi, player_id LIMIT 3)"""}
+UNION ALL SELECT 'bottom', player_id, round(phi, 9) FROM (SELECT * FROM e ORDER BY phi, player_id LIMIT 3)""",
+    }
