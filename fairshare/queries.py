@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from fairshare import sqltext, surface, workloads
 from fairshare.functions.utilities import Additive, Affine
-from fairshare.operators import blocks, estimators, exact, matrix, metrics, theory
+from fairshare.operators import baselines, blocks, estimators, exact, matrix, metrics, theory
 from fairshare.operators.accumulate import pairs_sql
 from fairshare.operators.evaluate import distinct_evaluations, evaluate
 from fairshare.plans import allocate, cover
@@ -197,6 +197,15 @@ def anchor_plain_fast_air(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _phi(blocks.anchor_plain_fast(spark, players.airport(spark, sf_dir, 200), 20_000, SEED))
 
 
+def anchor_strat_fast_air(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _phi(blocks.anchor_strat_fast(spark, players.airport(spark, sf_dir, 60), 20_000, SEED))
+
+
+def _fast_air(name: str, n: int, m: int):
+    """A fast form on the airport game."""
+    return lambda s, d: _phi(baselines.FORMS[name](s, players.airport(s, d, n), m, SEED))
+
+
 def learned_query(method: str, task: str, kind: str, m: int):
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         game = players.learned(spark, sf_dir, task, kind, *workloads.small_sizes(task))
@@ -292,8 +301,11 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "gap_adaptive_quality2_knn": learned_query("gap_adaptive", "quality2", "knn", 3000),
         "gap_plain_quality2_svm": learned_query("gap_plain", "quality2", "svm", 300),
     }
-    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_voting_vote25, state_cells, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, gap_adaptive_fast_air, anchor_plain_fast_air, coverage_estimate_parts, session_estimate_types, errors_vote25, matrix_check_vote25, influence_se_vote25, rank_corr_vote25, efficiency_gap_reuse_vote25, coverage_estimate_all)
+    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_voting_vote25, state_cells, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, gap_adaptive_fast_air, anchor_plain_fast_air, anchor_strat_fast_air, coverage_estimate_parts, session_estimate_types, errors_vote25, matrix_check_vote25, influence_se_vote25, rank_corr_vote25, efficiency_gap_reuse_vote25, coverage_estimate_all)
     found |= {f.__name__: f for f in own}
+    fast = {"marginal_fast_air": "marginal_mc", "reuse_fast_air": "utility_reuse", "complement_fast_air": "complement_mc", "kernel_fast_air": "kernel_wls", "kernel_paired_fast_air": "kernel_wls_paired"}
+    found |= {k: _fast_air(v, 200, 20_000) for k, v in fast.items()}
+    found |= {"gap_plain_fast_air500": _fast_air("gap_plain", 500, 50_000), "gap_strat_fast_air500": _fast_air("gap_strat", 500, 50_000)}
     found |= {f"{k}_{game}": _estimate(k, game, **o) for game in ("vote25", "types6", "regions") for k, o in WHOLE.items()}
     found |= workloads.queries() | surface.queries()
 
