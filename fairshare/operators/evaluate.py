@@ -23,8 +23,8 @@ def matrix_of(lists: pa.Array, n: int) -> np.ndarray:
     return inside
 
 
-def evaluate(draws: DataFrame, game: Game, dedupe: bool = False, players: int | None = None) -> DataFrame:
-    """Adds ``u``. ``dedupe`` evaluates each distinct coalition once and joins it back; ``players`` drops members from there on (dummies)."""
+def evaluate(draws: DataFrame, game: Game, dedupe: bool = True, players: int | None = None) -> DataFrame:
+    """Adds ``u``. A black box is asked once for each distinct coalition, and its answers are joined back, unless ``dedupe`` is off; ``players`` drops members from there on (dummies)."""
     members = F.col("members") if players is None else F.filter("members", lambda i: i < players)
     expression = game.utility.column(members) if game.n <= MOST_LITERALS else None
     if expression is not None:
