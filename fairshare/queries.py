@@ -78,6 +78,10 @@ def exact_voting_suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _phi(exact.voting(spark, players.vote_suppliers(spark, sf_dir)))
 
 
+def exact_voting_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _phi(exact.voting(spark, players.vote_parts(spark, sf_dir)))
+
+
 def exact_voting_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _phi(exact.voting(spark, GAMES["vote12"](spark, sf_dir)))
 
@@ -301,7 +305,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "gap_adaptive_quality2_knn": learned_query("gap_adaptive", "quality2", "knn", 3000),
         "gap_plain_quality2_svm": learned_query("gap_plain", "quality2", "svm", 300),
     }
-    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_vote12, exact_voting_vote25, state_cells, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, gap_adaptive_fast_air, anchor_plain_fast_air, anchor_strat_fast_air, coverage_estimate_parts, session_estimate_types, errors_vote25, matrix_check_vote25, influence_se_vote25, rank_corr_vote25, efficiency_gap_reuse_vote25, coverage_estimate_all)
+    own = (exact_gap_matrix_types6, exact_gap_strata_types6, exact_airport_parts, exact_voting_suppliers, exact_voting_parts, exact_voting_vote12, exact_voting_vote25, state_cells, exact_coverage_parts, exact_sessions_types, exact_knn_quality, recover_forms_vote12, gap_fixed_vote12, kernel_moments_vote12, kernel_moments_paired_vote12, pair_stats_vote12, pair_stats_gram_vote12, updates_per_eval_vote12, eval_counts_vote12, errors_gap_plain_vote12, matrix_check_vote12, influence_se_vote12, rank_corr_vote12, efficiency_gap_reuse_vote12, cover_cost, constraint_demo, gap_plain_fast_air, gap_strat_fast_air, gap_adaptive_fast_air, anchor_plain_fast_air, anchor_strat_fast_air, coverage_estimate_parts, session_estimate_types, errors_vote25, matrix_check_vote25, influence_se_vote25, rank_corr_vote25, efficiency_gap_reuse_vote25, coverage_estimate_all)
     found |= {f.__name__: f for f in own}
     fast = {"marginal_fast_air": "marginal_mc", "reuse_fast_air": "utility_reuse", "complement_fast_air": "complement_mc", "kernel_fast_air": "kernel_wls", "kernel_paired_fast_air": "kernel_wls_paired"}
     found |= {k: _fast_air(v, 200, 20_000) for k, v in fast.items()}
@@ -371,6 +375,7 @@ SELECT l_suppkey, round(sum(1e0 / d), 6) AS phi FROM f JOIN d USING (l_partkey)
     out |= {f"{k}_{game}": f(game, M, SEED) for k, f in whole.items() for game in ("vote25", "types6")}
     out["exact_voting_vote25"] = q.voting(q.PLAYERS["vote25"])
     out["exact_voting_suppliers"] = q.voting(f"SELECT key AS id, w FROM ({q.SUPPLIERS})")
+    out["exact_voting_parts"] = q.voting("SELECT p_partkey AS id, p_size AS w FROM part WHERE p_partkey < 51")
     out["exact_combined_types6"] = q.exact("mix6")
     fine = {k: out[f"{k}_vote25"].replace(", 9) AS phi", ", 15) AS phi") for k in whole}
     out["errors_vote25"] = f"WITH x AS ({out['exact_voting_vote25'].replace(', 9) AS phi', ', 15) AS phi')}) " + " UNION ALL ".join(

@@ -46,6 +46,12 @@ def vote_suppliers(spark: SparkSession, sf_dir: str, n: int = 51) -> Game:
     return Game(len(rows), Vote([r["weight"] for r in rows]), f"vote_suppliers{n}", tuple(str(r["l_suppkey"]) for r in rows))
 
 
+def vote_parts(spark: SparkSession, sf_dir: str, n: int = 51) -> Game:
+    """Parts as voters, weighing their size (1 to 50): a game whose weights are far apart."""
+    rows = sorted(_collected(part_costs(spark, sf_dir, n)), key=lambda r: r["player_id"])
+    return Game(len(rows), Vote([r["cost"] for r in rows]), f"vote_parts{n}", tuple(str(r["player_id"]) for r in rows))
+
+
 def part_costs(spark: SparkSession, sf_dir: str, n: int | None = None) -> DataFrame:
     parts = read(spark, sf_dir, "part")
     parts = parts if n is None else parts.where(F.col("p_partkey") < n)

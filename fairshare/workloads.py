@@ -175,6 +175,12 @@ def curves_vote_suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(curves(spark, game, [game.n * x for x in (40, 100, 200, 400)], 8), "mean_error", "rmse", "max_error")
 
 
+def curves_vote_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Voting with 51 players of weights from 1 to 50, all ten methods."""
+    game = players.vote_parts(spark, sf_dir)
+    return _r(curves(spark, game, [game.n * x for x in (40, 100, 200, 400)], 8), "mean_error", "rmse", "max_error")
+
+
 def curves_air500(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The airport game with 500 players (as many as there are, on a small table), all ten methods."""
     game = players.airport(spark, sf_dir, 500)
@@ -262,6 +268,10 @@ def pilot_sizes_vote_suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pilot_sweep(spark, players.vote_suppliers(spark, sf_dir), reps=4)
 
 
+def pilot_sizes_vote_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pilot_sweep(spark, players.vote_parts(spark, sf_dir), reps=4)
+
+
 def pilot_sizes_air500(spark: SparkSession, sf_dir: str) -> DataFrame:
     """200 evaluations a player; pilots below the start have no row."""
     return pilot_sweep(spark, players.airport(spark, sf_dir, 500), 200)
@@ -290,6 +300,11 @@ def time_to_rmse_vote_suppliers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return time_to_rmse(spark, game, 0.01, _ladder(game.n, 40, 160, 640))
 
 
+def time_to_rmse_vote_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    game = players.vote_parts(spark, sf_dir)
+    return time_to_rmse(spark, game, 0.005, _ladder(game.n, 40, 160, 640))
+
+
 def time_to_rmse_air500(spark: SparkSession, sf_dir: str) -> DataFrame:
     game = players.airport(spark, sf_dir, 500)
     return time_to_rmse(spark, game, 0.05, _ladder(game.n, 20, 80, 320))
@@ -394,7 +409,7 @@ def data_selection_vote12(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _r(high.unionByName(low).select("end", "player_id", "phi"), "phi")
 
 
-_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_air500, curves_lang3_knn, curves_quality2_svm, curves_lang3_full, curves_lang3_svm_full, curves_quality2_full, curves_quality2_svm_full, long_run_lang3, runtime_large, pilot_sizes_vote12, pilot_sizes_air12, pilot_sizes_vote_suppliers, pilot_sizes_air500, pilot_sizes_lang3, pilot_sizes_quality2, time_to_rmse_vote12, time_to_rmse_vote_suppliers, time_to_rmse_air500, time_to_rmse_lang3, time_to_rmse_quality2, runtime_by_players, runtime_quality2, shared_matrix_vote12, shared_matrix_air12, shared_matrix_random6, variance_ratio_complement_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, variance_ratio_random6, success_rate_random6, error_curves_random6, estimate_until_vote12, data_selection_vote12)
+_OWN = (curves_vote12, curves_air12, curves_vote_suppliers, curves_vote_parts, curves_air500, curves_lang3_knn, curves_quality2_svm, curves_lang3_full, curves_lang3_svm_full, curves_quality2_full, curves_quality2_svm_full, long_run_lang3, runtime_large, pilot_sizes_vote12, pilot_sizes_air12, pilot_sizes_vote_suppliers, pilot_sizes_vote_parts, pilot_sizes_air500, pilot_sizes_lang3, pilot_sizes_quality2, time_to_rmse_vote12, time_to_rmse_vote_suppliers, time_to_rmse_vote_parts, time_to_rmse_air500, time_to_rmse_lang3, time_to_rmse_quality2, runtime_by_players, runtime_quality2, shared_matrix_vote12, shared_matrix_air12, shared_matrix_random6, variance_ratio_complement_vote12, variance_sum_random6, variance_ratio_vote12, bias_random6, success_rate_vote12, variance_ratio_random6, success_rate_random6, error_curves_random6, estimate_until_vote12, data_selection_vote12)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
