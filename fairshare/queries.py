@@ -387,6 +387,17 @@ SELECT l_suppkey, round(sum(1e0 / d), 6) AS phi FROM f JOIN d USING (l_partkey)
     out["rank_corr_vote25"] = q.rank_corr(out["gap_plain_vote25"], out["exact_voting_vote25"])
     out["matrix_check_vote25"] = q.matrix_check("vote25", M, SEED)
     out["efficiency_gap_reuse_vote25"] = f"WITH e AS ({out['utility_reuse_vote25'].replace(', 9) AS phi', ', 15) AS phi')}) SELECT round(sum(phi) - 1, 9) + 0e0 AS residual FROM e"
+    air = {
+        "gap_plain_fast_air": (q.gap_plain, "pair", 0, 1), "anchor_plain_fast_air": (q.anchor_plain, "pair", 0, 1), "reuse_fast_air": (q.utility_reuse, "pair_plus", 1, 1),
+        "complement_fast_air": (q.complement_mc, "uniform", 0, 2), "kernel_fast_air": (q.kernel_wls, "pair", 0, 1), "kernel_paired_fast_air": (lambda *a: q.kernel_wls(*a, True), "pair", 0, 2),
+    }
+    out |= {k: q.of_keyed(f("air200", 20_000, SEED), "air200", 20_000 // each, SEED, law, extra) for k, (f, law, extra, each) in air.items()}
+    out["gap_plain_fast_air500"] = q.of_keyed(q.gap_plain("air500", 50_000, SEED), "air500", 50_000, SEED)
+    out["marginal_fast_air"] = q.fast_marginal("air200", 20_000, SEED)
+    out["gap_strat_fast_air"] = q.fast_strat("air60", 20_000, SEED)
+    out["anchor_strat_fast_air"] = q.fast_anchor_strat("air60", 20_000, SEED)
+    out["stream_values_vote12"] = q.of_keyed(q.gap_plain("vote12", 1500, 5), "vote12", 1500, 5)
+    out["source_coalitions"] = q.keyed("vote12", 2000, 3) + " SELECT k::INTEGER AS k, count(*) AS n FROM ev GROUP BY k"
     out["state_cells"] = "SELECT method, n::INTEGER AS n, (CASE method WHEN 'gap_plain' THEN 3 * n * n WHEN 'gap_strat' THEN n * (n - 1) WHEN 'anchor_plain' THEN 4 * n ELSE 4 * n * (n - 1) END)::BIGINT AS sent FROM (VALUES ('gap_plain'), ('gap_strat'), ('anchor_plain'), ('anchor_strat')) m(method), (VALUES (12), (40), (80)) s(n)"
     out["cover_cost"] = "SELECT n::INTEGER AS n, cost::BIGINT AS cost, round(4 * n * ln(n), 9) AS four_n_ln_n FROM (VALUES " + ", ".join(f"({n}, {cover.cover_cost(n)})" for n in (6, 10, 12, 25)) + ") v(n, cost)"
     out["pair_stats_gram_vote12"] = out["pair_stats_vote12"]

@@ -12,6 +12,8 @@ PLAYERS = {
     "mix6": "SELECT (row_number() OVER (ORDER BY p_type) - 1)::INTEGER AS id, w FROM (SELECT p_type, count(*) AS w FROM part GROUP BY p_type)",
     "regions": "SELECT n_regionkey::INTEGER AS id, sum(round(o_totalprice * 100)::BIGINT) AS w FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY 1",
 }
+for _n in (60, 200, 500):
+    PLAYERS[f"air{_n}"] = f"SELECT p_partkey::INTEGER AS id, p_size AS w FROM part WHERE p_partkey < {_n}"
 #: (utility of the rows of one coalition with w and b, utility of the empty one, number of players)
 UTILITY = {
     "vote12": ("CASE WHEN 2 * sum(w * b) >= (SELECT sum(w) FROM players) THEN 1e0 ELSE 0e0 END", "0e0", 12),
@@ -23,6 +25,10 @@ UTILITY = {
 }
 TOTAL = {"vote12": "1e0", "vote25": "1e0", "types6": "1e0", "air12": "(SELECT max(w)::DOUBLE FROM players)", "regions": "(SELECT sum(w)::DOUBLE FROM players)"}
 
+for _n in (60, 200, 500):
+    UTILITY[f"air{_n}"] = ("max(w * b)::DOUBLE", "0e0", _n)
+    TOTAL[f"air{_n}"] = "(SELECT max(w)::DOUBLE FROM players)"
+
 
 def everything(game: str) -> str:
     """CTEs: players, and values of all coalitions: v(mask, k, u)."""
@@ -318,6 +324,100 @@ r AS (SELECT rank() OVER (ORDER BY round(e.phi, 12) DESC, e.player_id)::DOUBLE A
 SELECT round(corr(a, b), 9) AS spearman, sum((a <= {top} AND b <= {top})::INTEGER)::BIGINT AS top_agree FROM r"""
 
 
+_LOW = "4294967295::UBIGINT"
+
+
+def _mixed(source: str, column: str, keep: str) -> str:
+    """``keep`` and x: the 64-bit mixing of ``column``, as the keyed draws do it, in halves of 32 bits so that no product overflows."""
+    text = f"SELECT {keep}, {column} AS x FROM {source}"
+    for shift, by in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        low, high = f"{by & 0xFFFFFFFF}::UBIGINT", f"{by >> 32}::UBIGINT"
+        text = f"SELECT {keep}, y & {_LOW} AS l, y >> 32 AS h FROM (SELECT {keep}, xor(x, x >> {shift}) AS y FROM ({text}))"
+        text = f"SELECT {keep}, l * {low} AS p, ((h * {low}) & {_LOW}) + ((l * {high}) & {_LOW}) AS q FROM ({text})"
+        text = f"SELECT {keep}, ((((p >> 32) + q) & {_LOW}) << 32) | (p & {_LOW}) AS x FROM ({text})"
+    return f"SELECT {keep}, xor(x, x >> 31) AS x FROM ({text})"
+
+
+def _sum64(a: str, b: str) -> str:
+    low = f"(({a} & {_LOW}) + ({b} & {_LOW}))"
+    return f"(((({a} >> 32) + ({b} >> 32) + ({low} >> 32)) & {_LOW}) << 32) | ({low} & {_LOW})"
+
+
+def keyed(game: str, m: int, seed: int, law: str = "pair", extra: int = 0, sizes: dict[int, int] | None = None) -> str:
+    """CTEs as :func:`draws`, of keyed draws: by a law, or so many of each size. ``extra`` players without weight come after the others."""
+    u, _, n = UTILITY[game]
+    cut = ", ".join(f"({k}, {lo}, {hi})" for k, lo, hi in cuts(probabilities(n, law)))
+    tags = ", ".join(f"({k}, {c}, {(seed * 0x9E3779B97F4A7C15 + k * 0xC2B2AE3D27D4EB4F) % 2**64}::UBIGINT)" for k, c in (sizes or {0: m}).items())
+    chosen = "SELECT t, tag AS k, x FROM base" if sizes else f"SELECT t, k, x FROM base JOIN (VALUES {cut}) s(k, lo, hi) ON (x >> 32) >= lo AND (x >> 32) < hi"
+    more = f" UNION ALL SELECT {n} + range, 0 FROM range({extra})" if extra else ""
+    steps = ", ".join(f"({i}, {(i + 1) * 0xD1342543DE82EF95 % 2**64}::UBIGINT)" for i in range(n + extra))
+    key = _sum64("dk.x", "step")
+    return f"""WITH RECURSIVE players AS ({PLAYERS[game]}), pool AS (SELECT id, w FROM players{more}),
+ids AS (SELECT tag, unnest(range(c))::BIGINT AS t, add FROM (VALUES {tags}) v(tag, c, add)),
+base AS ({_mixed('ids', _sum64('t::UBIGINT', 'add'), 'tag, t')}),
+dk AS ({chosen}),
+keys AS ({_mixed('(SELECT t, k, pool.id, w, ' + key + ' AS z FROM dk, pool JOIN (VALUES ' + steps + ') e(id, step) ON e.id = pool.id)', 'z', 't, k, id, w')}),
+mem AS MATERIALIZED (SELECT *, CASE WHEN pos <= k THEN 1 ELSE 0 END AS b FROM (SELECT t, k, id, w, row_number() OVER (PARTITION BY k, t ORDER BY x, id) AS pos FROM keys)),
+ev AS MATERIALIZED (SELECT t, k, {u} AS u FROM mem GROUP BY t, k)"""
+
+
+def of_keyed(text: str, game: str, m: int, seed: int, law: str = "pair", extra: int = 0) -> str:
+    """An estimator's SQL over portable draws, turned to keyed ones."""
+    tail = text[text.index("ev AS (") :]
+    tail = tail[tail.index(" GROUP BY t, k)") + len(" GROUP BY t, k)") :]
+    return keyed(game, m, seed, law, extra) + tail
+
+
+def fast_marginal(game: str, m: int, seed: int) -> str:
+    n = UTILITY[game][2]
+    run = "max(w) OVER (PARTITION BY t ORDER BY pos)::DOUBLE"  # the airport game
+    return f"""{keyed(game, max(1, m // n), seed)},
+p AS (SELECT t, id, pos, {run} AS u FROM mem), g AS (SELECT id, u - coalesce(lag(u) OVER (PARTITION BY t ORDER BY pos), 0e0) AS gain FROM p)
+SELECT id AS player_id, round(avg(gain), 9) AS phi FROM g GROUP BY id"""
+
+
+def _masks(rows: list, offset: int) -> str:
+    return ", ".join(f"({offset + t}, {int(b.sum())}, {sum(1 << int(i) for i in b.nonzero()[0])}::UBIGINT, {sum(1 << int(i) for i in f.nonzero()[0])}::UBIGINT)" for t, (b, f) in enumerate(rows))
+
+
+def keyed_with_start(game: str, rows: list, counts: dict[int, int], seed: int) -> str:
+    """CTEs of the draws by size after a start of (members, fed) rows of at most 64 players; mem has fed."""
+    u = UTILITY[game][0]
+    head = keyed(game, 0, seed, sizes=counts)
+    head = head[: head.rindex("ev AS MATERIALIZED (")].replace("mem AS MATERIALIZED (", "drawn AS MATERIALIZED (")
+    return f"""{head}begun(t, k, mask, fed) AS (VALUES {_masks(rows, 1 << 40)}),
+mem AS MATERIALIZED (SELECT t, k, id, w, b, 1 AS fed FROM drawn UNION ALL SELECT t, k, id, w, ((mask >> id) & 1)::INTEGER, ((fed >> id) & 1)::INTEGER FROM begun, players),
+ev AS (SELECT t, k, {u} AS u FROM mem GROUP BY t, k)"""
+
+
+def fast_strat(game: str, m: int, seed: int) -> str:
+    import numpy as np
+
+    from fairshare.operators import blocks
+
+    n = UTILITY[game][2]
+    start = [b for k in range(1, n) for b in blocks.start_of(n, k, seed, "greedy")]
+    counts = blocks.dealt(probabilities(n), m - len(start), seed)
+    return f"""{keyed_with_start(game, [(b, np.ones(n, bool)) for b in start], counts, seed)},
+acc AS (SELECT a.k, a.id AS i, b.id AS j, count(*) AS n, sum(u) AS s FROM mem a JOIN mem b ON a.k = b.k AND a.t = b.t AND a.b = 1 AND b.b = 0 JOIN ev ON ev.t = a.t AND ev.k = a.k GROUP BY 1, 2, 3)
+{_stratified(game)}"""
+
+
+def fast_anchor_strat(game: str, m: int, seed: int, anchor: int = 0) -> str:
+    from fairshare.functions import kernels
+    from fairshare.operators import blocks
+
+    n = UTILITY[game][2]
+    start, fed = kernels.anchor_start(n, seed, anchor)
+    counts = blocks.dealt(probabilities(n, "pair_inner"), m - len(start), seed)
+    return f"""{keyed_with_start(game, list(zip(start, fed, strict=True)), counts, seed)},
+side AS (SELECT k, t, b AS has FROM mem WHERE id = {anchor}),
+cell AS (SELECT mem.k, mem.id AS j, has, avg(u) AS v FROM mem JOIN side ON side.t = mem.t AND side.k = mem.k AND mem.b <> has JOIN ev ON ev.t = mem.t AND ev.k = mem.k WHERE mem.id <> {anchor} AND fed = 1 GROUP BY 1, 2, 3),
+g AS (SELECT id, coalesce((SELECT sum(CASE WHEN has = 1 THEN v ELSE -v END) FROM cell WHERE j = id), 0) / {n - 1} AS gap FROM players),
+a AS (SELECT (sum(gap) + {TOTAL[game]}) / {n} AS own FROM g)
+SELECT id AS player_id, round(CASE WHEN id = {anchor} THEN own ELSE own - gap END, 9) AS phi FROM g, a"""
+
+
 def coverage_estimate(n: int, m: int, seed: int) -> str:
     """The plain method where a coalition's worth is the number of parts that its suppliers ship."""
     PLAYERS["cover"] = f"SELECT range::INTEGER AS id, 0 AS w FROM range({n})"

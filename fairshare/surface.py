@@ -350,6 +350,11 @@ def oracle_sql() -> dict[str, str]:
         "join_shuffle_hash_orders": "SELECT c_mktsegment, count(*) AS orders FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1",
         "join_sort_merge_parts": "SELECT p_brand, count(*) AS lines FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1",
         "join_range_sizes": f"SELECT k, count(*) AS n FROM (SELECT p_size::BIGINT * 85000000 AS h FROM part) JOIN (VALUES {bands}) b(k, lo, hi) ON h >= lo AND h < hi GROUP BY k",
+        "functions_map_options": """SELECT '{"m":"3000","seed":"11"}' AS options, 3000 AS m""",
+        "windowed_sessions": """WITH e AS (SELECT user_id, event_type, ts, CASE WHEN epoch_us(ts) - epoch_us(lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id)) >= 1800000000 THEN 1 ELSE 0 END AS fresh, event_id FROM events),
+s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS session FROM e),
+v AS (SELECT user_id, session, count(DISTINCT event_type) AS types, count(*) AS events FROM s GROUP BY 1, 2)
+SELECT types::INTEGER AS types, count(*) AS sessions, sum(events)::BIGINT AS events FROM v GROUP BY 1""",
         "join_semi_active_customers": "SELECT c_nationkey, count(*) AS n FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders) GROUP BY 1",
         "join_anti_idle_customers": "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)",
         "join_full_outer_errors": f"""WITH e AS ({q.gap_plain('vote12', M, SEED).replace(', 9) AS phi', ', 15) AS phi')}), x AS ({q.exact('vote12').replace(', 9) AS phi', ', 15) AS phi')})
