@@ -343,6 +343,8 @@ def oracle_sql() -> dict[str, str]:
         "gap_adaptive_vote12": q.gap_adaptive("vote12", M, SEED),
         "anchor_strat_vote12": q.anchor_strat("vote12", M, SEED),
         "kernel_wls_vote12": q.kernel_wls("vote12", M, SEED),
+        "gap_adaptive_fixed_air12": q.gap_adaptive("air12", M, SEED, fixed=True),
+        "kernel_wls_exact_gram_vote12": q.kernel_wls("vote12", M, SEED, exact_gram=True),
         "kernel_wls_paired_vote12": q.kernel_wls("vote12", M, SEED, True),
         "gap_strat_filled_vote12": q.gap_strat_filled("vote12", 300, SEED),
         "anchor_plain_vote12": q.anchor_plain("vote12", M, SEED),

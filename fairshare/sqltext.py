@@ -116,10 +116,21 @@ def _stratified(game: str, acc: str = "acc") -> str:
     return f"""SELECT id AS player_id, round(((coalesce((SELECT sum(s / n) FROM {acc} WHERE i = id), 0) - coalesce((SELECT sum(s / n) FROM {acc} WHERE j = id), 0)) / {n - 1} + {TOTAL[game]}) / {n}, 9) AS phi FROM players"""
 
 
-def gap_adaptive(game: str, m: int, seed: int) -> str:
-    """A pilot of half the budget with its start; the sizes' summed variances; the rest by the law they give."""
+def gap_adaptive(game: str, m: int, seed: int, fixed: bool = False) -> str:
+    """A pilot of half the budget with its start; the sizes' summed variances; the rest by the law they give, at random or in fixed numbers
+    (whole parts, what is left to the largest remainders)."""
     u, _, n = UTILITY[game]
     rows, m_init = cover_rows(n, seed), m // 2
+    law = f"""ends AS (SELECT k, CASE WHEN k = (SELECT max(k) FROM law) THEN 4294967296 ELSE round(upto * 4294967296)::BIGINT END AS hi FROM law),
+spans AS (SELECT k, coalesce(lag(hi) OVER (ORDER BY k), 0) AS lo, hi FROM ends),
+d2 AS (SELECT range AS t, ('0x' || substr(md5('{seed}:k:' || range), 1, 8))::BIGINT AS h FROM range({m_init}, {m})),
+dk2 AS (SELECT t, k FROM d2 JOIN spans ON h >= lo AND h < hi)"""
+    if fixed:
+        law = f"""ideal AS (SELECT k, {m - m_init} * w0 / (SELECT sum(w0) FROM kept) AS x FROM kept),
+ranked AS (SELECT k, floor(x)::BIGINT AS f, row_number() OVER (ORDER BY floor(x) - x, k) AS r FROM ideal),
+given AS (SELECT k, f + CASE WHEN r <= {m - m_init} - (SELECT sum(f) FROM ranked) THEN 1 ELSE 0 END AS c FROM ranked),
+spans AS (SELECT k, {m_init} + coalesce(sum(c) OVER (ORDER BY k ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS lo, {m_init} + sum(c) OVER (ORDER BY k) AS hi FROM given),
+dk2 AS (SELECT range AS t, k FROM range({m_init}, {m}) JOIN spans ON range >= lo AND range < hi)"""
     return f"""{with_start(game, rows, m_init - len(rows), seed)},
 mid AS (SELECT k, avg(u) AS v FROM ev GROUP BY k),
 cell AS (SELECT a.k, a.id AS i, b.id AS j, count(*) AS n, sum(ev.u - mid.v) AS s, sum((ev.u - mid.v) * (ev.u - mid.v)) AS q FROM mem a JOIN mem b ON a.t = b.t AND a.b = 1 AND b.b = 0 JOIN ev ON ev.t = a.t JOIN mid ON mid.k = a.k GROUP BY 1, 2, 3),
@@ -127,10 +138,7 @@ var AS (SELECT k, sum(greatest(q - s * s / n, 0)) FILTER (n > 1) AS sq, sum(n -
 weight AS (SELECT k, sqrt(greatest(0, coalesce(seen, 0) + CASE WHEN df > 0 THEN sq / df ELSE 0 END * ({n * (n - 1)} - many)) / (k * ({n} - k))) AS w0 FROM var),
 kept AS (SELECT k, w0 FROM weight WHERE w0 > 1e-9),
 law AS (SELECT k, sum(w0) OVER (ORDER BY k) / (SELECT sum(w0) FROM kept) AS upto FROM kept),
-ends AS (SELECT k, CASE WHEN k = (SELECT max(k) FROM law) THEN 4294967296 ELSE round(upto * 4294967296)::BIGINT END AS hi FROM law),
-spans AS (SELECT k, coalesce(lag(hi) OVER (ORDER BY k), 0) AS lo, hi FROM ends),
-d2 AS (SELECT range AS t, ('0x' || substr(md5('{seed}:k:' || range), 1, 8))::BIGINT AS h FROM range({m_init}, {m})),
-dk2 AS (SELECT t, k FROM d2 JOIN spans ON h >= lo AND h < hi),
+{law},
 mem2 AS (SELECT t, k, id, w, CASE WHEN row_number() OVER (PARTITION BY t ORDER BY md5('{seed}:p:' || t || ':' || id), id) <= k THEN 1 ELSE 0 END AS b FROM dk2, players),
 ev2 AS (SELECT t, k, {u} AS u FROM mem2 GROUP BY t, k),
 allm AS (SELECT 0 AS run, t, k, id, b FROM mem UNION ALL SELECT 1, t, k, id, b FROM mem2),
@@ -157,15 +165,17 @@ a AS (SELECT (sum(gap) + {TOTAL[game]}) / {n} AS own FROM g)
 SELECT id AS player_id, round(CASE WHEN id = {anchor} THEN own ELSE own - gap END, 9) AS phi FROM g, a"""
 
 
-def kernel_wls(game: str, m: int, seed: int, paired: bool = False) -> str:
+def kernel_wls(game: str, m: int, seed: int, paired: bool = False, exact_gram: bool = False) -> str:
     """The moments, then elimination on the n x n system with the moments and ones as right sides, and the correction to the total."""
     n = UTILITY[game][2]
     moments = kernel_moments(game, m, seed, paired).replace(", 9) AS a", ", 17) AS a").replace(", 9) END AS moment", ", 17) END AS moment")
     body = moments.replace("WITH players", "WITH RECURSIVE players", 1)
+    off = 0.5 - 1.0 / (2 * harmonic(n - 1))
+    gram = f"CASE WHEN a.id = b.id THEN 0.5e0 ELSE {off!r}::DOUBLE END" if exact_gram else "coalesce(mo.a, 0)"
     head, tail = body[: body.rindex("\nSELECT")], body[body.rindex("\nSELECT") :]
     return f"""{head},
 mo AS ({tail}),
-full_ AS (SELECT a.id AS i, b.id AS j, coalesce(mo.a, 0) AS a FROM players a CROSS JOIN players b LEFT JOIN mo ON mo.i = a.id AND mo.j = b.id),
+full_ AS (SELECT a.id AS i, b.id AS j, {gram} AS a FROM players a CROSS JOIN players b LEFT JOIN mo ON mo.i = a.id AND mo.j = b.id),
 side_ AS (SELECT i, list(a ORDER BY j) AS l, (SELECT moment FROM mo WHERE mo.i = full_.i AND mo.j = full_.i) AS r FROM full_ GROUP BY i),
 g(k, a) AS (SELECT 1, list(list_concat(l, [r, 1e0]) ORDER BY i) FROM side_
 UNION ALL SELECT k + 1, list_transform(range(1, {n + 1}), lambda p: CASE WHEN p = k THEN list_transform(a[k], lambda x: x / a[k][k]) ELSE list_transform(range(1, {n + 3}), lambda c: a[p][c] - a[p][k] * a[k][c] / a[k][k]) END) FROM g WHERE k <= {n}),

@@ -273,18 +273,16 @@ def pilot_sizes_vote_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def pilot_sizes_air500(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """200 evaluations a player; pilots below the start have no row."""
-    return pilot_sweep(spark, players.airport(spark, sf_dir, 500), 200)
+    return pilot_sweep(spark, players.airport(spark, sf_dir, 500))
 
 
 def pilot_sizes_lang3(spark: SparkSession, sf_dir: str) -> DataFrame:
-    game = _lang3(spark, sf_dir, "knn")
-    return pilot_sweep(spark, game)
+    return pilot_sweep(spark, _lang3(spark, sf_dir, "knn"))
 
 
 def pilot_sizes_quality2(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """200 evaluations a player; pilots below the start have no row."""
-    return pilot_sweep(spark, _quality2(spark, sf_dir, "knn"), 200)
+    game = _quality2(spark, sf_dir, "ls_svm")
+    return pilot_sweep(spark, game, true=long_run(spark, game, LONG_RUN))
 
 
 def _ladder(n: int, *per_player: int) -> list[int]:
@@ -329,8 +327,8 @@ def runtime_by_players(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-def runtime_quality2(spark: SparkSession, sf_dir: str, per_player: int = 100) -> DataFrame:
-    """(method, n, m, seconds) of all ten methods on the binary task's machine; n from 10 to 600 as far as the table has rows."""
+def runtime_quality2(spark: SparkSession, sf_dir: str, per_player: int = 1000) -> DataFrame:
+    """(method, n, m, seconds) of all ten methods on the binary task's machine, 1000 n evaluations; n from 10 to 600 as far as the table has rows."""
     out = None
     for n in sorted({players.task_sizes(spark, sf_dir, "quality2", n, 99)[0] for n in (10, 30, 60, 100, 300, 600)}):
         one = time_fixed_samples(spark, _quality2(spark, sf_dir, "ls_svm", n), per_player * n)
