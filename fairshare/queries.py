@@ -394,7 +394,6 @@ SELECT l_suppkey, round(sum(1e0 / d), 6) AS phi FROM f JOIN d USING (l_partkey)
         "complement_fast_air": (q.complement_mc, "uniform", 0, 2), "kernel_fast_air": (q.kernel_wls, "pair", 0, 1), "kernel_paired_fast_air": (lambda *a: q.kernel_wls(*a, True), "pair", 0, 2),
     }
     out |= {k: q.of_keyed(f("air200", 20_000, SEED), "air200", 20_000 // each, SEED, law, extra) for k, (f, law, extra, each) in air.items()}
-    out["gap_plain_fast_air500"] = q.of_keyed(q.gap_plain("air500", 50_000, SEED), "air500", 50_000, SEED)
     out["marginal_fast_air"] = q.fast_marginal("air200", 20_000, SEED)
     out["gap_strat_fast_air"] = q.fast_strat("air60", 20_000, SEED)
     out["anchor_strat_fast_air"] = q.fast_anchor_strat("air60", 20_000, SEED)

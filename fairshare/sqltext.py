@@ -12,7 +12,7 @@ PLAYERS = {
     "mix6": "SELECT (row_number() OVER (ORDER BY p_type) - 1)::INTEGER AS id, w FROM (SELECT p_type, count(*) AS w FROM part GROUP BY p_type)",
     "regions": "SELECT n_regionkey::INTEGER AS id, sum(round(o_totalprice * 100)::BIGINT) AS w FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY 1",
 }
-for _n in (60, 200, 500):
+for _n in (60, 200):
     PLAYERS[f"air{_n}"] = f"SELECT p_partkey::INTEGER AS id, p_size AS w FROM part WHERE p_partkey < {_n}"
 #: (utility of the rows of one coalition with w and b, utility of the empty one, number of players)
 UTILITY = {
@@ -25,7 +25,7 @@ UTILITY = {
 }
 TOTAL = {"vote12": "1e0", "vote25": "1e0", "types6": "1e0", "air12": "(SELECT max(w)::DOUBLE FROM players)", "regions": "(SELECT sum(w)::DOUBLE FROM players)"}
 
-for _n in (60, 200, 500):
+for _n in (60, 200):
     UTILITY[f"air{_n}"] = ("max(w * b)::DOUBLE", "0e0", _n)
     TOTAL[f"air{_n}"] = "(SELECT max(w)::DOUBLE FROM players)"
 
