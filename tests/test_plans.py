@@ -143,6 +143,15 @@ def test_coverage_by_all_suppliers(spark, sf_dir):
     assert tiles == sql and len(tiles) == 200
 
 
+def test_users_sql_in_parts_of_the_draws(spark, sf_dir, monkeypatch):
+    """Many members: the text runs once for each part of the draws, and no pair of a draw and an item is shuffled."""
+    tiles = sorted((r["draw_id"], r["u"]) for r in surface.query_coverage_tiles_all(spark, sf_dir).collect())
+    plan = surface.query_sql_utility_all(spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
+    assert not [x for x in plan.splitlines() if "hashpartitioning(draw_id" in x and "item" in x.split("hashpartitioning(")[1].split(")")[0]]
+    monkeypatch.setattr(queryutility, "MOST_MEMBERS", 300)
+    assert sorted((r["draw_id"], r["u"]) for r in surface.query_sql_utility_all(spark, sf_dir).collect()) == tiles
+
+
 def test_coverage_and_sessions_against_enumeration(spark, sf_dir):
     game = players.cover_parts(spark, sf_dir, 8)
     facts = players.part_facts(spark, sf_dir).where("owner < 8")
