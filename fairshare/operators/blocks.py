@@ -168,6 +168,65 @@ def gap_plain_fast(spark: SparkSession, game: Game, m: int, seed: int = 7, tasks
     return rows.select("player_id", ((F.col("g") + F.lit(game.total)) / n).alias("phi"))
 
 
+#: Players of a block where pairs are worked off block against block.
+SIDE = 1_024
+#: Bits of draws and players that the driver and a task hold at once.
+PACKED_BYTES = 256 << 20
+
+
+def packed_draws(spark: SparkSession, n: int, m: int, seed: int) -> np.ndarray:
+    """The draws of :func:`gap_plain_fast`, a bit each: a row per player. They are drawn in tasks; n m / 8 bytes reach the driver."""
+    if n * (m // 8 + 1) > PACKED_BYTES:
+        raise BudgetError(f"{m} draws of {n} players take more than {PACKED_BYTES >> 20} MB")
+    ship(spark)
+    law = probabilities(n)
+    step = max(8, (1 << 22) // n // 8 * 8)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in batch.column(0).to_pylist():
+                b = keyed_draws(np.arange(part * step, min(m, (part + 1) * step)), n, seed, law)
+                yield pa.RecordBatch.from_arrays([pa.array([part]), pa.array([np.packbits(b, axis=0).T.tobytes()])], names=["part", "bits"])
+
+    parts = -(-m // step)
+    rows = sorted(spark.range(0, parts, numPartitions=_tasks(spark, None, parts)).mapInArrow(run, "part long, bits binary").collect())
+    return np.concatenate([np.frombuffer(r["bits"], np.uint8).reshape(n, -1) for r in rows], axis=1)
+
+
+def gap_plain_packed(spark: SparkSession, packed: np.ndarray, u: np.ndarray, total: float, side: int = SIDE) -> DataFrame:
+    """(player_id, phi) of the plain method for any number of players: each task takes two blocks of players, forms their pairs' means and
+    sends the sums by player, so that no task holds more than side^2 pairs. A pair never split in a draw counts 0, as in :func:`gap_plain_fast`."""
+    ship(spark)
+    n, m = len(packed), len(u)
+    held = spark.sparkContext.broadcast((packed, np.asarray(u, float)))
+    parts = -(-n // side)
+    exact = np.float32 if m < 1 << 24 else float  # of counts
+
+    def sums(cnt: np.ndarray, tot: np.ndarray) -> np.ndarray:
+        return np.divide(tot, cnt, out=np.zeros_like(tot), where=cnt > 0.5)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits, w = held.value
+        for batch in batches:
+            for i, j in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                a, b = (np.unpackbits(bits[x * side : (x + 1) * side], axis=1, count=m) for x in (i, j))
+                both = (a.astype(exact) @ b.astype(exact).T).astype(float)
+                worth = (a * w) @ b.astype(float).T
+                gap = sums(a.sum(1, dtype=float)[:, None] - both, (a @ w)[:, None] - worth) - sums(b.sum(1, dtype=float)[None] - both, (b @ w)[None] - worth)
+                found = [(i, j, gap.sum(1))] + [(j, i, -gap.sum(0))] * (i != j)
+                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in found], pa.int32()), pa.array([x[1] for x in found], pa.int32()), pa.array([x[2] for x in found], pa.list_(pa.float64()))], names=["block", "other", "cells"])
+
+    def merge(table: pa.Table) -> pa.Table:
+        table = table.sort_by("other")  # one order of adding up, whatever task came first
+        g = np.sum([c.values.to_numpy() for c in table.column("cells")], axis=0)
+        return pa.table({"player_id": pa.array(np.arange(len(g), dtype=np.int32) + side * table.column("block")[0].as_py()), "g": pa.array(g)})
+
+    sides = spark.range(parts).withColumnRenamed("id", "i").select(F.col("i").cast("int").alias("i"), F.explode(F.sequence("i", F.lit(parts - 1).cast("long"))).alias("j"))
+    dealt = sides.repartition(min(parts * (parts + 1) // 2, 8 * spark.sparkContext.defaultParallelism))
+    rows = dealt.mapInArrow(run, "block int, other int, cells array<double>").groupBy("block").applyInArrow(lambda t: merge(t), "player_id int, g double")
+    return rows.select("player_id", ((F.col("g") + F.lit(float(total))) / n).alias("phi"))
+
+
 def _fold(g: np.ndarray, on_missing: str) -> tuple[np.ndarray, float]:
     """Of one size's products: each player's gaps added up, and the cells' variances added up."""
     n = g.shape[1]

@@ -152,6 +152,23 @@ def test_users_sql_in_parts_of_the_draws(spark, sf_dir, monkeypatch):
     assert sorted((r["draw_id"], r["u"]) for r in surface.query_sql_utility_all(spark, sf_dir).collect()) == tiles
 
 
+def test_coverage_by_more_sets_of_owners_than_the_driver_takes(spark, sf_dir, monkeypatch):
+    """Sets of owners stay in the tasks, and pairs in blocks give what all pairs at once give."""
+    game = players.cover_all_parts(spark, sf_dir)
+    want = {int(game.keys[i]): v for i, v in enumerate(values(blocks.gap_plain_fast(spark, game, engine.M, engine.SEED)))}
+    monkeypatch.setattr(players, "MOST_PLAYERS", 20)
+    with pytest.raises(ValueError):
+        players.cover_all_parts(spark, sf_dir)
+    got = {r["l_suppkey"]: r["phi"] for r in engine.coverage_estimate_all(spark, sf_dir).collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - v) < 1e-8 for k, v in want.items())
+    b = blocks.keyed_draws(np.arange(1001), GAME.n, 5, sizes.probabilities(GAME.n))
+    packed = blocks.packed_draws(spark, GAME.n, 1001, 5)
+    assert (np.unpackbits(packed, axis=1, count=1001).T.astype(bool) == b).all()
+    u = GAME.utility.batch(b)
+    for side in (3, 8):
+        assert np.allclose(values(blocks.gap_plain_packed(spark, packed, u, GAME.total, side)), kernels.recover_full(kernels.gaps_plain(b, u), GAME.total))
+
+
 def test_coverage_and_sessions_against_enumeration(spark, sf_dir):
     game = players.cover_parts(spark, sf_dir, 8)
     facts = players.part_facts(spark, sf_dir).where("owner < 8")
