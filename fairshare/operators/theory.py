@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import math
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
@@ -23,6 +23,24 @@ def constraint_demo(spark: SparkSession, n: int, sigma: float, reps: int, seed:
     return both.groupBy("form").agg(F.var_samp("v").alias("variance"))
 
 
+def constraint_of_values(rows: DataFrame, n: int, sigma: float, buckets: int) -> DataFrame:
+    """The same as :func:`constraint_demo` with a table's numbers as noise: ``rows`` (key, v), keys unique, v brought to mean 0 and deviation ``sigma``.
+
+    In the order of a hash of the key, inside each of ``buckets``, every n + 2 (n - 1) rows are a run: the first n the estimates, the others
+    the two sides of the gaps. All rows set the scale; what is left over in a bucket makes no run.
+    """
+    length = n + 2 * (n - 1)
+    scale = rows.agg(F.avg("v").alias("_mean"), F.stddev_samp("v").alias("_sd"))
+    hashed = rows.crossJoin(F.broadcast(scale)).select("key", ((F.col("v") - F.col("_mean")) / F.col("_sd") * sigma).alias("z"), F.md5(F.col("key").cast("string")).alias("h"))
+    place = F.row_number().over(Window.partitionBy("bucket").orderBy("h", "key")) - 1
+    placed = hashed.withColumn("bucket", F.pmod(F.conv(F.substring("h", 1, 8), 16, 10).cast("long"), F.lit(buckets))).withColumn("at", place)
+    slot = F.col("at") % length
+    through = F.sum(F.when(slot >= n + n - 1, -F.col("z")).when(slot >= n, F.col("z")).otherwise(0.0)) / n
+    runs = placed.groupBy("bucket", F.floor(F.col("at") / length).alias("run")).agg(F.count(F.lit(1)).alias("held"), F.max(F.when(slot == 0, F.col("z"))).alias("direct"), through.alias("gaps")).where(F.col("held") == length)
+    both = runs.select(F.explode(F.create_map(F.lit("direct"), F.col("direct") + 1.0 / n, F.lit("gaps"), F.col("gaps") + 1.0 / n)).alias("form", "v"))
+    return both.groupBy("form").agg(F.var_samp("v").alias("variance"))
+
+
 def gap_variance(n: int, sigma: float, dependent: bool = False) -> float:
     """What the demo's second form must show: independent gaps, or gaps of shared variables."""
     return sigma**2 * ((n - 1) / n if dependent else 2 * (n - 1) / n**2)

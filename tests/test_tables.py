@@ -12,6 +12,7 @@ READ = [
     "error_curves_random6",
     "success_rate_random6",
     "shared_matrix_random6",
+    "constraint_demo",
 ]
 
 
@@ -20,3 +21,10 @@ def test_reads_a_given_table(spark, tmp_path, name):
     """Without the tables there is nothing to work on."""
     with pytest.raises(AnalysisException, match="PATH_NOT_FOUND"):
         engine.queries()[name](spark, str(tmp_path)).collect()
+
+
+def test_constraint_of_a_tables_values(spark):
+    """Independent values show the same variances as drawn ones, whatever their scale."""
+    rows = spark.range(60_000).select(F.col("id").alias("key"), (F.randn(3) * 40 + 7).alias("v"))
+    r = {x["form"]: x["variance"] for x in theory.constraint_of_values(rows, 10, 1.0, 30).collect()}
+    assert abs(r["direct"] - 1) < 0.1 and abs(r["gaps"] / theory.gap_variance(10, 1.0) - 1) < 0.1
