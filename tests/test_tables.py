@@ -13,6 +13,7 @@ READ = [
     "success_rate_random6",
     "shared_matrix_random6",
     "constraint_demo",
+    "cover_cost",
 ]
 
 
