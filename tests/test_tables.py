@@ -14,6 +14,7 @@ READ = [
     "shared_matrix_random6",
     "constraint_demo",
     "cover_cost",
+    "eval_counts_vote12",
 ]
 
 
