@@ -15,6 +15,7 @@ READ = [
     "constraint_demo",
     "cover_cost",
     "eval_counts_vote12",
+    "functions_array_draws",
 ]
 
 
