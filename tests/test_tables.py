@@ -16,6 +16,7 @@ READ = [
     "cover_cost",
     "eval_counts_vote12",
     "functions_array_draws",
+    "functions_bit_masks",
 ]
 
 
