@@ -17,6 +17,7 @@ READ = [
     "eval_counts_vote12",
     "functions_array_draws",
     "functions_bit_masks",
+    "functions_map_options",
 ]
 
 
