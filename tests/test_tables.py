@@ -18,6 +18,7 @@ READ = [
     "functions_array_draws",
     "functions_bit_masks",
     "functions_map_options",
+    "source_coalitions",
 ]
 
 
