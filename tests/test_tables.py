@@ -19,6 +19,7 @@ READ = [
     "functions_bit_masks",
     "functions_map_options",
     "source_coalitions",
+    "sql_table_functions",
 ]
 
 
