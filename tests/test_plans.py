@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__
 from fairshare import queries as engine
-from fairshare import surface, workloads
+from fairshare import sqltext, surface, workloads
 from fairshare.functions import kernels, queryutility, sqlfunctions, utilities
 from fairshare.operators import baselines, blocks, estimators, exact, matrix, metrics, theory
 from fairshare.operators.accumulate import pairs_sql
@@ -123,6 +123,18 @@ def test_knn_values_of_all_labelled_documents(spark, sf_dir, tmp_path):
         assert got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-8 for i in want)
 
 
+def test_knn_values_equal_the_sql_at_the_tables_counts(spark):
+    """Above the 399 rows of the SQL its text with the table's counts has the query's values, to the last decimal."""
+    folder = "/root/testdata/sf0.1"
+    con = duckdb.connect()
+    for t in ("documents", "labels"):
+        con.execute(f"create view {t} as select * from '{folder}/{t}.parquet'")
+    got = {r["doc_id"]: r["phi"] for r in engine.queries()["exact_knn_quality"](spark, folder).collect()}
+    labels = con.execute("select count(*) from labels").fetchone()[0]
+    assert 399 < labels and len(got) == round(labels * 300 / 399)
+    assert got == dict(con.execute(sqltext.knn(len(got), labels - len(got))).fetchall())
+
+
 @pytest.mark.parametrize("method", list(engine.WHOLE))
 def test_estimates_over_all_nations(spark, sf_dir, method):
     found = {r["player_id"]: r["phi"] for r in engine.queries()[f"{method}_vote25"](spark, sf_dir).collect()}
